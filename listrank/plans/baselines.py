@@ -10,6 +10,7 @@ from ..operators.cut import above, cuts, scan
 from ..operators.explore import bind, combined, rank_totals
 from ..operators.retrieve import final
 from ..functions.hashing import family_hash
+from ..sources.store import stored
 from .config import UNITS, Config
 from .methods import TopKIndex, TopKRun, counted, max_k, messages, union
 
@@ -20,12 +21,15 @@ def ship_all(index: TopKIndex, queries: DataFrame, cfg: Config | None = None) ->
     terms = bind(queries, index.sketch)
     rows = index.lists.postings.join(F.broadcast(terms), "list_id")
     size = cfg.sizes
-    trace = union(
-        [
-            messages(terms, "ship_all", 1, "down", "start", F.lit(1), F.lit(size.term + size.number)),
-            messages(counted(rows, terms), "ship_all", 1, "up", "pairs", F.col("n"), F.col("n") * size.pair, F.col("n")),
-        ]
-    )
+
+    def trace() -> DataFrame:
+        return union(
+            [
+                messages(terms, "ship_all", 1, "down", "start", F.lit(1), F.lit(size.term + size.number)),
+                messages(counted(rows, terms), "ship_all", 1, "up", "pairs", F.col("n"), F.col("n") * size.pair, F.col("n")),
+            ]
+        )
+
     totals = rows.groupBy("qid", "k", "item_id").agg(combined(cfg).alias("total_u"))
     return TopKRun("ship_all", rank_totals(totals).withColumn("total", F.col("total_u") / UNITS), trace, {"terms": terms})
 
@@ -41,14 +45,14 @@ def uniform3(index: TopKIndex, queries: DataFrame, cfg: Config | None = None, la
         raise ValueError("the uniform cut is defined for sums")
     method = ("uniform3_hash" if compress else "uniform3") if last else "uniform2"
     n, size = index.lists.n_buckets, cfg.sizes
-    terms = bind(queries, index.sketch)
-    known = explore.top_entries(index.lists.postings, terms, max_k(queries))
+    terms = stored(bind(queries, index.sketch))
+    known = stored(explore.top_entries(index.lists.postings, terms, max_k(queries)))
     partial = rank_totals(known.groupBy("qid", "k", "item_id").agg(F.sum("score_u").alias("total_u")))
-    limits = cuts(terms, explore.threshold(terms, partial), cfg, n)
+    limits = stored(cuts(terms, explore.threshold(terms, partial), cfg, n))
     # from the cut's bucket; at a bucket's edge an equal score lies one bucket lower
     wide = limits.withColumn("cut_bucket", F.greatest(F.lit(0), F.col("cut_bucket") - 1))
     found = scan(index.lists.postings, wide, n).where(above(strict=False))
-    pairs = known.select("qid", "list_id", "item_id", "score_u").union(found.select("qid", "list_id", "item_id", "score_u")).distinct()
+    pairs = stored(known.select("qid", "list_id", "item_id", "score_u").union(found.select("qid", "list_id", "item_id", "score_u")).distinct())
     keyed, key = pairs, "item_id"
     if compress:
         length = pairs.groupBy("qid", "list_id").agg(F.count(F.lit(1)).alias("c")).groupBy("qid").agg(F.ceil(F.max("c") * F.lit(cfg.lf)).alias("b"))
@@ -64,23 +68,27 @@ def uniform3(index: TopKIndex, queries: DataFrame, cfg: Config | None = None, la
     asked = items.join(terms.select("qid", "list_id"), "qid").join(pairs, ["qid", "list_id", "item_id"], "left_anti")
     fetched = index.lists.postings.select("list_id", "item_id", "score_u").join(asked, ["list_id", "item_id"]).select("qid", "list_id", "item_id", "score_u")
     result = final(terms, [pairs, fetched], cfg) if last else final(terms, [pairs], cfg)
-    deeper = counted(found.where("rnk > k"), terms)
-    up = counted(found, terms).join(deeper.withColumnRenamed("n", "deeper"), ["qid", "list_id"])
-    wide_bytes = F.col("n") * size.pair
-    trace = [
-        messages(terms, method, 1, "down", "start", F.lit(1), F.lit(size.term + size.number)),
-        messages(counted(known, terms), method, 1, "up", "topk", F.col("n"), F.col("n") * size.pair, F.col("n")),
-        messages(terms, method, 2, "down", "cut", F.lit(1), F.lit(size.number)),
-    ]
-    if compress:
-        trace.append(messages(up.join(F.broadcast(length), "qid"), method, 2, "up", "pairs", F.col("n"), F.least(wide_bytes, F.col("b") * F.lit(2)), F.col("deeper")))
-    else:
-        trace.append(messages(up, method, 2, "up", "pairs", F.col("n"), wide_bytes, F.col("deeper")))
-    if last:
-        looked = counted(asked, terms)
-        trace.append(messages(looked, method, 3, "down", "probe", F.col("n"), F.col("n") * size.number))
-        trace.append(messages(looked, method, 3, "up", "true_scores", F.col("n"), F.col("n") * size.number, 0, F.col("n")))
-    return TopKRun(method, result, union(trace), {"known": known, "limits": limits, "pairs": pairs, "survivors": survivors, "names": names})
+
+    def accounting() -> DataFrame:
+        deeper = counted(found.where("rnk > k"), terms)
+        up = counted(found, terms).join(deeper.withColumnRenamed("n", "deeper"), ["qid", "list_id"])
+        wide_bytes = F.col("n") * size.pair
+        trace = [
+            messages(terms, method, 1, "down", "start", F.lit(1), F.lit(size.term + size.number)),
+            messages(counted(known, terms), method, 1, "up", "topk", F.col("n"), F.col("n") * size.pair, F.col("n")),
+            messages(terms, method, 2, "down", "cut", F.lit(1), F.lit(size.number)),
+        ]
+        if compress:
+            trace.append(messages(up.join(F.broadcast(length), "qid"), method, 2, "up", "pairs", F.col("n"), F.least(wide_bytes, F.col("b") * F.lit(2)), F.col("deeper")))
+        else:
+            trace.append(messages(up, method, 2, "up", "pairs", F.col("n"), wide_bytes, F.col("deeper")))
+        if last:
+            looked = counted(asked, terms)
+            trace.append(messages(looked, method, 3, "down", "probe", F.col("n"), F.col("n") * size.number))
+            trace.append(messages(looked, method, 3, "up", "true_scores", F.col("n"), F.col("n") * size.number, 0, F.col("n")))
+        return union(trace)
+
+    return TopKRun(method, result, accounting, {"known": known, "limits": limits, "pairs": pairs, "survivors": survivors, "names": names})
 
 
 def partial_of(known: DataFrame) -> DataFrame:
@@ -135,16 +143,19 @@ def batched_ta(index: TopKIndex, queries: DataFrame, cfg: Config | None = None,
     items, stops = stop_rounds(rows, terms, batch)
     seen = items.join(F.broadcast(stops), "qid").where("r0 <= stop")
     result = rank_totals(seen.select("qid", "k", "item_id", "total_u")).withColumn("total", F.col("total_u") / UNITS)
-    read = rows.join(F.broadcast(stops), "qid").where(F.col("rnk") <= F.expr(batch) * F.col("stop"))
-    depth = read.withColumn("r", F.ceil(F.col("rnk") / F.expr(batch)).cast("int"))
-    size = cfg.sizes
-    by_round = depth.groupBy("qid", "list_id", "r").agg(F.count(F.lit(1)).alias("n"))
-    # a look-up goes to each list that first shows the item after its first round, or never
-    shown = depth.groupBy("qid", "item_id", "list_id").agg(F.min("r").alias("r"))
-    wanted = seen.select("qid", "item_id", "r0").join(F.broadcast(terms.select("qid", "list_id")), "qid").join(shown, ["qid", "item_id", "list_id"], "left").where("r is null or r > r0")
-    looked = wanted.groupBy("qid", "list_id", F.col("r0").alias("r")).agg(F.count(F.lit(1)).alias("n"))
-    make = lambda df, kind, s, r, per: df.select(F.lit(method).alias("method"), "qid", F.col("r").alias("round"), "list_id", F.lit("up").alias("direction"), F.lit(kind).alias("msg_kind"), F.col("n").alias("n_units"), (F.col("n") * per).cast("double").alias("bytes"), (F.col("n") * s).cast("bigint").alias("sorted_acc"), (F.col("n") * r).cast("bigint").alias("random_acc"))
-    trace = union([messages(terms, method, 1, "down", "start", F.lit(1), F.lit(size.term + size.number)), make(by_round, "batch", 1, 0, size.pair), make(looked, "probe", 0, 1, 2 * size.number)])
+
+    def trace() -> DataFrame:
+        read = rows.join(F.broadcast(stops), "qid").where(F.col("rnk") <= F.expr(batch) * F.col("stop"))
+        depth = read.withColumn("r", F.ceil(F.col("rnk") / F.expr(batch)).cast("int"))
+        size = cfg.sizes
+        by_round = depth.groupBy("qid", "list_id", "r").agg(F.count(F.lit(1)).alias("n"))
+        # a look-up goes to each list that first shows the item after its first round, or never
+        shown = depth.groupBy("qid", "item_id", "list_id").agg(F.min("r").alias("r"))
+        wanted = seen.select("qid", "item_id", "r0").join(F.broadcast(terms.select("qid", "list_id")), "qid").join(shown, ["qid", "item_id", "list_id"], "left").where("r is null or r > r0")
+        looked = wanted.groupBy("qid", "list_id", F.col("r0").alias("r")).agg(F.count(F.lit(1)).alias("n"))
+        make = lambda df, kind, s, r, per: df.select(F.lit(method).alias("method"), "qid", F.col("r").alias("round"), "list_id", F.lit("up").alias("direction"), F.lit(kind).alias("msg_kind"), F.col("n").alias("n_units"), (F.col("n") * per).cast("double").alias("bytes"), (F.col("n") * s).cast("bigint").alias("sorted_acc"), (F.col("n") * r).cast("bigint").alias("random_acc"))
+        return union([messages(terms, method, 1, "down", "start", F.lit(1), F.lit(size.term + size.number)), make(by_round, "batch", 1, 0, size.pair), make(looked, "probe", 0, 1, 2 * size.number)])
+
     return TopKRun(method, result, trace, {"stops": stops})
 
 
@@ -156,7 +167,7 @@ def remote_ta(index: TopKIndex, queries: DataFrame, cfg: Config | None = None) -
 def ta_local(index: TopKIndex, queries: DataFrame, cfg: Config | None = None) -> TopKRun:
     """The threshold algorithm at one place: entry by entry, with random access; no messages count."""
     run = batched_ta(index, queries, cfg, "1", "ta_local")
-    return TopKRun("ta_local", run.result, run.trace.withColumn("bytes", F.lit(0.0)), run.frames)
+    return TopKRun("ta_local", run.result, lambda: run.trace.withColumn("bytes", F.lit(0.0)), run.frames)
 
 
 def nra_state(rows: DataFrame, terms: DataFrame, depths: DataFrame) -> DataFrame:
@@ -180,7 +191,7 @@ def nra_local(index: TopKIndex, queries: DataFrame, cfg: Config | None = None) -
     """
     cfg = cfg or index.cfg
     terms = bind(queries, index.sketch)
-    rows = index.lists.postings.join(F.broadcast(terms), "list_id").select("qid", "k", "list_id", "item_id", "score_u", "rnk", "m")
+    rows = stored(index.lists.postings.join(F.broadcast(terms), "list_id").select("qid", "k", "list_id", "item_id", "score_u", "rnk", "m"))  # probed by every halving
     spark = rows.sparkSession
     longest = {r["qid"]: r["n"] for r in rows.groupBy("qid").agg(F.max("rnk").alias("n")).collect()}
     low, high = dict.fromkeys(longest, 0), dict(longest)
@@ -192,7 +203,7 @@ def nra_local(index: TopKIndex, queries: DataFrame, cfg: Config | None = None) -
     depths = spark.createDataFrame(list(high.items()), "qid int, depth int")
     read = rows.join(F.broadcast(depths), "qid").where("rnk <= depth")
     totals = read.groupBy("qid", "k", "item_id").agg(F.sum("score_u").alias("total_u"))
-    trace = messages(counted(read, terms), "nra_local", 1, "up", "batch", F.col("n"), F.lit(0), F.col("n"))
+    trace = lambda: messages(counted(read, terms), "nra_local", 1, "up", "batch", F.col("n"), F.lit(0), F.col("n"))
     return TopKRun("nra_local", rank_totals(totals).withColumn("total", F.col("total_u") / UNITS), trace, {"depths": depths})
 
 
@@ -215,5 +226,5 @@ def nra_pruned(index: TopKIndex, queries: DataFrame, delta: float = 0.05, cfg: C
     chance = 1 / (1 + F.exp(1.702 * z))
     kept = sums.join(open_, ["qid", "item_id"], "left").join(F.broadcast(kth), "qid").where((chance >= delta) | (F.col("total_u") >= F.col("t_hat"))).select("qid", "item_id")
     fetched = index.lists.postings.join(kept.join(terms.select("qid", "list_id"), "qid"), ["list_id", "item_id"]).select("qid", "list_id", "item_id", "score_u")
-    trace = union([messages(counted(known, terms), "nra_pruned", 1, "up", "topk", F.col("n"), F.col("n") * cfg.sizes.pair, F.col("n")), messages(counted(fetched, terms), "nra_pruned", 2, "up", "true_scores", F.col("n"), F.col("n") * cfg.sizes.pair, 0, F.col("n"))])
+    trace = lambda: union([messages(counted(known, terms), "nra_pruned", 1, "up", "topk", F.col("n"), F.col("n") * cfg.sizes.pair, F.col("n")), messages(counted(fetched, terms), "nra_pruned", 2, "up", "true_scores", F.col("n"), F.col("n") * cfg.sizes.pair, 0, F.col("n"))])
     return TopKRun("nra_pruned", final(terms, [fetched], cfg), trace, {"kept": kept})

@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from dataclasses import dataclass, field
+from functools import cached_property
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -12,6 +14,7 @@ from ..operators.cut import above, cuts, scan
 from ..operators.retrieve import final
 from ..operators.sketch import build_filters, build_sketch
 from ..sources.indexes import ListIndex
+from ..sources.store import stored
 from .config import Config
 from .optimizer import cell_bits, decisions
 
@@ -30,17 +33,19 @@ class TopKIndex:
 
 @dataclass
 class TopKRun:
-    """``result`` (qid, rank, item_id, total_u, total), ``trace`` of messages, and the frames in between by name."""
+    """``result`` (qid, rank, item_id, total_u, total), ``trace`` of messages, and the frames in between by name.
+
+    The trace is planned when it is first asked for: an answer alone does not pay for its accounting.
+    """
 
     method: str
     result: DataFrame
-    trace: DataFrame
+    accounting: Callable[[], DataFrame]
     frames: dict[str, DataFrame] = field(default_factory=dict)
 
-    def release(self) -> None:
-        """Drop what the run keeps in memory."""
-        for frame in self.frames.values():
-            frame.unpersist()
+    @cached_property
+    def trace(self) -> DataFrame:
+        return self.accounting()
 
     def explain(self, mode: str = "formatted") -> None:
         self.result.explain(mode)
@@ -92,12 +97,12 @@ class Explored:
 def first_round(index: TopKIndex, queries: DataFrame, cfg: Config) -> Explored:
     most = max_k(queries)
     terms = explore.bind(queries, index.sketch)
-    # what later steps read again is a few rows for each query and kept; found entries are not
-    terms = terms.persist()
-    known = explore.top_entries(index.lists.postings, terms, most).persist()
-    imputed = explore.impute(index.sketch, index.filters, terms, known, cfg).persist()
-    estimate = explore.estimates(terms, known, imputed, cfg).persist()
-    limits = cuts(terms, explore.threshold(terms, estimate), cfg, index.lists.n_buckets).persist()
+    # what later steps read again is a few rows for each query; written, it also keeps later plans short
+    terms = stored(terms)
+    known = stored(explore.top_entries(index.lists.postings, terms, most))
+    imputed = stored(explore.impute(index.sketch, index.filters, terms, known, cfg))
+    estimate = stored(explore.estimates(terms, known, imputed, cfg))
+    limits = stored(cuts(terms, explore.threshold(terms, estimate), cfg, index.lists.n_buckets))
     return Explored(terms, known, imputed, estimate, limits, most)
 
 
@@ -118,15 +123,17 @@ def first_round_trace(index: TopKIndex, e: Explored, cfg: Config, method: str) -
 def two_rounds(index: TopKIndex, e: Explored, cfg: Config, method: str) -> TopKRun:
     found = scan(index.lists.postings, e.limits, index.lists.n_buckets).where(above())
     result = final(e.terms, [e.known, found], cfg) if cfg.final_fill == "received" else final(e.terms, [e.known, found, _filled(e, found)], cfg)
-    sent = counted(found, e.terms)
-    deeper = counted(found.where("rnk > k"), e.terms)
-    trace = union(
-        [
-            *first_round_trace(index, e, cfg, method),
-            messages(e.terms, method, 2, "down", "cut", F.lit(1), F.lit(cfg.sizes.number)),
-            messages(sent.join(deeper.withColumnRenamed("n", "deeper"), ["qid", "list_id"]), method, 2, "up", "pairs", F.col("n"), F.col("n") * cfg.sizes.pair, F.col("deeper")),
-        ]
-    )
+
+    def trace() -> DataFrame:
+        sent, deeper = counted(found, e.terms), counted(found.where("rnk > k"), e.terms)
+        return union(
+            [
+                *first_round_trace(index, e, cfg, method),
+                messages(e.terms, method, 2, "down", "cut", F.lit(1), F.lit(cfg.sizes.number)),
+                messages(sent.join(deeper.withColumnRenamed("n", "deeper"), ["qid", "list_id"]), method, 2, "up", "pairs", F.col("n"), F.col("n") * cfg.sizes.pair, F.col("deeper")),
+            ]
+        )
+
     return TopKRun(method, result, trace, {"known": e.known, "imputed": e.imputed, "estimate": e.estimate, "limits": e.limits, "candidates": found})
 
 
@@ -137,38 +144,42 @@ def _filled(e: Explored, found: DataFrame) -> DataFrame:
 
 def three_rounds(index: TopKIndex, e: Explored, cfg: Config, method: str) -> TopKRun:
     postings, n = index.lists.postings, index.lists.n_buckets
-    found = reduce.candidates(postings, e.limits, cfg, n)
+    # one scan of the upper buckets; maps and what is sent both read its result
+    found = stored(reduce.candidates(postings, e.limits, cfg, n))
     scores = reduce.true_scores(postings, e.limits, e.estimate)
     limits = e.limits
     if cfg.refine_estimate:  # the true scores replace imputed ones; sites keep the cut they were told
         better = explore.threshold(e.terms, explore.rank_totals(union([e.known.select("qid", "list_id", "item_id", "score_u"), scores]).distinct().join(F.broadcast(e.terms), ["qid", "list_id"]).groupBy("qid", "k", "item_id").agg(explore.combined(cfg).alias("total_u"))))
         limits = cuts(e.terms, better, cfg, n)
-    lengths = reduce.map_lengths(e.limits, index.sketch, e.known, found, cfg).persist()
+    lengths = stored(reduce.map_lengths(e.limits, index.sketch, e.known, found, cfg))
     marks = reduce.maps(found, lengths, cfg)
     known = e.known
     if cfg.credit_known:
         known = union([e.known.select("qid", "list_id", "item_id", "score_u"), scores]).distinct()
-    interesting = reduce.columns(marks, limits, lengths, index.sketch, known, cfg)
+    interesting = stored(reduce.columns(marks, limits, lengths, index.sketch, known, cfg))
     kept = reduce.refined(found, lengths, interesting, cfg)
     parts = [e.known, scores, kept] + ([_filled(e, kept)] if cfg.final_fill == "sketch" else [])
     result = final(e.terms, parts, cfg)
-    size = cfg.sizes
-    bits = cell_bits(n, cfg.map_kind)
-    read = counted(found.where("rnk > k"), e.terms)
-    looked = counted(scores, e.terms)
-    per_list = e.terms.select("qid", "list_id", "k").join(F.broadcast(lengths), "qid")
-    wide = F.ceil(F.col("b") * bits / 8)
-    told = per_list.join(interesting.groupBy("qid").agg(F.count(F.lit(1)).alias("columns")), "qid", "left").fillna(0, ["columns"])
-    trace = union(
-        [
-            *first_round_trace(index, e, cfg, method),
-            messages(per_list, method, 2, "down", "estimate", F.col("k"), (F.col("k") + 2) * size.number),
-            messages(per_list.join(read, ["qid", "list_id"]), method, 2, "up", "bitmap", F.col("b"), wide, F.col("n")),
-            messages(looked, method, 2, "up", "true_scores", F.col("n"), F.col("n") * size.pair, 0, F.col("n")),
-            messages(told, method, 3, "down", "columns", F.col("columns"), F.least(F.ceil(F.col("b") / 8), F.col("columns") * size.column)),
-            messages(counted(kept, e.terms), method, 3, "up", "pairs", F.col("n"), F.col("n") * size.pair),
-        ]
-    )
+
+    def trace() -> DataFrame:
+        size = cfg.sizes
+        bits = cell_bits(n, cfg.map_kind)
+        read = counted(found.where("rnk > k"), e.terms)
+        looked = counted(scores, e.terms)
+        per_list = e.terms.select("qid", "list_id", "k").join(F.broadcast(lengths), "qid")
+        wide = F.ceil(F.col("b") * bits / 8)
+        told = per_list.join(interesting.groupBy("qid").agg(F.count(F.lit(1)).alias("columns")), "qid", "left").fillna(0, ["columns"])
+        return union(
+            [
+                *first_round_trace(index, e, cfg, method),
+                messages(per_list, method, 2, "down", "estimate", F.col("k"), (F.col("k") + 2) * size.number),
+                messages(per_list.join(read, ["qid", "list_id"]), method, 2, "up", "bitmap", F.col("b"), wide, F.col("n")),
+                messages(looked, method, 2, "up", "true_scores", F.col("n"), F.col("n") * size.pair, 0, F.col("n")),
+                messages(told, method, 3, "down", "columns", F.col("columns"), F.least(F.ceil(F.col("b") / 8), F.col("columns") * size.column)),
+                messages(counted(kept, e.terms), method, 3, "up", "pairs", F.col("n"), F.col("n") * size.pair),
+            ]
+        )
+
     frames = {"known": e.known, "imputed": e.imputed, "estimate": e.estimate, "limits": e.limits, "candidates": found, "lengths": lengths, "marks": marks, "columns": interesting, "refined": kept, "true_scores": scores}
     return TopKRun(method, result, trace, frames)
 
@@ -206,7 +217,7 @@ def sketch_auto(index: TopKIndex, queries: DataFrame, cfg: Config | None = None,
     """Each query of the batch takes the extra round where it is expected to pay; both ways run on disjoint queries."""
     cfg = cfg or index.cfg
     e = first_round(index, queries, cfg)
-    choice = choose_rounds(index, e, cfg, mode)
+    choice = stored(choose_rounds(index, e, cfg, mode))
 
     def part(flag: bool) -> Explored:
         mine = F.broadcast(choice.where(F.col("extra_round") == flag).select("qid"))
@@ -214,4 +225,4 @@ def sketch_auto(index: TopKIndex, queries: DataFrame, cfg: Config | None = None,
         return Explored(pick(e.terms), pick(e.known), pick(e.imputed), pick(e.estimate), pick(e.limits), e.most)
 
     with_, without = three_rounds(index, part(True), cfg, "sketch_auto"), two_rounds(index, part(False), cfg, "sketch_auto")
-    return TopKRun("sketch_auto", with_.result.unionByName(without.result), with_.trace.unionByName(without.trace), {"choice": choice})
+    return TopKRun("sketch_auto", with_.result.unionByName(without.result), lambda: with_.trace.unionByName(without.trace), {"choice": choice})

@@ -13,6 +13,7 @@ from .operators import explore, measures, reduce, sketch
 from .plans import baselines, methods, optimizer
 from .plans.config import UNITS, Clock, Config, Sizes
 from .sources.generators import expand_queries
+from .sources.store import stored
 from .streaming import monitor
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -277,7 +278,7 @@ COMPARED = {"sketch2": methods.sketch2, "sketch3": methods.sketch3, "uniform3":
 
 
 def traced(name: str, only: tuple[str, ...] = tuple(COMPARED)) -> Query:
-    return lambda s, d: methods.union([of(name, COMPARED[m])(s, d).trace for m in only])
+    return lambda s, d: methods.union([stored(of(name, COMPARED[m])(s, d).trace) for m in only])
 
 
 add("trace_sketch2", lambda s, d: of("text", methods.sketch2)(s, d).trace.where("msg_kind in ('topk', 'pairs')").groupBy("qid", "list_id", "msg_kind").agg(F.sum("n_units").alias("n_units"), F.sum("bytes").cast("bigint").alias("bytes"), F.sum("sorted_acc").alias("sorted_acc")), f"""{CASE},
@@ -319,11 +320,11 @@ def report(name: str, cfg: Config = BASE) -> Query:
     """(workload, method, bytes, ms, recall, score_error, footrule, sorted_acc, random_acc): a table of the experiments."""
 
     def run(s: SparkSession, d: str) -> DataFrame:
-        truth = of(name, baselines.ship_all, cfg)(s, d).result
+        truth = stored(of(name, baselines.ship_all, cfg)(s, d).result)
         runs = {m: of(name, f, cfg)(s, d) for m, f in COMPARED.items() if m != "ship_all"}
-        trace = methods.union([r.trace for r in runs.values()])
+        trace = methods.union([stored(r.trace) for r in runs.values()])
         cost = measures.bytes_total(trace).join(measures.response_time(trace), "method").join(measures.accesses(trace).select("method", "sorted_acc", "random_acc"), "method")
-        good = methods.union([measures.scorecard(r.result, truth, cfg.k).withColumn("method", F.lit(m)) for m, r in runs.items()])
+        good = methods.union([measures.scorecard(stored(r.result), truth, cfg.k).withColumn("method", F.lit(m)) for m, r in runs.items()])
         mean = good.groupBy("method").agg(*[F.avg(c).alias(c) for c in ("recall", "score_error", "footrule")])
         return cost.join(mean, "method").select(F.lit(name).alias("workload"), "method", "bytes", F.round("ms", 3).alias("ms"), "recall", "score_error", "footrule", "sorted_acc", "random_acc")
 
