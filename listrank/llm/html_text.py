@@ -180,6 +180,8 @@ def default_pages() -> list[tuple[str, str]]:
     return made
 
 
+#: Score of a run of words in a box that is left out.
+BOX = -0.5
 _default: list[dict[str, float]] = []
 
 
@@ -194,7 +196,8 @@ def main_text(page: str, weights: dict[str, float] | None = None) -> str:
     weights = default_weights() if weights is None else weights
     seen = tokens(page)
     score = {kind: weights.get(kind, _fallback(kind)) for kind in {t.kind for t in seen}}
-    first, after = best_run([score[t.kind] * t.words if t.words else score[t.kind] if t.kind[0] == "<" else 0.0 for t in seen])
+    # a box that is left out counts once, like a tag: it may stand inside the main region
+    first, after = best_run([BOX if t.out else score[t.kind] * t.words if t.words else score[t.kind] if t.kind[0] == "<" else 0.0 for t in seen])
     lines: list[str] = []
     current, block = [], None
     for t in seen[first:after]:

@@ -172,7 +172,7 @@ def _logistic(x: np.ndarray, y: np.ndarray) -> tuple[float, float]:
 def fit(f: np.ndarray, sizes: np.ndarray, per_text: np.ndarray, labels: np.ndarray, steps: int = STEPS) -> Field:
     """A field from line features and document labels (1: good)."""
     share = float(labels.mean()) if len(labels) else 0.5
-    if not 0 < share < 1:
+    if not len(labels) or not 0 < share < 1:
         edge = np.clip(share, 0.01, 0.99)
         return Field(np.zeros(3 * OWN + 3), np.zeros((2, 2)), 0.0, float(np.log(edge / (1 - edge))))
     # a text of many lines gives several training sequences
