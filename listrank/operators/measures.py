@@ -23,6 +23,18 @@ def bytes_total(trace: DataFrame) -> DataFrame:
     return trace.groupBy("method").agg(F.sum("bytes").alias("bytes"))
 
 
+def bytes_by_terms(trace: DataFrame, terms: DataFrame) -> DataFrame:
+    """(m, method, bytes): a batch's bytes by the number of lists that a query has."""
+    return trace.join(F.broadcast(terms.select("qid", "m").distinct()), "qid").groupBy("m", "method").agg(F.sum("bytes").alias("bytes"))
+
+
+def prediction(choice: DataFrame, found: DataFrame, kept: DataFrame) -> DataFrame:
+    """(qid, direct_pairs, predicted_pairs, counted_pairs, saved): what the closed form expects of the extra round, and what came of it."""
+    n = lambda rows, name: rows.groupBy("qid").agg(F.count(F.lit(1)).alias(name))
+    rows = choice.join(n(found, "direct_pairs"), "qid", "left").join(n(kept, "counted_pairs"), "qid", "left").fillna(0, ["direct_pairs", "counted_pairs"])
+    return rows.select("qid", "direct_pairs", (F.col("p_column") * F.col("d") * F.col("m")).alias("predicted_pairs"), "counted_pairs", (F.col("direct_pairs") - F.col("counted_pairs")).alias("saved"))
+
+
 def response_time(trace: DataFrame, clock: Clock = Clock(), sizes: Sizes = Sizes()) -> DataFrame:
     """(method, ms): in each round of a query the slowest site counts; rounds and queries add up."""
     seeks = F.sum("random_acc") + F.max(F.when(F.col("sorted_acc") > 0, 1).otherwise(0))

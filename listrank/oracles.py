@@ -101,9 +101,18 @@ postings AS MATERIALIZED (SELECT list_id, item_id, score_u, rnk, ((score_u * {n}
 postings AS MATERIALIZED (SELECT list_id, item_id, score_u, {rank} AS rnk, ((score_u * {n} - 1) // {UNITS})::INT AS bucket FROM entries)"""
 
 
-def terms(queries: dict[int, tuple[str, ...]], k: int = w.K, weights: dict[str, int] | None = None) -> str:
+def terms(queries: dict[int, tuple[str, ...]], k: int = w.K, weights: dict[str, int] | None = None, expanded: bool = False) -> str:
+    """asked and terms; ``expanded`` adds the four lists of highest lift to each query."""
     rows = ", ".join(f"({q}, {k}, '{t}', {(weights or {}).get(t, 1)})" for q, ts in queries.items() for t in dict.fromkeys(ts))
-    return f"""asked(qid, k, list_id, weight) AS (VALUES {rows}),
+    asked = f"asked(qid, k, list_id, weight) AS (VALUES {rows})"
+    if expanded:
+        asked = f"""plain(qid, k, list_id, weight) AS (VALUES {rows}),
+dfs AS (SELECT list_id, count(*) AS df FROM postings GROUP BY 1 HAVING count(*) >= 20),
+its AS (SELECT DISTINCT qid, item_id FROM postings JOIN plain USING (list_id)),
+met AS (SELECT qid, p.list_id, count(*) AS co FROM its JOIN postings p USING (item_id) WHERE (qid, p.list_id) NOT IN (SELECT (qid, list_id) FROM plain) GROUP BY 1, 2),
+best AS (SELECT qid, list_id, row_number() OVER (PARTITION BY qid ORDER BY co * 1000000 // df DESC, df DESC, list_id) AS nth FROM met JOIN dfs USING (list_id)),
+asked AS MATERIALIZED (SELECT * FROM plain UNION ALL SELECT qid, {k}, list_id, 1 FROM best WHERE nth <= 4)"""
+    return f"""{asked},
 terms AS (SELECT qid, k, list_id, weight, count(*) OVER (PARTITION BY qid) AS m, sum(weight) OVER (PARTITION BY qid) AS total_weight FROM asked WHERE list_id IN (SELECT list_id FROM postings))"""
 
 
@@ -182,10 +191,14 @@ truth AS MATERIALIZED ({ranked('all_totals')})"""
 
 
 ABOVE = "score_u * divisor > t_hat"
+FILLS = "fills AS (SELECT qid, list_id, item_id, score_u FROM imputed i WHERE NOT EXISTS (SELECT 1 FROM found f WHERE f.qid = i.qid AND f.list_id = i.list_id AND f.item_id = i.item_id))"
 
 
 def two(cfg: Config) -> str:
-    return f"found AS MATERIALIZED (SELECT qid, list_id, item_id, score_u, rnk, k FROM postings JOIN limits USING (list_id) WHERE {ABOVE}),\n" + final(cfg, ["known", "found"])
+    found = f"found AS MATERIALIZED (SELECT qid, list_id, item_id, score_u, rnk, k FROM postings JOIN limits USING (list_id) WHERE {ABOVE}),\n"
+    if cfg.final_fill == "sketch":
+        return f"{found}{FILLS},\n" + final(cfg, ["known", "found", "fills"])
+    return found + final(cfg, ["known", "found"])
 
 
 def reduced(cfg: Config) -> str:
@@ -198,8 +211,16 @@ lengths AS MATERIALIZED (SELECT qid, size, greatest(1, ceil(size * {cfg.lf!r}::D
 marks AS MATERIALIZED (SELECT qid, list_id, {family_hash_sql('item_id', PLACE, 'b')} AS pos, max(bucket) AS bucket FROM found JOIN lengths USING (qid) GROUP BY 1, 2, 3)"""
 
 
+def bettered(cfg: Config) -> str:
+    """better: limits whose k-th total follows the true scores that came with the maps."""
+    return f"""truer AS (SELECT qid, k, item_id, {total(cfg)} AS total_u FROM (SELECT qid, list_id, item_id, score_u FROM known UNION SELECT qid, list_id, item_id, score_u FROM scores) JOIN terms USING (qid, list_id) GROUP BY 1, 2, 3),
+truest AS MATERIALIZED ({ranked('truer')}),
+better AS MATERIALIZED (SELECT * REPLACE (coalesce((SELECT total_u FROM truest e WHERE e.qid = limits.qid AND e.rank = limits.k), 0)::BIGINT AS t_hat) FROM limits)"""
+
+
 def columns(cfg: Config) -> str:
     """cols (qid, pos)."""
+    limits = "better" if cfg.refine_estimate else "limits"
     if cfg.column_rule in ("count", "majority"):
         least = str(cfg.count) if cfg.column_rule == "count" else "m // 2 + 1"
         return f"cols AS (SELECT qid, pos FROM marks JOIN (SELECT DISTINCT qid, m FROM limits) USING (qid) GROUP BY qid, pos, m HAVING count(*) >= {least})"
@@ -220,19 +241,32 @@ def columns(cfg: Config) -> str:
     if test is None:
         hidden = " + (m - count(*)) * (t_hat // divisor)" if cfg.empty_bound == "cut" else ""
         test = f"sum(bound{' * weight' if cfg.agg == 'wsum' else ''}){hidden} > t_hat"
-    return f"cols AS (SELECT qid, pos FROM ({bounds}) JOIN (SELECT qid, list_id, weight, m, t_hat, divisor FROM limits) USING (qid, list_id) GROUP BY qid, pos, m, t_hat, divisor HAVING {test})"
+    return f"cols AS (SELECT qid, pos FROM ({bounds}) JOIN (SELECT qid, list_id, weight, m, t_hat, divisor FROM {limits}) USING (qid, list_id) GROUP BY qid, pos, m, t_hat, divisor HAVING {test})"
 
 
 def three(cfg: Config) -> str:
+    better = f"{bettered(cfg)},\n" if cfg.refine_estimate else ""
     return f"""{reduced(cfg)},
-{columns(cfg)},
+{better}{columns(cfg)},
 kept AS MATERIALIZED (SELECT f.* FROM found f JOIN lengths USING (qid) WHERE (f.qid, {family_hash_sql('item_id', PLACE, 'b')}) IN (SELECT (qid, pos) FROM cols)),
 {final(cfg, ['known', 'scores', 'kept'])}"""
 
 
-def case(name: str, cfg: Config = Config(), k: int = w.K, queries: dict | None = None, weights: dict[str, int] | None = None, filters: bool = True) -> str:
+def priced(cfg: Config) -> str:
+    """priced (method, qid, m, bytes) of both sketch methods and of shipping all; follows ``three``."""
+    size, bits_ = cfg.sizes, cell_bits(cfg.n_buckets, cfg.map_kind)
+    n = lambda rows: f"(SELECT count(*) FROM {rows} x WHERE x.qid = per.qid)"
+    return f"""shape AS (SELECT qid, k, m, list_id, sum(is_high::INT) AS high, sum((NOT is_high)::INT) AS low, coalesce(sum(bits), 0) AS bits, sum(freq) AS n FROM terms JOIN sketch USING (list_id) GROUP BY 1, 2, 3, 4),
+per AS MATERIALIZED (SELECT qid, k, m, count(*) AS lists, sum(n) AS n, sum({size.term + size.number} + high * {4 * size.number} + ceil(bits / 8::DOUBLE) + low * {2 * size.number}) AS described FROM shape GROUP BY 1, 2, 3),
+sent2 AS (SELECT qid FROM postings JOIN limits USING (list_id) WHERE {ABOVE}),
+priced AS (SELECT 'ship_all' AS method, qid, m, (n * {size.pair} + lists * {size.term + size.number})::DOUBLE AS bytes FROM per
+  UNION ALL SELECT 'sketch2', qid, m, (described + lists * {size.number} + ({n('known')} + {n('sent2')}) * {size.pair})::DOUBLE FROM per
+  UNION ALL SELECT 'sketch3', qid, m, (described + lists * ((k + 2) * {size.number} + ceil(b * {bits_} / 8::DOUBLE) + least(ceil(b / 8::DOUBLE), {n('cols')} * {size.column})) + ({n('known')} + {n('scores')} + {n('kept')}) * {size.pair})::DOUBLE FROM per JOIN lengths USING (qid))"""
+
+
+def case(name: str, cfg: Config = Config(), k: int = w.K, queries: dict | None = None, weights: dict[str, int] | None = None, filters: bool = True, expanded: bool = False) -> str:
     """Everything before a method's own steps."""
-    steps = [postings(name, cfg.n_buckets), terms(queries or w.COLLECTIONS[name][1], k, weights), sketch(cfg, cfg.n_buckets)]
+    steps = [postings(name, cfg.n_buckets), terms(queries or w.COLLECTIONS[name][1], k, weights, expanded), sketch(cfg, cfg.n_buckets)]
     if filters:
         # only the lists that a query names are filtered in: others are never probed
         steps.append("own_postings AS (SELECT * FROM postings WHERE list_id IN (SELECT list_id FROM terms))")

@@ -9,8 +9,8 @@ from pyspark.sql import functions as F
 
 from . import oracles as o
 from . import workloads as w
-from .operators import explore, measures, reduce, sketch
-from .plans import baselines, methods, optimizer
+from .operators import explore, measures, reduce, sites, sketch
+from .plans import baselines, methods, optimizer, tuner
 from .plans.config import UNITS, Clock, Config, Sizes
 from .sources.generators import expand_queries
 from .sources.store import stored
@@ -254,8 +254,9 @@ VARIANTS = {
 }
 for _name, _cfg in VARIANTS.items():
     add(_name, lambda s, d, c=_cfg: ranking(of("text", methods.sketch3, c)(s, d)), f"{o.case('text', _cfg)},\n{o.three(_cfg)} {RESULT} result")
-add("sketch3_refined", lambda s, d: ranking(of("text", methods.sketch3, BASE.but(refine_estimate=True))(s, d)))
-add("sketch2_filled", lambda s, d: ranking(of("text", methods.sketch2, BASE.but(final_fill="sketch"))(s, d)))
+REFINED, FILLED = BASE.but(refine_estimate=True), BASE.but(final_fill="sketch")
+add("sketch3_refined", lambda s, d: ranking(of("text", methods.sketch3, REFINED)(s, d)), f"{CASE},\n{o.three(REFINED)} {RESULT} result")
+add("sketch2_filled", lambda s, d: ranking(of("text", methods.sketch2, FILLED)(s, d)), f"{CASE},\n{o.two(FILLED)} {RESULT} result")
 AUTO = f"""{CASE},
 {CHOICE},
 {o.three(BASE)},
@@ -344,6 +345,73 @@ def rollup(s: SparkSession, d: str) -> DataFrame:
 
 add("metrics_rollup", rollup, f"{SHIPPED} SELECT m, qid, sum(n)::BIGINT AS pairs FROM lens JOIN (SELECT DISTINCT qid, m FROM terms) USING (qid) GROUP BY ROLLUP (m, qid)")
 
+PRICED = {"ship_all": baselines.ship_all, "sketch2": methods.sketch2, "sketch3": methods.sketch3}
+
+
+def by_terms(name: str, only: dict = PRICED) -> Query:
+    """(m, method, bytes): how bytes move with the number of a query's lists."""
+
+    def run(s: SparkSession, d: str) -> DataFrame:
+        runs = {m: of(name, f)(s, d) for m, f in only.items()}
+        return measures.bytes_by_terms(methods.union([stored(r.trace) for r in runs.values()]), runs["sketch3"].frames["limits"])
+
+    return run
+
+
+for _name in ("text", "parts", "overlap"):
+    add(f"bytes_by_terms_{_name}", by_terms(_name), f"{o.case(_name)},\n{o.three(BASE)},\n{o.priced(BASE)} SELECT m, method, sum(bytes) AS bytes FROM priced GROUP BY 1, 2")
+add("study_terms", by_terms("overlap", COMPARED))
+for _name in w.LONG:
+    add(f"report_{_name}", report(_name))
+
+
+def predicted(s: SparkSession, d: str) -> DataFrame:
+    run = of("text", methods.sketch3)(s, d)
+    rows = measures.prediction(of("text", methods.sketch_auto)(s, d).frames["choice"], run.frames["candidates"], run.frames["refined"])
+    return rows.withColumn("predicted_pairs", F.round("predicted_pairs", 6))
+
+
+add("prediction_error", predicted, f"""{CASE},
+{CHOICE},
+{o.three(BASE)},
+met AS (SELECT qid, (SELECT count(*) FROM found x WHERE x.qid = decided.qid) AS direct_pairs, round(p_column * d * m, 6) AS predicted_pairs, (SELECT count(*) FROM kept x WHERE x.qid = decided.qid) AS counted_pairs FROM decided)
+SELECT *, direct_pairs - counted_pairs AS saved FROM met""")
+for _name, _cfg in {"packed_maps": BASE, "packed_bitmaps": BASE.but(map_kind="bit", column_rule="count")}.items():
+    _bits = optimizer.cell_bits(_cfg.n_buckets, _cfg.map_kind)
+    _number = _bits if _cfg.map_kind == "bucket" else 0
+    add(_name, frame("text", lambda r, c=_cfg: sites.map_bytes(r.frames["marks"], r.frames["lengths"], c, c.n_buckets).select("qid", "list_id", "marks", *[F.round(x, 4).alias(x) for x in ("plain", "entropy", "sparse")]), cfg=_cfg), f"""{o.case('text', _cfg)},
+{o.reduced(_cfg)},
+dense AS (SELECT qid, list_id, count(*) AS marks, b, count(*) / b::DOUBLE AS p FROM marks JOIN lengths USING (qid) GROUP BY qid, list_id, b)
+SELECT qid, list_id, marks, round(b * {_bits} / 8::DOUBLE, 4) AS plain, round((b * (CASE WHEN p > 0 AND p < 1 THEN -p * log2(p) - (1 - p) * log2(1 - p) ELSE 0 END) + marks * {_number}) / 8::DOUBLE, 4) AS entropy, round(marks * (ceil(log2(b::DOUBLE)) + {_number}) / 8::DOUBLE, 4) AS sparse FROM dense""")
+
+
+def replicated(how: str) -> Query:
+    """Ship years held by two to four of five sites each: who answers which query."""
+
+    def run(s: SparkSession, d: str) -> DataFrame:
+        lists = w.indexed(s, d, "years").sketch.select("list_id").distinct().withColumn("y", F.col("list_id").cast("int"))
+        held = lists.withColumn("replica", F.explode(F.sequence(F.lit(0), F.col("y") % 3 + 1))).withColumn("site_id", (F.col("y") + F.col("replica") * 2) % 5)
+        many = s.range(1, 51).select(F.col("id").cast("int").alias("qid")).join(F.broadcast(lists.select("list_id")), F.lit(True))
+        return sites.pick_replica(held.select("list_id", "site_id", "replica"), many, how)
+
+    return run
+
+
+for _how in ("first", "hash"):
+    _nth = "0" if _how == "first" else o.family_hash_sql("qid", sites.ROUTE, "count(*) OVER (PARTITION BY qid, list_id)")
+    add(f"replica_{_how}", replicated(_how), f"""WITH {o.postings('years')},
+lists AS (SELECT DISTINCT list_id, list_id::INT AS y FROM postings),
+held AS (SELECT list_id, replica::INT AS replica, ((y + replica * 2) % 5)::INT AS site_id FROM (SELECT *, unnest(range(0, y % 3 + 2)) AS replica FROM lists)),
+many AS (SELECT qid, list_id, site_id, replica, {_nth} AS nth FROM (SELECT unnest(range(1, 51))::INT AS qid) CROSS JOIN held)
+SELECT qid, list_id, site_id, replica FROM many WHERE replica = nth""")
+
+
+def tuned(s: SparkSession, d: str) -> DataFrame:
+    return tuner.tune(lambda cfg: w.indexed(s, d, "overlap", cfg), w.queries_of(s, "overlap"))
+
+
+add("tune_overlap", tuned)
+
 # -- what a user needs around the methods ----------------------------------------------------------------
 
 
@@ -375,13 +443,7 @@ def restricted(s: SparkSession, d: str) -> DataFrame:
 
 
 add("restricted_topk", restricted, f"{o.case('text', filters=False)},\nall_totals AS (SELECT qid, k, item_id, sum(score_u) AS total_u FROM postings JOIN terms USING (list_id) WHERE item_id IN (SELECT doc_id FROM labels WHERE quality = 1) GROUP BY 1, 2, 3) {o.ranked('all_totals').replace('rank, item_id, total_u FROM', 'rank::INT AS rank, item_id, total_u::BIGINT AS total_u FROM', 1)}")
-add("expand_queries", lambda s, d: expand_queries(w.indexed(s, d, "text").lists, w.queries_of(s, "text")).select("qid", "list_id"), f"""WITH {o.postings('text')},
-{o.terms(w.TEXT)},
-dfs AS (SELECT list_id, count(*) AS df FROM postings GROUP BY 1 HAVING count(*) >= 20),
-its AS (SELECT DISTINCT qid, item_id FROM postings JOIN asked USING (list_id)),
-met AS (SELECT qid, p.list_id, count(*) AS co FROM its JOIN postings p USING (item_id) WHERE (qid, p.list_id) NOT IN (SELECT (qid, list_id) FROM asked) GROUP BY 1, 2),
-best AS (SELECT qid, list_id, row_number() OVER (PARTITION BY qid ORDER BY co * 1000000 // df DESC, df DESC, list_id) AS nth FROM met JOIN dfs USING (list_id))
-SELECT qid, list_id FROM asked UNION ALL SELECT qid, list_id FROM best WHERE nth <= 4""")
+add("expand_queries", lambda s, d: expand_queries(w.indexed(s, d, "text").lists, w.queries_of(s, "text")).select("qid", "list_id"), f"WITH {o.postings('text')},\n{o.terms(w.TEXT, expanded=True)} SELECT qid, list_id FROM asked")
 
 
 def expanded(s: SparkSession, d: str) -> DataFrame:
@@ -389,7 +451,7 @@ def expanded(s: SparkSession, d: str) -> DataFrame:
     return ranking(methods.sketch3(index, expand_queries(index.lists, w.queries_of(s, "text"))))
 
 
-add("sketch3_expanded", expanded)
+add("sketch3_expanded", expanded, f"{o.case('text', expanded=True)},\n{o.three(BASE)} {RESULT} result")
 
 
 def monitored(s: SparkSession, d: str) -> DataFrame:

@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from .plans.config import Config
 from .plans.methods import TopKIndex, prepare
-from .sources.generators import overlap_lists, zipf_rescore
+from .sources.generators import mass_position, overlap_lists, zipf_rescore
 from .sources.indexes import ListIndex, build_attribute_index, build_measure_index, build_similarity_index, build_text_index
 from .sources.store import stored, stored_index
 
@@ -98,6 +98,15 @@ def overlap(spark: SparkSession, sf_dir: str, omega: int = 600, theta: float = 0
     return overlap_lists(table(spark, sf_dir, "part"), "p_partkey", omega=omega, theta=theta)
 
 
+def overlap_by_mass(spark: SparkSession, sf_dir: str, share: float, theta: float = 0.7) -> ListIndex:
+    """Long lists over the orders' ids; the overlap reaches down to a share of a list's mass."""
+    ids = table(spark, sf_dir, "orders").select("o_orderkey").distinct()
+    return overlap_lists(ids, "o_orderkey", omega=max(K + 1, mass_position(ids.count(), theta, share)), theta=theta)
+
+
+#: Overlap sets of the skew and correlation study: exponent and share of the mass.
+LONG = {f"overlap_t{round(theta * 10):02d}_m{round(share * 100)}": (theta, share) for theta in (0.3, 0.7, 1.0) for share in (0.1, 0.3, 1.0)}
+
 COLLECTIONS: dict[str, tuple[Callable[[SparkSession, str], ListIndex], dict]] = {
     "text": (text, TEXT),
     "text_lm": (text_lm, TEXT),
@@ -113,6 +122,8 @@ COLLECTIONS: dict[str, tuple[Callable[[SparkSession, str], ListIndex], dict]] =
     "zipf10": (lambda s, d: zipf_rescore(indexed(s, d, "text").lists, 1.0), TEXT),
 }
 
+COLLECTIONS |= {name: (lambda s, d, t=theta, m=share: overlap_by_mass(s, d, m, t), {5: OVERLAP[5]}) for name, (theta, share) in LONG.items()}
+
 _INDEXED: dict[tuple, TopKIndex] = {}
 
 
