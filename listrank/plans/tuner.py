@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.hashing import family_hash
@@ -32,16 +32,20 @@ def tune(index_of: Callable[[Config], TopKIndex], queries: DataFrame, cfg: Confi
     """
     asked = stored(sampled(queries, share))
     truth = stored(baselines.ship_all(index_of(cfg), asked, cfg=cfg).result)
-    rows = []
+    costs, marks = [], []
     for high in SHARES:
         base = cfg.but(high_share=high)
-        tried = [("sketch2", None, base)] + [("sketch3", rule, base.but(column_rule=rule)) for rule in RULES]
-        for name, rule, one in tried:
-            run = getattr(methods, name)(index_of(one), asked, one)
-            cost = measures.bytes_total(run.trace).select("bytes")
-            good = measures.recall(run.result, truth).agg(F.avg("recall").alias("recall"))
-            setting = [F.lit(high).alias("high_share"), F.lit(name).alias("method"), F.lit(rule).cast("string").alias("column_rule")]
-            rows.append(stored(cost.crossJoin(good).select(*setting, "bytes", "recall")))  # one row each
-    grid = methods.union(rows)
-    enough = grid.where(F.col("recall") >= target_recall).agg(F.min("bytes").alias("least"))
-    return grid.crossJoin(F.broadcast(enough)).withColumn("chosen", F.coalesce((F.col("recall") >= target_recall) & (F.col("bytes") == F.col("least")), F.lit(False))).drop("least")
+        index = index_of(base)
+        # neither the form nor the rule changes the first round: one serves all settings of a share
+        explored = methods.first_round(index, asked, base)
+        runs = {("sketch2", None): methods.two_rounds(index, explored, base, "sketch2")}
+        runs |= {("sketch3", rule): methods.three_rounds(index, explored, base.but(column_rule=rule), "sketch3") for rule in RULES}
+        for (name, rule), run in runs.items():
+            tag = F.struct(F.lit(high).alias("high_share"), F.lit(name).alias("method"), F.coalesce(F.lit(rule).cast("string"), F.lit("")).alias("column_rule")).alias("setting")
+            costs.append(stored(measures.bytes_total(run.trace).select(tag, "bytes")))
+            marks.append(stored(measures.recall(run.result, truth).select(tag, "recall")))
+    good = methods.union(marks).groupBy("setting").agg(F.avg("recall").alias("recall"))
+    enough = F.col("recall") >= target_recall
+    least = F.min(F.when(enough, F.col("bytes"))).over(Window.partitionBy())  # twelve rows
+    chosen = F.coalesce(enough & (F.col("bytes") == least), F.lit(False)).alias("chosen")
+    return methods.union(costs).join(good, "setting").select("setting.high_share", "setting.method", F.nullif("setting.column_rule", F.lit("")).alias("column_rule"), "bytes", "recall", chosen)
