@@ -52,6 +52,23 @@ def forget(df: DataFrame) -> None:
         where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
 
 
+def keep_least(docs: DataFrame, classes: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """One row of ``docs`` for each root of ``classes`` (id, h, root): the least id that is not null, then the least text hash h.
+
+    Rows are known by id and text hash together, as an id may come with several texts; of equal rows one stays.
+    """
+    classes = materialise(classes)
+    least = classes.groupBy("root").agg(F.min(F.struct(F.col("id").isNull().alias("none"), "id", "h")).alias("least"))
+    kept = materialise(least.select("least.id", "least.h"))
+    match = lambda a, b: (a["h"] == b["h"]) & a["id"].eqNullSafe(b["id"])
+    rows = docs.select(F.struct("*").alias("row"), F.col(id_col).alias("id"), F.xxhash64(F.coalesce(F.col(text_col).cast("string"), F.lit(""))).alias("h"))
+    out = rows.join(kept, match(rows, kept), "left_semi")
+    held = classes.join(kept, match(classes, kept), "left_semi")
+    if not held.groupBy("id", "h").count().where("count > 1").isEmpty():
+        out = out.dropDuplicates(["id", "h"])
+    return out.select("row.*")
+
+
 def crc_mod(column: str, mod: int):
     """crc32 of the id as text, modulo ``mod``; a null id counts as the empty text."""
     return F.crc32(F.coalesce(F.col(column).cast("string"), F.lit("")).cast("binary")) % mod

@@ -10,7 +10,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from listrank.llm import audio, bpe, common, exact_dedup, html_text, language_model, mixing, pii, quality, queries, simhash, url_filter
+from listrank.llm import audio, bpe, common, exact_dedup, html_text, language_model, mixing, near_copies, pii, quality, queries, simhash, url_filter
 
 SMALL = "/root/testdata/sf0.001"
 COLUMNS = "doc_id bigint, text string, lang string, source string, n_chars bigint, row string, fp string, key string, copy_no string"
@@ -287,3 +287,33 @@ def test_pipeline_stages(spark, odd):
         assert docs.columns == odd.columns
     assert set(queries.queries()) >= {"pipeline", "op1_language_model"} and queries.oracle_sql()
     assert corpus_pipeline.encoding_stage(spark, docs, SMALL).count() == docs.count()
+
+
+def test_near_stage_keeps_what_brute_force_keeps(spark):
+    """Variants of base texts at similarities around the bound; repeated ids with different texts; short and blank texts."""
+    import corpus_pipeline
+
+    rng = np.random.default_rng(3)
+    rows = [(1, "a b"), (2, "A  b"), (3, None), (4, " "), (None, "lone words of no id here"), (None, "lone words of  no id here"), (5, "one text of id five"), (5, "and quite another text of id five")]
+    for b in range(12):
+        base = [f"w{x}" for x in rng.integers(0, 5000, 120)]
+        rows.append((100 * b + 10, " ".join(base)))
+        for k in range(1, 9):
+            other = list(base)
+            for at in rng.choice(120, k, replace=False):
+                other[at] = f"new{b}x{k}x{at}"
+            rows.append((100 * b + 10 + k, " ".join(other)))
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string")
+    sets = [set(near_copies.shingles((t or "").encode()).tolist()) for _, t in rows]
+    label = list(range(len(rows)))
+    pairs = [(a, b) for a in range(len(rows)) for b in range(a) if len(sets[a] & sets[b]) >= 0.8 * len(sets[a] | sets[b])]
+    for a, b in pairs:
+        label = [label[b] if x == label[a] else x for x in label]
+    least = {}
+    for (i, _), k in zip(rows, label, strict=True):
+        least[k] = min(least.get(k, math.inf), math.inf if i is None else i)
+    want = Counter(None if i == math.inf else i for i in least.values())
+    got = corpus_pipeline.near_stage(spark, docs, SMALL)
+    assert got.columns == docs.columns
+    assert Counter(r["doc_id"] for r in got.collect()) == want
+    assert sum(want.values()) < simhash.keep_one(docs).count()
