@@ -3,7 +3,7 @@
 A source of size s and target weight w in a mix of total size t has the repetition rate w * t / s.
 Each document draws its number of copies from the Poisson distribution with that mean: a hash of
 seed and id gives a uniform number, and the count is the number of steps of the cumulative
-distribution that do not exceed it. The copies are exploded and dealt over all partitions by a
+distribution that do not exceed it (large rates add up several such draws). The copies are exploded and dealt over all partitions by a
 hash of seed, id and copy number, and put in the order of that hash: a global shuffle that needs no
 sampling pass, that any lost task repeats exactly, and that no hot source can skew.
 
@@ -14,8 +14,6 @@ empty table gives an empty mix; a source without a weight gets rate 0 when weigh
 
 from __future__ import annotations
 
-import math
-
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -27,6 +25,8 @@ SMOOTHING = 0.7
 #: Sources up to this number are broadcast (their rates are a few hundred bytes each).
 FEW_SOURCES = 10_000
 HEX = 13
+#: Up to this rate one draw is inverted (exp(-rate) is far from underflow); larger rates are sums of draws of their parts.
+ONE_DRAW = 600
 
 
 def uniform(seed: int, *parts: Column) -> Column:
@@ -53,7 +53,7 @@ def rates(docs: DataFrame, source_col: str = "source", text_col: str = "text", w
     return sizes.select("source", "size", rate.alias("rate"))
 
 
-def copies(rate: Column, draw: Column, most: int) -> Column:
+def copies(rate: Column, draw: Column, most: Column) -> Column:
     """Poisson count by inversion; terms up to ``most`` are summed from the start, in order."""
     start = F.struct(F.exp(-rate).alias("term"), F.exp(-rate).alias("sum"), F.when(draw >= F.exp(-rate), 1).otherwise(0).alias("n"))
 
@@ -62,12 +62,20 @@ def copies(rate: Column, draw: Column, most: int) -> Column:
         total = a["sum"] + term
         return F.struct(term.alias("term"), total.alias("sum"), (a["n"] + F.when(draw >= total, 1).otherwise(0)).alias("n"))
 
-    return F.aggregate(F.sequence(F.lit(1), F.lit(most)), start, step, lambda a: a["n"])
+    return F.aggregate(F.sequence(F.lit(1), most), start, step, lambda a: a["n"])
 
 
-def terms_for(rate: float) -> int:
+def terms_for(rate: Column) -> Column:
     """Terms of the distribution after which its tail is below 2^-52."""
-    return int(math.ceil(rate + 12 * math.sqrt(rate) + 24))
+    return F.ceil(rate + 12 * F.sqrt(rate) + 24).cast("int")
+
+
+def drawn_copies(rate: Column, seed: int, key: Column) -> Column:
+    """Poisson count of a row. A rate above ``ONE_DRAW`` is split evenly into parts that each draw by a hash of their own."""
+    parts = F.ceil(rate / ONE_DRAW).cast("int")
+    share = rate / parts
+    split = F.aggregate(F.sequence(F.lit(1), parts), F.lit(0), lambda n, part: n + copies(share, uniform(seed, key, part), terms_for(share)))
+    return F.when(rate <= ONE_DRAW, copies(rate, uniform(seed, key), terms_for(rate))).otherwise(split)
 
 
 def mix(docs: DataFrame, id_col: str = "doc_id", source_col: str = "source", text_col: str = "text", weights: dict[str, float] | None = None, total: float | None = None, by: str = "chars", smoothing: float = SMOOTHING, seed: int = SEED) -> DataFrame:
@@ -76,16 +84,12 @@ def mix(docs: DataFrame, id_col: str = "doc_id", source_col: str = "source", tex
     Helper columns replace columns of the same name.
     """
     table = materialise(rates(docs, source_col, text_col, weights, total, by, smoothing))
-    known = table.agg(F.max("rate").alias("most"), F.count(F.lit(1)).alias("n")).first()
-    highest = float(known["most"] or 0)
-    if highest > 600:
-        raise ValueError("a repetition rate above 600 underflows the inversion; lower total or weights")
+    n_sources = table.count()
     right = table.select(F.col("source").alias("_mix_source"), F.col("rate").alias("_mix_rate"))
-    right = F.broadcast(right) if known["n"] <= FEW_SOURCES else right
+    right = F.broadcast(right) if n_sources <= FEW_SOURCES else right
     base = docs.drop("copy_no", "n_copies", "shuffle_key", "_mix_source", "_mix_rate")
     drawn = base.join(right, F.col(source_col).eqNullSafe(F.col("_mix_source")))
-    n = copies(F.col("_mix_rate"), uniform(seed, F.col(id_col)), terms_for(highest))
-    counted = drawn.withColumn("n_copies", n).drop("_mix_source", "_mix_rate").where("n_copies > 0")
+    counted = drawn.withColumn("n_copies", drawn_copies(F.col("_mix_rate"), seed, F.col(id_col))).drop("_mix_source", "_mix_rate").where("n_copies > 0")
     out = counted.withColumn("copy_no", F.explode(F.sequence(F.lit(1), F.col("n_copies"))))
     key = F.md5(F.concat_ws(":", F.lit(f"{seed}/order"), F.coalesce(F.col(id_col).cast("string"), F.lit("null")), F.col("copy_no").cast("string")))
     return out.withColumn("shuffle_key", key).repartition("shuffle_key").sortWithinPartitions("shuffle_key")

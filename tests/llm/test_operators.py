@@ -317,3 +317,19 @@ def test_near_stage_keeps_what_brute_force_keeps(spark):
     assert got.columns == docs.columns
     assert Counter(r["doc_id"] for r in got.collect()) == want
     assert sum(want.values()) < simhash.keep_one(docs).count()
+
+
+def test_mixing_takes_a_tiny_source_beside_a_huge_one(spark):
+    """Rates above 600 are sums of draws, with the mean and variance of the whole rate; other sources draw as ever."""
+    docs = spark.range(200).select(F.col("id").alias("doc_id"), F.lit("abc").alias("text"), F.when(F.col("id") < 100, None).otherwise("b").alias("source"))
+    got = mixing.mix(docs, weights={"b": 1}, total=200, by="docs").count()
+    rates = spark.createDataFrame([(i, r) for i in range(300) for r in (1500.0, 600.5, 600.0, 0.5)], "id long, rate double")
+    drawn = rates.withColumn("n", mixing.drawn_copies(F.col("rate"), 7, F.col("id"))).groupBy("rate").agg(F.avg("n").alias("m"), F.var_samp("n").alias("v")).collect()
+    for r in drawn:
+        assert abs(r["m"] - r["rate"]) < 5 * math.sqrt(r["rate"] / 300) and 0.6 < r["v"] / r["rate"] < 1.5
+    assert 100 < got < 300
+    huge = docs.select("doc_id", "source", F.when(F.col("doc_id") == 0, None).when(F.col("doc_id") < 100, F.lit(None)).otherwise(F.repeat(F.lit("x"), 90_000_000 // 100)).alias("text")).where("doc_id = 0 or doc_id >= 100")
+    high = {r["source"]: r["rate"] for r in mixing.rates(huge, weights=None, smoothing=0.5).collect()}
+    assert high[None] > 600
+    n = mixing.mix(huge, smoothing=0.5).where("source is null").count()
+    assert abs(n - high[None]) < 6 * math.sqrt(high[None])
