@@ -333,3 +333,44 @@ def test_mixing_takes_a_tiny_source_beside_a_huge_one(spark):
     assert high[None] > 600
     n = mixing.mix(huge, smoothing=0.5).where("source is null").count()
     assert abs(n - high[None]) < 6 * math.sqrt(high[None])
+
+
+def poisson(draw, rate):
+    term = total = math.exp(-rate)
+    n = 0
+    while draw >= total:
+        n += 1
+        term *= rate / n
+        total += term
+    return n
+
+
+def test_each_stage_keeps_the_rows_of_plain_python(spark, odd):
+    """Rows, not only their number: quality, exact copies, copies drawn in the mix, and ids against their text."""
+    import corpus_pipeline
+    import tiktoken
+
+    labels = common.table(spark, SMALL, "labels")
+    docs = odd.union(common.table(spark, SMALL, "documents").limit(150).select((F.col("doc_id") + 1000).alias("doc_id"), *odd.columns[1:5], *[F.lit("x").alias(c) for c in odd.columns[5:]]))
+    good = corpus_pipeline.quality_stage(spark, docs, SMALL).select("doc_id", "text").collect()
+    keep = {r["doc_id"]: r["predicted"] for r in quality.verdicts(docs, labels).collect()}
+    texts = docs.select("doc_id", "text").collect()
+    named = lambda rows: Counter(tuple(r) for r in rows if r["doc_id"] is not None)
+    assert named(good) == named(r for r in texts if keep[r["doc_id"]])
+    exact = corpus_pipeline.exact_stage(spark, docs, SMALL).select("doc_id", "text").collect()
+    least = {}
+    for i, t in texts:
+        least.setdefault(re.sub(r"[\x20\x09-\x0D]+", " ", t or ""), []).append(math.inf if i is None else i)
+    assert Counter(math.inf if r["doc_id"] is None else r["doc_id"] for r in exact) == Counter(min(v) for v in least.values())
+    rate = {r["source"]: r["rate"] for r in mixing.rates(docs).collect()}
+    uniform = lambda i: int(hashlib.md5(f"{mixing.SEED}:{'null' if i is None else i}".encode()).hexdigest()[:13], 16) / 2**52
+    want = Counter()
+    for r in docs.collect():
+        want[r["doc_id"], r["text"]] += poisson(uniform(r["doc_id"]), rate[r["source"]])
+    assert Counter(tuple(r) for r in corpus_pipeline.mixing_stage(spark, docs, SMALL).select("doc_id", "text").collect()) == +want
+    raw, pattern = bpe.default_vocabulary()
+    theirs = tiktoken.Encoding("own", pat_str=pattern, mergeable_ranks=bpe.load_ranks(raw), special_tokens={})
+    rows = corpus_pipeline.encoding_stage(spark, docs, SMALL).collect()
+    ids = Counter((i, tuple(theirs.encode_ordinary(t or "")), hashlib.sha256((t or "").encode()).hexdigest()) for i, t in texts if i != 6)
+    assert Counter((r["doc_id"], tuple(r["ids"]), r["decoded_sha256"]) for r in rows if r["doc_id"] != 6) == ids
+    assert len(rows) == len(texts)
