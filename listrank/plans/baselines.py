@@ -170,8 +170,20 @@ def ta_local(index: TopKIndex, queries: DataFrame, cfg: Config | None = None) ->
     return TopKRun("ta_local", run.result, lambda: run.trace.withColumn("bytes", F.lit(0.0)), run.frames)
 
 
-def nra_state(rows: DataFrame, terms: DataFrame, depths: DataFrame) -> DataFrame:
-    """(qid, depth, done): whether the k best worst-case totals at a query's depth beat every other best case."""
+def unread(seen: DataFrame, last: DataFrame, sketch: DataFrame) -> DataFrame:
+    """(qid, item_id, mean, var) of an item's missing scores, from the buckets of its unread lists that reach below the last score read."""
+    mid = (F.col("lb_u") + F.col("ub_u")) / 2
+    below = sketch.join(F.broadcast(last.select("qid", "list_id", "s")), "list_id").where("lb_u < s").groupBy("qid", "list_id").agg((F.sum("sum_u") / F.sum("freq")).alias("mean"), F.greatest(F.lit(1.0), F.sum(F.col("freq") * mid * mid) / F.sum("freq") - F.pow(F.sum("sum_u") / F.sum("freq"), 2)).alias("var"))
+    whole = below.groupBy("qid").agg(F.sum("mean").alias("all_mean"), F.sum("var").alias("all_var"))
+    read = seen.select("qid", "item_id", "list_id").join(F.broadcast(below), ["qid", "list_id"], "left").groupBy("qid", "item_id").agg(F.sum(F.coalesce("mean", F.lit(0.0))).alias("mean"), F.sum(F.coalesce("var", F.lit(0.0))).alias("var"))
+    return read.join(F.broadcast(whole), "qid", "left").select("qid", "item_id", (F.coalesce("all_mean", F.lit(0.0)) - F.col("mean")).alias("mean"), F.greatest(F.lit(1.0), F.coalesce("all_var", F.lit(0.0)) - F.col("var")).alias("var"))
+
+
+def nra_state(rows: DataFrame, terms: DataFrame, depths: DataFrame, delta: float = 0.0, sketch: DataFrame | None = None) -> DataFrame:
+    """(qid, depth, done): whether the k best worst-case totals at a query's depth beat every other best case.
+
+    With ``delta``, a seen item whose chance of passing the k-th is below it is no rival; what no list has shown still is.
+    """
     at = rows.join(F.broadcast(depths), "qid")
     last = at.groupBy("qid", "list_id", "depth").agg(F.max("rnk").alias("n"), F.min(F.when(F.col("rnk") <= F.col("depth"), F.col("score_u"))).alias("s")).withColumn("s", F.when(F.col("depth") >= F.col("n"), 0).otherwise(F.col("s")))
     floor = last.groupBy("qid").agg(F.sum("s").alias("t"))
@@ -179,6 +191,11 @@ def nra_state(rows: DataFrame, terms: DataFrame, depths: DataFrame) -> DataFrame
     sums = seen.groupBy("qid", "k", "item_id").agg(F.sum("score_u").alias("worst"), F.sum("own_last").alias("covered")).join(F.broadcast(floor), "qid").withColumn("best", F.col("worst") + F.col("t") - F.col("covered"))
     order = Window.partitionBy("qid").orderBy(F.col("worst").desc(), "item_id")
     ranked = sums.withColumn("nth", F.row_number().over(order))
+    if delta > 0:
+        kth = ranked.where("nth = k").select("qid", F.col("worst").alias("kth"))
+        chance = 1 / (1 + F.exp(1.702 * (F.col("kth") - F.col("worst") - F.col("mean")) / F.sqrt("var")))
+        likely = (F.col("nth") <= F.col("k")) | F.coalesce(chance >= delta, F.lit(True))
+        ranked = ranked.join(F.broadcast(kth), "qid", "left").join(unread(seen, last, sketch), ["qid", "item_id"]).where(likely).drop("kth")
     test = ranked.groupBy("qid").agg(F.max(F.when(F.col("nth") == F.col("k"), F.col("worst"))).alias("kth"), F.max(F.when(F.col("nth") > F.col("k"), F.col("best"))).alias("rival"), F.max("t").alias("t"))
     return depths.join(test, "qid", "left").select("qid", "depth", F.coalesce((F.col("kth") >= F.coalesce("rival", F.lit(0))) & (F.col("kth") >= F.col("t")), F.lit(False)).alias("done"))
 
@@ -189,6 +206,11 @@ def nra_local(index: TopKIndex, queries: DataFrame, cfg: Config | None = None) -
     The smallest sufficient depth is found by halving, all queries at once: as many jobs as a list's length
     has binary digits, each one aggregation. Reported totals are the lower bounds at that depth.
     """
+    return nra_search(index, queries, cfg, 0.0, "nra_local")
+
+
+def nra_search(index: TopKIndex, queries: DataFrame, cfg: Config | None, delta: float, method: str) -> TopKRun:
+    """The depth search of ``nra_local`` and ``nra_pruned``."""
     cfg = cfg or index.cfg
     terms = bind(queries, index.sketch)
     rows = stored(index.lists.postings.join(F.broadcast(terms), "list_id").select("qid", "k", "list_id", "item_id", "score_u", "rnk", "m"))  # probed by every halving
@@ -198,33 +220,19 @@ def nra_local(index: TopKIndex, queries: DataFrame, cfg: Config | None = None) -
     while any(high[q] - low[q] > 1 for q in high):
         middle = {q: (low[q] + high[q]) // 2 for q in high if high[q] - low[q] > 1}
         depths = spark.createDataFrame(list(middle.items()), "qid int, depth int")
-        for r in nra_state(rows, terms, depths).collect():
+        for r in nra_state(rows, terms, depths, delta, index.sketch).collect():
             (high if r["done"] else low)[r["qid"]] = middle[r["qid"]]
     depths = spark.createDataFrame(list(high.items()), "qid int, depth int")
     read = rows.join(F.broadcast(depths), "qid").where("rnk <= depth")
     totals = read.groupBy("qid", "k", "item_id").agg(F.sum("score_u").alias("total_u"))
-    trace = lambda: messages(counted(read, terms), "nra_local", 1, "up", "batch", F.col("n"), F.lit(0), F.col("n"))
-    return TopKRun("nra_local", rank_totals(totals).withColumn("total", F.col("total_u") / UNITS), trace, {"depths": depths})
+    trace = lambda: messages(counted(read, terms), method, 1, "up", "batch", F.col("n"), F.lit(0), F.col("n"))
+    return TopKRun(method, rank_totals(totals).withColumn("total", F.col("total_u") / UNITS), trace, {"depths": depths})
 
 
 def nra_pruned(index: TopKIndex, queries: DataFrame, delta: float = 0.05, cfg: Config | None = None) -> TopKRun:
-    """``nra_local`` with probabilistic pruning: after one batch of k entries, an item whose chance of reaching the
-    k-th lower bound is below ``delta`` is dropped; survivors are completed by look-ups. Approximate.
+    """``nra_local`` with probabilistic pruning: its stop test leaves out rivals whose chance of passing the k-th lower
+    bound is below ``delta``. Sorted access only; approximate; ``delta`` 0 is ``nra_local``.
 
-    A missing score is normal with the mean and variance of the list's entries below the batch, from the sketch.
+    A missing score is normal with the mean and variance of the list's entries below the depth, from the sketch.
     """
-    cfg = cfg or index.cfg
-    terms = bind(queries, index.sketch)
-    known = explore.top_entries(index.lists.postings, terms, max_k(queries))
-    mid = (F.col("lb_u") + F.col("ub_u")) / 2
-    stats = index.sketch.groupBy("list_id").agg((F.sum("sum_u") / F.sum("freq")).alias("mean"), F.greatest(F.lit(1.0), F.sum(F.col("freq") * mid * mid) / F.sum("freq") - F.pow(F.sum("sum_u") / F.sum("freq"), 2)).alias("var"))
-    of_query = terms.select("qid", "list_id").join(stats, "list_id")
-    sums = known.groupBy("qid", "k", "item_id").agg(F.sum("score_u").alias("total_u"))
-    kth = explore.threshold(terms, rank_totals(sums)).select("qid", "t_hat")
-    open_ = known.select("qid", "item_id").distinct().join(F.broadcast(of_query), "qid").join(known.select("qid", "list_id", "item_id"), ["qid", "list_id", "item_id"], "left_anti").groupBy("qid", "item_id").agg(F.sum("mean").alias("mean"), F.sum("var").alias("var"))
-    z = (F.col("t_hat") - F.col("total_u") - F.coalesce("mean", F.lit(0.0))) / F.sqrt(F.coalesce("var", F.lit(1.0)))
-    chance = 1 / (1 + F.exp(1.702 * z))
-    kept = sums.join(open_, ["qid", "item_id"], "left").join(F.broadcast(kth), "qid").where((chance >= delta) | (F.col("total_u") >= F.col("t_hat"))).select("qid", "item_id")
-    fetched = index.lists.postings.join(kept.join(terms.select("qid", "list_id"), "qid"), ["list_id", "item_id"]).select("qid", "list_id", "item_id", "score_u")
-    trace = lambda: union([messages(counted(known, terms), "nra_pruned", 1, "up", "topk", F.col("n"), F.col("n") * cfg.sizes.pair, F.col("n")), messages(counted(fetched, terms), "nra_pruned", 2, "up", "true_scores", F.col("n"), F.col("n") * cfg.sizes.pair, 0, F.col("n"))])
-    return TopKRun("nra_pruned", final(terms, [fetched], cfg), trace, {"kept": kept})
+    return nra_search(index, queries, cfg, delta, "nra_pruned")

@@ -89,6 +89,15 @@ def test_baselines(small, asked):
     assert baselines.nra_local(small, asked).frames["depths"].first()["depth"] == 4
 
 
+def test_pruned_search_without_pruning_is_the_search(small, asked):
+    """The same answer, depth and accesses for delta 0; pruning reads no deeper and looks nothing up."""
+    whole, same, cut = baselines.nra_local(small, asked), baselines.nra_pruned(small, asked, 0.0), baselines.nra_pruned(small, asked, 0.3)
+    depth = lambda run: run.frames["depths"].first()["depth"]
+    assert answer(same) == answer(whole) and depth(same) == depth(whole) == 4
+    assert measures.accesses(same.trace).first()["sorted_acc"] == measures.accesses(whole.trace).first()["sorted_acc"]
+    assert depth(cut) <= depth(whole) and measures.accesses(cut.trace).first()["random_acc"] == 0
+
+
 def test_closed_forms():
     assert column_probability(3, 2, 4) == 0.15625 and abs(column_probability(5, 3, 16) - 0.002218) < 1e-6
     s, c = estimate_savings(3, 3, 12, 2), estimate_savings(3, 3, 12, 2, mode="conditional")
