@@ -22,10 +22,10 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise
+from .common import keep_least, materialise
 from .components import components
 
 WORDS, SEED, RADIUS = 3, 42, 3
@@ -124,20 +124,10 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
 
 
 def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", radius: int = RADIUS) -> DataFrame:
-    """The rows of ``docs`` without near copies: of each class the row of least id stays.
+    """The rows of ``docs`` without near copies: of each class one row of least id stays, of a class without any id one row.
 
-    Of repeated rows with that id one stays; of a class without any id, one row by the order of its text.
+    Rows are known by id and text, as an id may come with texts of several classes.
     """
-    classes = materialise(_classes(docs, id_col, text_col, radius))
-    rows = docs.select(F.struct("*").alias("row"), F.col(id_col).alias("id"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("text"))
-    kept = classes.where("id = component_id").groupBy("id").agg(F.count(F.lit(1)).alias("n"))
-    out = rows.join(kept, "id", "left_semi")
-    if not kept.where("n > 1").isEmpty():
-        out = out.withColumn("nth", F.row_number().over(Window.partitionBy("id").orderBy("text"))).where("nth = 1").drop("nth")
-    lone = classes.where("component_id is null").select("fp", "root").distinct()
-    if lone.isEmpty():
-        return out.select("row.*")
-    bare = rows.where("id is null").withColumn("key", F.xxhash64("text"))
-    roots = fingerprints(bare.select("key", "text").dropDuplicates(["key"]), "key", "text").join(lone, "fp").select("key", "root")
-    one = bare.join(roots, "key").withColumn("nth", F.row_number().over(Window.partitionBy("root").orderBy("text"))).where("nth = 1")
-    return out.select("row.*").union(one.select("row.*"))
+    text = F.coalesce(F.col(text_col).cast("string"), F.lit(""))
+    rows = docs.select(F.struct(F.col(id_col).alias("id"), F.xxhash64(text).alias("h")).alias("key"), text.alias("text"))
+    return keep_least(docs, _classes(rows, "key", "text", radius).select("id.id", "id.h", "root"), id_col, text_col)

@@ -374,3 +374,12 @@ def test_each_stage_keeps_the_rows_of_plain_python(spark, odd):
     ids = Counter((i, tuple(theirs.encode_ordinary(t or "")), hashlib.sha256((t or "").encode()).hexdigest()) for i, t in texts if i != 6)
     assert Counter((r["doc_id"], tuple(r["ids"]), r["decoded_sha256"]) for r in rows if r["doc_id"] != 6) == ids
     assert len(rows) == len(texts)
+
+
+def test_simhash_keeps_a_row_of_every_class_when_an_id_has_two_texts(spark):
+    one, two = "alpha beta gamma delta epsilon zeta eta theta", "quite other words stand in the second of these texts"
+    rows = [(5, one), (5, two), (6, one), (3, two + " "), (7, "a third text that is like no other one here")]
+    kept = simhash.keep_one(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()
+    assert Counter(tuple(r) for r in kept) == Counter([(5, one), (3, two + " "), (7, rows[4][1])])
+    both = simhash.keep_one(spark.createDataFrame(rows[:2], "doc_id bigint, text string")).collect()
+    assert Counter(tuple(r) for r in both) == Counter(rows[:2])
