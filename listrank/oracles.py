@@ -275,16 +275,16 @@ def case(name: str, cfg: Config = Config(), k: int = w.K, queries: dict | None =
 
 
 def uniform() -> str:
-    """known, t1, wide (round two's pairs), sums, survivors, fetched."""
+    """known, t1, wide (round two's pairs), partials, survivors, fetched."""
     return f"""known AS (SELECT qid, k, m, list_id, item_id, score_u, rnk FROM postings JOIN terms USING (list_id) WHERE rnk <= k),
 p1 AS (SELECT qid, k, item_id, sum(score_u) AS total_u FROM known GROUP BY 1, 2, 3),
 t1 AS (SELECT DISTINCT qid, k, m, coalesce((SELECT total_u FROM ({ranked('p1')}) r WHERE r.qid = terms.qid AND r.rank = terms.k), 0) AS t1 FROM terms),
 found AS MATERIALIZED (SELECT qid, k, list_id, item_id, score_u, rnk FROM postings JOIN terms USING (list_id) JOIN (SELECT qid, t1 FROM t1) USING (qid) WHERE score_u * m >= t1),
 pairs AS MATERIALIZED (SELECT qid, list_id, item_id, score_u FROM known UNION SELECT qid, list_id, item_id, score_u FROM found),
-sums AS (SELECT qid, t1.k AS k, m, t1, item_id, sum(score_u) AS total_u, count(*) AS there FROM pairs JOIN t1 USING (qid) GROUP BY 1, 2, 3, 4, 5),
-second AS MATERIALIZED ({ranked('sums')}),
+partials AS (SELECT qid, t1.k AS k, m, t1, item_id, sum(score_u) AS total_u, count(*) AS there FROM pairs JOIN t1 USING (qid) GROUP BY 1, 2, 3, 4, 5),
+second AS MATERIALIZED ({ranked('partials')}),
 t2 AS (SELECT qid, coalesce((SELECT total_u FROM second s WHERE s.qid = t1.qid AND s.rank = t1.k), 0) AS t2 FROM t1),
-survivors AS (SELECT qid, item_id FROM sums JOIN t2 USING (qid) WHERE total_u * m + (m - there) * t1 >= t2 * m),
+survivors AS (SELECT qid, item_id FROM partials JOIN t2 USING (qid) WHERE total_u * m + (m - there) * t1 >= t2 * m),
 looked AS (SELECT s.qid, t.list_id, s.item_id FROM survivors s JOIN terms t ON s.qid = t.qid WHERE NOT EXISTS (SELECT 1 FROM pairs p WHERE p.qid = s.qid AND p.list_id = t.list_id AND p.item_id = s.item_id))"""
 
 

@@ -12,13 +12,16 @@ from .indexes import ListIndex
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The session's checkpoint folder; one of our own only where none is set."""
+    """The session's checkpoint folder; one of our own only where none is set and every task runs on this machine."""
     known = spark.conf.get("spark.checkpoint.dir", None)
     if known:
         return known
     set_dir = spark.sparkContext._jsc.sc().getCheckpointDir()
     if set_dir.isDefined():
         return set_dir.get()
+    master = spark.sparkContext.master
+    if master != "local" and not master.startswith("local["):
+        raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
     made = "file://" + tempfile.mkdtemp(prefix="listrank-")
     spark.sparkContext.setCheckpointDir(made)
     return made

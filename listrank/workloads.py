@@ -129,7 +129,7 @@ _INDEXED: dict[tuple, TopKIndex] = {}
 
 def indexed(spark: SparkSession, sf_dir: str, name: str, cfg: Config = Config()) -> TopKIndex:
     """The stored index of a collection: built once in a session, then read from files by every query."""
-    key = (spark.sparkContext.applicationId, sf_dir, name, cfg.high_policy, cfg.high_share, cfg.fpp_round1, cfg.n_buckets)
+    key = (spark.sparkContext.applicationId, sf_dir, name, cfg.high_policy, cfg.high_share, cfg.fpp_round1, cfg.h, cfg.linear_hash, cfg.n_buckets)
     if key not in _INDEXED:
         same = (spark.sparkContext.applicationId, sf_dir, name)
         lists = next((i.lists for k, i in _INDEXED.items() if k[:3] == same and i.lists.n_buckets == cfg.n_buckets), None)
