@@ -1,16 +1,19 @@
 """Personal data by weak supervision (DataFrame functions only).
 
 Candidate spans come from the contract's patterns and from wider ones (spelt-out addresses, national
-phone numbers, digit groups, IPv6). Four labelers vote yes, no or nothing on each: the regex rule
-with its validation, a gazetteer of known prefixes and suffixes, cue words in the text around, and
-the characters that touch the span. The votes of the whole table are counted by kind and pattern (at
-most 4 x 81 rows, whatever the input), expectation-maximisation over these counts estimates how
+phone numbers, digit groups, IPv6; keys and passwords, which are a kind of their own, "secret", beside
+the contract's four). Four labelers vote yes, no or nothing on each: the regex rule with its
+validation, a gazetteer of known prefixes and suffixes, cue words in the text around, and the
+characters that touch the span. The votes of the whole table are counted by kind and pattern (at
+most 5 x 81 rows, whatever the input), expectation-maximisation over these counts estimates how
 reliable each labeler is for each kind, and a logistic span classifier is fitted to the estimated
 labels. Its weights become one SQL expression, which decides about the wider candidates; spans that
 the contract's patterns find stay in any case.
 
-Positions: a text is split at a pattern and the matches are taken out, so that the lengths of the
-pieces before a match give its place, in code points. Repeated groups are possessive, which matches
+Positions: a text is split at a pattern and the matches are taken out, so that the running sum of the
+pieces' lengths gives each match's place, in code points. Running sums, and the sweep that keeps a
+wider span apart from the contract's, work in blocks, so that a text of very many matches costs little
+more than in proportion to them. Repeated groups are possessive, which matches
 the same text here and needs no stack in proportion to the text.
 
 Defined results: null text counts as empty and has no spans; repeated rows get equal spans; null ids
@@ -28,6 +31,8 @@ from pyspark.sql import functions as F
 from .common import materialise
 
 KINDS = ("email", "ip", "card", "phone")
+SECRET = "secret"
+ALL_KINDS = (*KINDS, SECRET)
 #: Fixed values of the contract (groups made possessive).
 BASE = {
     "email": r"(?:(?<![A-Za-z0-9._%+-])|\G)[A-Za-z0-9._%+-]++@[A-Za-z0-9-]++(?:\.[A-Za-z0-9-]++)++",
@@ -43,14 +48,18 @@ WIDER = {
     "ip": r"(?<![0-9A-Fa-f:])[0-9A-Fa-f]{1,4}(?::[0-9A-Fa-f]{1,4}){7}(?![0-9A-Fa-f:])",
     "card": r"(?<![0-9.])[0-9]{4}(?:[./_][0-9]{4}){3}(?![0-9.])",
     "phone": r"(?<![0-9+().-])(?:\([0-9]{3}\)\x20?|[0-9]{3}[.-])[0-9]{3}[.-][0-9]{4}(?![0-9.-])",
+    "secret": r"(?<![A-Za-z0-9])(?:AKIA[0-9A-Z]{16}(?![0-9A-Za-z])|(?i:password|passwd|secret|token|api_?key)\x20?[=:]\x20?[^\x20\x09-\x0D,;]{8,64}+)",
 }
-WIDER_NEEDS = {"email": r"[\[(]at[\])]", "ip": r"[0-9A-Fa-f]:[0-9A-Fa-f]{1,4}:", "card": r"[0-9]{4}[./_][0-9]{4}", "phone": r"[0-9]{3}[).-]"}
+#: What a wider match must be for the regex rule to vote for it; others get its no.
+WIDER_RULE = {"email": r"\x20?[A-Za-z]{2,}$", "ip": r"[0-9A-Fa-f]{3,4}", "phone": r"^\(?[2-9][0-9]{2}\)?[\x20.-]?[2-9]", "secret": r"[0-9]"}
+WIDER_NEEDS = {"email": r"[\[(]at[\])]", "ip": r"[0-9A-Fa-f]:[0-9A-Fa-f]{1,4}:", "card": r"[0-9]{4}[./_][0-9]{4}", "phone": r"[0-9]{3}[).-]", "secret": r"AKIA[0-9A-Z]|(?i:password|passwd|secret|token|api_?key)\x20?[=:]"}
 #: Gazetteer: patterns that known members of a kind match (issuer ranges, calling codes, suffixes, address blocks).
 KNOWN = {
     "email": r"(?i)(?:\.|dot[\])]\x20?)(?:com|org|net|edu|gov|info|io|de|fr|es|uk|eu|ch|at|it|nl|mx|ca)$",
     "ip": r"^(?:10\.|127\.|192\.168\.|172\.(?:1[6-9]|2[0-9]|3[01])\.|2[0-9a-f]{3}:|fe80:|[1-9][0-9]{0,2}\.[0-9]+\.[0-9]+\.[1-9])",
     "card": r"^(?:4|5[1-5]|2[2-7]|3[47]|6011|65|35)",
     "phone": r"^\+(?:1|7|20|27|3[0-469]|4[013-9]|5[1-8]|6[0-6]|8[1246]|9[0-58])|^\(?[2-9][0-9]{2}",
+    "secret": r"^AKIA|[=:]\x20?(?:[0-9a-f]{16,}|[A-Za-z0-9+/_-]{16,}=*)$",
 }
 #: Cue words around a span, in the four languages of the tables.
 CUES = {
@@ -58,11 +67,11 @@ CUES = {
     "ip": r"(?i)\b(?:ip|host|server|addr|address|from|login|servidor|serveur|client)\b",
     "card": r"(?i)\b(?:card|visa|mastercard|amex|credit|tarjeta|carte|karte|kreditkarte|payment)\b",
     "phone": r"(?i)\b(?:tel|phone|call|fax|mobile|cell|tel[eé]fono|t[eé]l[eé]phone|telefon|handy|anruf|whatsapp)\b",
+    "secret": r"(?i)\b(?:key|keys|login|user|username|credentials|aws|access|auth|env|config|clave|passwort|mot de passe)\b",
 }
 AGAINST = r"(?i)(?:version|release|isbn|issn|doi|order|invoice|serial|chapter|section|build|id|no|nr)[.:#\x20]*$"
 BEFORE, AFTER = 32, 16
 SPAN = "struct<kind_no:int,start:int,end:int,base:boolean,v1:int,v2:int,v3:int,v4:int>"
-FOUND = "array<struct<start:int,end:int,body:string,before:string,after:string>>"
 
 
 def bind(value: Column, body: Callable[[Column], Column]) -> Column:
@@ -70,24 +79,33 @@ def bind(value: Column, body: Callable[[Column], Column]) -> Column:
     return F.transform(F.array(value), body)[0]
 
 
-def matches(text: Column, pattern: str) -> Column:
-    """All leftmost non-overlapping matches of a pattern with their places and surroundings."""
-    pieces = F.struct(F.split(text, pattern, -1).alias("gaps"), F.regexp_extract_all(text, F.lit(pattern), F.lit(0)).alias("hits"))
+def running(values: str, zero: int, merge: str) -> str:
+    """SQL text: for every element of a BIGINT array the merged elements before it, from ``zero``.
 
-    def walk(s: Column) -> Column:
-        start = F.struct(F.lit(0).alias("at"), F.array().cast(FOUND).alias("out"))
+    ``merge`` names its sides {a} and {x}. An array that grows element by element is copied each time; in
+    blocks of about the square root of the length n the copying is n ** 1.5 numbers in all instead of n ** 2.
+    """
+    walked = lambda block: f"aggregate({block}, named_struct('at', {zero}L, 'out', cast(array() as array<bigint>)), (a, x) -> named_struct('at', {merge.format(a='a.at', x='x')}, 'out', concat(a.out, array(a.at))))"
+    width = "greatest(1, cast(ceil(sqrt(size(v))) as int))"
+    blocks = f"transform(sequence(0, greatest(0, size(v) - 1), {width}), at -> {walked(f'slice(v, at + 1, {width})')})"
+    heads = walked("transform(blocks, b -> b.at)") + ".out"
+    laid = f"flatten(transform(blocks, (b, i) -> transform(b.out, x -> {merge.format(a='get(heads, i)', x='x')})))"
+    return once(values, "v", once(blocks, "blocks", once(heads, "heads", laid)))
 
-        def step(a: Column, i: Column) -> Column:
-            gap, hit = F.element_at(s["gaps"], i), F.element_at(s["hits"], i)
-            begin = a["at"] + F.length(gap)
-            end = begin + F.length(hit)
-            one = F.struct(begin.alias("start"), end.alias("end"), hit.alias("body"), F.right(gap, F.lit(BEFORE)).alias("before"), F.left(F.element_at(s["gaps"], i + 1), F.lit(AFTER)).alias("after"))
-            return F.struct(end.alias("at"), F.concat(a["out"], F.array(one)).alias("out"))
 
-        n = F.size(s["hits"])
-        return F.aggregate(F.when(n > 0, F.sequence(F.lit(1), n)).otherwise(F.array().cast("array<int>")), start, step, lambda a: a["out"])
+def once(value: str, name: str, body: str) -> str:
+    """SQL text of ``body`` with ``name`` for a value that is computed once."""
+    return f"transform(array({value}), {name} -> {body})[0]"
 
-    return bind(pieces, walk)
+
+def matches(text: str, pattern: str) -> Column:
+    """All leftmost non-overlapping matches of a pattern in a column with their places and surroundings."""
+    rule = f"r'{pattern}'"
+    pieces = f"named_struct('gaps', split({text}, {rule}, -1), 'hits', regexp_extract_all({text}, {rule}, 0))"
+    before = running("transform(s.hits, (hit, i) -> cast(length(get(s.gaps, i)) + length(hit) as bigint))", 0, "{a} + {x}")
+    begin = "cast(get(p, i) + length(get(s.gaps, i)) as int)"
+    one = f"named_struct('start', {begin}, 'end', {begin} + length(hit), 'body', hit, 'before', right(get(s.gaps, i), {BEFORE}), 'after', left(get(s.gaps, i + 1), {AFTER}))"
+    return F.expr(once(pieces, "s", once(before, "p", f"transform(s.hits, (hit, i) -> {one})")))
 
 
 def luhn(digits: Column) -> Column:
@@ -119,20 +137,20 @@ def valid(kind: str, body: Column) -> Column:
 def votes(kind: str, found: Column, base: bool) -> Column:
     """The span of one match with its four votes (1 yes, 0 none, -1 no)."""
     body, before, after = found["body"], found["before"], found["after"]
-    checked = valid(kind, body) if base else F.lit(False)
+    ruled = valid(kind, body) if base or kind == "card" else body.rlike(WIDER_RULE[kind])
     cue = F.concat(before, F.lit(" "), after).rlike(CUES[kind])
     touched = before.rlike(r"[\p{L}\p{N}_]$") | after.rlike(r"^[\p{L}\p{N}_]")
 
     def made(ok: Column) -> Column:
         return F.struct(
-            F.lit(KINDS.index(kind)).alias("kind_no"), found["start"].alias("start"), found["end"].alias("end"), ok.alias("base"),
-            F.when(ok, 1).otherwise(-1 if base else 0).alias("v1"),
+            F.lit(ALL_KINDS.index(kind)).alias("kind_no"), found["start"].alias("start"), found["end"].alias("end"), (ok if base else F.lit(False)).alias("base"),
+            F.when(ok, 1).otherwise(-1).alias("v1"),
             F.when(body.rlike(KNOWN[kind]), 1).otherwise(-1).alias("v2"),
             F.when(cue, 1).when(before.rlike(AGAINST), -1).otherwise(0).alias("v3"),
             F.when(touched, -1).otherwise(1).alias("v4"),
         ).cast(SPAN)
 
-    return bind(checked, made)
+    return bind(ruled, made)
 
 
 def voter(kind: str, base: bool) -> Callable[[Column], Column]:
@@ -143,12 +161,9 @@ def candidates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
     """(id, spans ARRAY<STRUCT>) with every candidate of every row, by start and kind."""
     text = F.coalesce(F.col(text_col).cast("string"), F.lit(""))
     none = F.array().cast(f"array<{SPAN}>")
-    lists = []
-    for kind in KINDS:
-        need = F.contains(F.col("_text"), F.lit(NEEDS[kind])) if kind in NEEDS else F.col("_text").rlike(NEEDS_MATCH[kind])
-        wide_need = F.col("_text").rlike(WIDER_NEEDS[kind])
-        for wanted, pattern, base in ((need, BASE[kind], True), (wide_need, WIDER[kind], False)):
-            lists.append(F.when(wanted, F.transform(matches(F.col("_text"), pattern), voter(kind, base))).otherwise(none))
+    wanted = {k: F.contains(F.col("_text"), F.lit(NEEDS[k])) if k in NEEDS else F.col("_text").rlike(NEEDS_MATCH[k]) for k in KINDS}
+    tried = [(k, wanted[k], BASE[k], True) for k in KINDS] + [(k, F.col("_text").rlike(WIDER_NEEDS[k]), WIDER[k], False) for k in ALL_KINDS]
+    lists = [F.when(need, F.transform(matches("_text", pattern), voter(kind, base))).otherwise(none) for kind, need, pattern, base in tried]
     return docs.select(F.col(id_col).alias("id"), text.alias("_text")).select("id", F.concat(*lists).alias("spans"))
 
 
@@ -221,32 +236,51 @@ def probability(span: Column, weights: Weights) -> Column:
     return F.lit(0.0) if score is None else 1 / (1 + F.exp(-score))
 
 
+#: Places of different kinds are this far apart in the sweep, further than any text is long.
+APART = 1 << 40
+
+
+def added(base: str, more: str) -> Column:
+    """Those spans of ``more`` that overlap no span of ``base`` of their kind; both are columns of spans without overlaps of their own."""
+    slim = lambda spans, kept: f"transform({spans}, s -> named_struct('start', s.start + s.kind_no * {APART}L, 'end', s.end + s.kind_no * {APART}L, 'base', {kept}, 'kind_no', s.kind_no))"
+    far = 10 * APART
+    ends = running("transform(spans, s -> if(s.base, s.end, -1L))", -1, "greatest({a}, {x})")
+    starts = f"reverse({running(f'reverse(transform(spans, s -> if(s.base, s.start, {far}L)))', far, 'least({a}, {x})')})"
+    free = "filter(spans, (s, i) -> not s.base and get(ends, i) <= s.start and get(starts, i) >= s.end)"
+    back = f"transform({{}}, s -> named_struct('start', cast(s.start - s.kind_no * {APART}L as int), 'kind_no', s.kind_no, 'end', cast(s.end - s.kind_no * {APART}L as int)))"
+    swept = once(f"array_sort(concat({slim(base, 'true')}, {slim(more, 'false')}))", "spans", once(ends, "ends", once(starts, "starts", free)))
+    return F.expr(f"if(size({more}) = 0, {back.format(slim(more, 'false'))}, {back.format(swept)})")
+
+
 def find(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", cut: float = 0.5) -> DataFrame:
-    """(id, base, spans): both ARRAY<STRUCT<start, kind_no, end>>, sorted; spans holds base and what the classifier adds."""
+    """(id, base, spans, secrets): ARRAY<STRUCT<start, kind_no, end>>, sorted; spans holds base and what the classifier adds to the contract's kinds."""
     found = materialise(candidates(docs, id_col, text_col))
     patterns = found.select(F.explode("spans").alias("s")).groupBy("s.kind_no", "s.v1", "s.v2", "s.v3", "s.v4").agg(F.count(F.lit(1)).alias("n"))
     counts = {(r["kind_no"], (r["v1"], r["v2"], r["v3"], r["v4"])): r["n"] for r in patterns.collect()}
     weights = span_classifier(counts)
     place = lambda s: F.struct(s["start"].alias("start"), s["kind_no"].alias("kind_no"), s["end"].alias("end"))
-    base = F.filter("spans", lambda s: s["base"])
-    apart = lambda s, b: (b["kind_no"] != s["kind_no"]) | (b["end"] <= s["start"]) | (b["start"] >= s["end"])
-    split = found.select("id", base.alias("base"), F.filter("spans", lambda s: ~s["base"] & (probability(s, weights) >= cut)).alias("more"))
-    added = F.filter("more", lambda s: F.forall("base", lambda b: apart(s, b)))
+    split = found.select("id", F.filter("spans", lambda s: s["base"]).alias("base"), F.filter("spans", lambda s: ~s["base"] & (probability(s, weights) >= cut)).alias("more"))
+    split = split.select("id", "base", F.transform("base", place).alias("own"), added("base", "more").alias("fresh"))
+    listed_ = lambda s: s["kind_no"] < len(KINDS)
     return split.select(
         F.col("id").alias(id_col),
-        F.array_sort(F.transform("base", place)).alias("base"),
-        F.array_sort(F.array_distinct(F.concat(F.transform("base", place), F.transform(added, place)))).alias("spans"),
+        F.array_sort("own").alias("base"),
+        F.array_sort(F.concat("own", F.filter("fresh", listed_))).alias("spans"),
+        F.array_sort(F.filter("fresh", lambda s: ~listed_(s))).alias("secrets"),
     )
 
 
 def listed(spans: Column) -> Column:
     """kind:start:end of every span, comma-joined."""
-    kinds = F.array(*[F.lit(k) for k in KINDS])
+    kinds = F.array(*[F.lit(k) for k in ALL_KINDS])
     return F.array_join(F.transform(spans, lambda s: F.concat_ws(":", kinds[s["kind_no"]], s["start"].cast("string"), s["end"].cast("string"))), ",")
 
 
 def digests(docs: DataFrame) -> DataFrame:
-    """The contract's row per document."""
+    """The contract's row per document; n_secret counts keys and passwords, n_personal all that was found."""
     found = find(docs)
     count = lambda k: F.size(F.filter("base", lambda s: s["kind_no"] == k)).cast("long")
-    return found.select("doc_id", *[count(k).alias(f"n_{name}") for k, name in enumerate(KINDS)], F.sha2(listed(F.col("base")).cast("binary"), 256).alias("base_sha256"), listed(F.col("spans")).alias("spans"))
+    return found.select(
+        "doc_id", *[count(k).alias(f"n_{name}") for k, name in enumerate(KINDS)], F.sha2(listed(F.col("base")).cast("binary"), 256).alias("base_sha256"), listed(F.col("spans")).alias("spans"),
+        F.size("secrets").cast("long").alias("n_secret"), (F.size("spans") + F.size("secrets")).cast("long").alias("n_personal"),
+    )

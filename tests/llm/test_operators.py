@@ -383,3 +383,45 @@ def test_simhash_keeps_a_row_of_every_class_when_an_id_has_two_texts(spark):
     assert Counter(tuple(r) for r in kept) == Counter([(5, one), (3, two + " "), (7, rows[4][1])])
     both = simhash.keep_one(spark.createDataFrame(rows[:2], "doc_id bigint, text string")).collect()
     assert Counter(tuple(r) for r in both) == Counter(rows[:2])
+
+
+def test_running_sums_and_the_sweep_equal_plain_loops(spark):
+    rng = np.random.default_rng(9)
+    rows = []
+    for k in range(40):
+        base, more = [], []
+        for kind in range(5):
+            for out in (base, more):
+                at = 0
+                for _ in range(int(rng.integers(0, 12))):
+                    start = at + int(rng.integers(0, 9))
+                    at = start + int(rng.integers(1, 9))
+                    if kind < 4 or out is more:
+                        out.append((kind, start, at))
+        rows.append((k, [int(x) for x in rng.integers(0, 100, int(rng.integers(0, 50)))], base, more))
+    docs = spark.createDataFrame(rows, "k int, v array<bigint>, base array<struct<kind_no: int, start: int, end: int>>, more array<struct<kind_no: int, start: int, end: int>>")
+    got = docs.select("k", F.expr(pii.running("v", 0, "{a} + {x}")).alias("sums"), pii.added("base", "more").alias("fresh")).collect()
+    for r in got:
+        _, v, base, more = rows[r["k"]]
+        assert r["sums"] == [sum(v[:i]) for i in range(len(v))]
+        free = [m for m in more if not any(b[0] == m[0] and b[1] < m[2] and m[1] < b[2] for b in base)]
+        assert sorted((x["kind_no"], x["start"], x["end"]) for x in r["fresh"]) == sorted(free)
+
+
+def test_wider_spans_against_the_truth(spark):
+    """Planted wider data among look-alikes, many in one text; helper names as further columns do not matter."""
+    true, rows = {}, []
+    for k in range(60):
+        kind, span = [("email", f"ann{k} (at) mail{k} (dot) com"), ("phone", f"(415) 555-{1000 + k}"), ("ip", f"2001:db8:85a3:8d3:1319:8a2e:370:{7000 + k}"), ("secret", f"password=abcdef{k:02d}0123456789")][k % 4]
+        cue = {"email": "contact", "phone": "call", "ip": "server", "secret": "login"}[kind]
+        text = f"Some words, {cue} {span} or else."
+        true[k] = f"{kind}:{text.index(span)}:{text.index(span) + len(span)}"
+        rows.append((k, text, "x", "y", "z"))
+        rows.append((100 + k, f"Order no. 011-{100 + k}-{2000 + k}x and build a{k} at noon", "x", "y", "z"))
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string, id string, spans string, _text string")
+    found = {r["doc_id"]: r for r in pii.find(docs).select("doc_id", pii.listed(F.concat("spans", "secrets")).alias("all")).collect()}
+    caught = sum(found[k]["all"] == true[k] for k in true)
+    assert caught >= 0.9 * len(true) and sum(found[100 + k]["all"] == "" for k in range(60)) >= 57
+    many = " ".join(f"user{k}@mail.org +1 (555) 010-{k:04d}" for k in range(10_000))
+    one = pii.digests(spark.createDataFrame([(1, many)], "doc_id bigint, text string")).first()
+    assert (one["n_email"], one["n_phone"]) == (10_000, 10_000) and one["spans"].startswith("email:0:14,phone:15:32,email:33:47")
