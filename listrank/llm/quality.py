@@ -6,8 +6,11 @@ weighted by line length, is the share of good text, and a logistic step fitted o
 rows turns it into the score.
 
 The field is fitted in numpy on at most ``TRAIN_DOCS`` labelled documents outside the held-out fold,
-those of least id hash; each line starts from its document's label. Scoring covers all rows and whole
-texts. Inputs of a score are the characters and words of the text alone.
+those of least id hash. Only documents are labelled, so the labels of lines are hidden: they start from
+how much a line by itself looks like the lines of bad documents, and in each round of
+expectation-maximisation they are the field's own marginals, shifted as little as is needed for a bad
+document to have at least a share of ``LEAST_BAD`` bad text and a good one at most ``MOST_BAD``. So a
+good line in a bad document stays good, and the other way round. Scoring covers all rows and whole texts. Inputs of a score are the characters and words of the text alone.
 
 Defined results: null and empty texts are one empty line and get a score like any other; repeated
 rows and ties get equal scores; a null id counts as the empty text for the fold; conflicting labels of
@@ -29,7 +32,9 @@ from pyspark.sql import types as T
 
 from .common import crc_mod
 
-TRAIN_DOCS, STEPS = 4_000, 120
+TRAIN_DOCS, ROUNDS, STEPS = 4_000, 5, 24
+#: Share of bad text that a bad document has at least, and a good one at most.
+LEAST_BAD, MOST_BAD = 0.4, 0.1
 CUT = 0.3
 #: Longest run of lines in one training sequence; longer documents give several.
 PIECE = 64
@@ -153,6 +158,12 @@ class Field:
         weight = np.maximum(sizes, 1)
         return np.bincount(text, (1 - bad) * weight, len(per_text)) / np.bincount(text, weight, len(per_text))
 
+    def lines(self, texts: list[bytes]) -> list[np.ndarray]:
+        """For each text the probability of each of its lines that it is bad."""
+        f, _, per_text = line_features(texts)
+        bad, _, _ = marginals(with_neighbours(f, per_text) @ self.line, per_text, self.step)
+        return np.split(bad, np.cumsum(per_text)[:-1]) if texts else []
+
     def scores(self, texts: list[bytes]) -> np.ndarray:
         share = np.clip(self.shares(*line_features(texts)), 1e-4, 1 - 1e-4)
         return 1 / (1 + np.exp(-(self.slope * np.log(share / (1 - share)) + self.offset)))
@@ -169,7 +180,41 @@ def _logistic(x: np.ndarray, y: np.ndarray) -> tuple[float, float]:
     return float(w[0]), float(w[1])
 
 
-def fit(f: np.ndarray, sizes: np.ndarray, per_text: np.ndarray, labels: np.ndarray, steps: int = STEPS) -> Field:
+def _alone(f: np.ndarray, bad: np.ndarray) -> np.ndarray:
+    """Log-odds that a line by itself comes from a bad document, both kinds weighing the same (Newton steps with a ridge)."""
+    x = np.concatenate([f, np.ones((len(f), 1))], 1)
+    weight = np.where(bad > 0, 0.5 / bad.mean(), 0.5 / (1 - bad.mean()))
+    w = np.zeros(x.shape[1])
+    for _ in range(12):
+        p = 1 / (1 + np.exp(-np.clip(x @ w, -30, 30)))
+        grad = x.T @ (weight * (p - bad)) + w
+        w = w - np.linalg.solve(x.T @ (x * (weight * p * (1 - p))[:, None]) + np.eye(len(w)), grad)
+    return np.clip(x @ w, -8, 8)
+
+
+def _expected(bad: np.ndarray, step: np.ndarray, pieces: np.ndarray, weight: np.ndarray, per_text: np.ndarray, labels: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(P(line is bad), expected transitions) under the field, each text shifted until its share of bad text fits its label."""
+    text = np.repeat(np.arange(len(per_text)), per_text)
+    size = np.bincount(text, weight, len(per_text))
+
+    def under(shift: np.ndarray):
+        p, moves, _ = marginals(bad + shift[text], pieces, step)
+        return p, moves, np.bincount(text, p * weight, len(per_text)) / size
+
+    p, moves, share = under(np.zeros(len(per_text)))
+    low = np.where((labels == 1) & (share > MOST_BAD), -16.0, 0.0)
+    high = np.where((labels == 0) & (share < LEAST_BAD), 16.0, 0.0)
+    if not (low.any() or high.any()):
+        return p, moves
+    goal = np.where(labels == 1, MOST_BAD, LEAST_BAD)
+    for _ in range(8):
+        middle = (low + high) / 2
+        p, moves, share = under(middle)
+        low, high = np.where(share < goal, middle, low), np.where(share < goal, high, middle)
+    return p, moves
+
+
+def fit(f: np.ndarray, sizes: np.ndarray, per_text: np.ndarray, labels: np.ndarray, rounds: int = ROUNDS, steps: int = STEPS) -> Field:
     """A field from line features and document labels (1: good)."""
     share = float(labels.mean()) if len(labels) else 0.5
     if not len(labels) or not 0 < share < 1:
@@ -178,17 +223,15 @@ def fit(f: np.ndarray, sizes: np.ndarray, per_text: np.ndarray, labels: np.ndarr
     # a text of many lines gives several training sequences
     pieces = np.array([min(PIECE, n - at) for n in per_text.tolist() for at in range(0, n, PIECE)], np.int64)
     x = with_neighbours(f, per_text)
-    truth = np.repeat(1.0 - labels, per_text)
+    weight = np.maximum(sizes, 1).astype(np.float64)
     line, step = np.zeros(x.shape[1]), np.zeros((2, 2))
-    ends = np.cumsum(pieces)
-    inner = np.ones(len(truth), bool)
-    inner[ends - 1] = False
-    a, b = truth[:-1][inner[:-1]], truth[1:][inner[:-1]]
-    seen = np.array([[((1 - a) * (1 - b)).sum(), ((1 - a) * b).sum()], [(a * (1 - b)).sum(), (a * b).sum()]])
     first, second = [np.zeros_like(line), np.zeros_like(step)], [np.zeros_like(line), np.zeros_like(step)]
-    for k in range(1, steps + 1):
+    hidden, seen = _expected(_alone(f, np.repeat(1.0 - labels, per_text)), step, pieces, weight, per_text, labels)
+    for k in range(1, rounds * steps + 1):
+        if k > 1 and k % steps == 1:
+            hidden, seen = _expected(x @ line, step, pieces, weight, per_text, labels)
         p, moves, _ = marginals(x @ line, pieces, step)
-        grads = [x.T @ (p - truth) / len(truth) + 1e-5 * line, (moves - seen) / len(truth) + 1e-5 * step]
+        grads = [x.T @ (p - hidden) / len(hidden) + 1e-5 * line, (moves - seen) / len(hidden) + 1e-5 * step]
         for n, (w, g) in enumerate(zip((line, step), grads, strict=True)):
             first[n] += 0.1 * (g - first[n])
             second[n] += 0.02 * (g * g - second[n])
@@ -199,7 +242,7 @@ def fit(f: np.ndarray, sizes: np.ndarray, per_text: np.ndarray, labels: np.ndarr
     return made
 
 
-def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality", mod: int = 5, train_docs: int = TRAIN_DOCS, steps: int = STEPS) -> Field:
+def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality", mod: int = 5, train_docs: int = TRAIN_DOCS, rounds: int = ROUNDS, steps: int = STEPS) -> Field:
     """A field from the ``train_docs`` labelled documents of least id hash outside the held-out fold."""
     rows = labels.where(F.col(label_col).isNotNull() & F.col(id_col).isNotNull() & (crc_mod(id_col, mod) != 0))
     chosen = rows.groupBy(F.col(id_col).alias("_id")).agg(F.max(F.col(label_col).cast("int")).alias("_label")).orderBy(F.xxhash64("_id"), "_id").limit(train_docs)
@@ -218,7 +261,7 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
     got = picked.mapInArrow(run, "f binary, sizes binary, per_text binary, labels binary").collect()
     got.sort(key=lambda r: (r["labels"], r["f"]))
     join = lambda name: np.concatenate([np.frombuffer(r[name], np.float32) for r in got] or [np.zeros(0)])
-    return fit(join("f").reshape(-1, OWN).astype(np.float64), join("sizes").astype(np.int64), join("per_text").astype(np.int64), join("labels").astype(np.int64), steps)
+    return fit(join("f").reshape(-1, OWN).astype(np.float64), join("sizes").astype(np.int64), join("per_text").astype(np.int64), join("labels").astype(np.int64), rounds, steps)
 
 
 def score(docs: DataFrame, field: Field, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

@@ -425,3 +425,20 @@ def test_wider_spans_against_the_truth(spark):
     many = " ".join(f"user{k}@mail.org +1 (555) 010-{k:04d}" for k in range(10_000))
     one = pii.digests(spark.createDataFrame([(1, many)], "doc_id bigint, text string")).first()
     assert (one["n_email"], one["n_phone"]) == (10_000, 10_000) and one["spans"].startswith("email:0:14,phone:15:32,email:33:47")
+
+
+def test_lines_are_labelled_apart_from_their_document(spark):
+    """Junk lines put into good documents and good lines put into bad ones: the field marks the lines, not the document."""
+    sf = "/root/testdata/sf0.01"
+    docs, labels = common.table(spark, sf, "documents"), common.table(spark, sf, "labels")
+    field = quality.train(docs, labels)
+    assert abs(field.step[0, 1]) > 0.01 and abs(field.step[1, 0]) > 0.01
+    rows = [(r["quality"], r["text"].encode().split(b"\n")) for r in docs.join(labels, "doc_id").where((F.crc32(F.col("doc_id").cast("string").cast("binary")) % 5 == 0) & (F.size(F.split("text", "\n")) >= 8)).orderBy("doc_id").collect()]
+    junk = [line for q, lines in rows if q == 0 for line in lines if line.count(b"!!") > 5 or line.count(b"|") > 5][:12]
+    good = [lines for q, lines in rows if q == 1 and not any(line.count(b"!!") + line.count(b"|") > 2 for line in lines)]
+    hits = []
+    for k, lines in enumerate(good):
+        mixed = [*lines[:3], *junk[3 * (k % 4) : 3 * (k % 4) + 3], *lines[3:]]
+        p = field.lines([b"\n".join(mixed)])[0]
+        hits += [x > 0.5 for x in p[3:6]] + [x < 0.5 for x in np.delete(p, [2, 3, 4, 5, 6])]
+    assert len(good) > 10 and len(junk) == 12 and np.mean(hits) > 0.9
