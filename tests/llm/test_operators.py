@@ -442,3 +442,44 @@ def test_lines_are_labelled_apart_from_their_document(spark):
         p = field.lines([b"\n".join(mixed)])[0]
         hits += [x > 0.5 for x in p[3:6]] + [x < 0.5 for x in np.delete(p, [2, 3, 4, 5, 6])]
     assert len(good) > 10 and len(junk) == 12 and np.mean(hits) > 0.9
+
+
+def test_main_region_is_the_best_of_all_runs():
+    """The scan against every contiguous run, on random scores and on pages; whole pages come back whatever their class names."""
+    rng = np.random.default_rng(2)
+    for _ in range(300):
+        scores = [float(x) for x in rng.integers(-4, 5, int(rng.integers(0, 14)))]
+        runs = [(sum(scores[a:b]), -b) for a in range(len(scores)) for b in range(a + 1, len(scores) + 1)]
+        total, end = max(runs, default=(0, 0))
+        a, b = html_text.best_run(scores)
+        assert (a, b) == (0, 0) if total <= 0 else (sum(scores[a:b]), -b) == (total, end)
+    weights = html_text.default_weights()
+    wrong = 0
+    for page, main in html_text.default_pages():
+        seen, scores, out = html_text.scored(page, weights)
+        total = np.concatenate([[0], np.cumsum(scores)])
+        best = max(((total[b] - total[a], -a, -b) for a in range(len(scores)) for b in range(a + 1, len(scores) + 1)), default=(0, 0, 0))
+        a, b = html_text.best_run(scores)
+        assert abs(total[b] - total[a] - best[0]) < 1e-9
+        inside = " ".join(t.text for t, o in zip(seen[a:b], out[a:b], strict=True) if not o).split()
+        assert html_text.main_text(page, weights).split() == inside
+        wrong += inside != main.split()
+    assert wrong < 0.15 * len(html_text.default_pages())
+
+
+def test_class_names_are_no_veto(spark):
+    words = "some words of the article " * 40
+    whole = " ".join(words.split())
+    for page in (
+        f'<body class="page has-sidebar"><p>{words}</p></body>', f'<div class="post-header-layout related-12"><article><p>{words}</p></article></div>',
+        f'<article data-id="share-1"><p>{words}</p></article>', f"<article class='post comments-open'><p>{words}</p></article>", f"<div class='comment'>{words}</div>", f"<div>{words}</div>", words, f"<table><tr><td>{words}",
+    ):
+        assert html_text.main_text(page) == whole, page[:60]
+    assert html_text.main_text(f"<h2 class='section-header'>Head</h2><p>{words}") == f"Head\n{whole}"
+    assert html_text.main_text("<article><p>one two<br>three</p></article>") == "one two three"
+    reader = "".join(f'<div class="comment"><p>{words}</p></div>' for _ in range(4))
+    assert html_text.main_text(f'<article><h1>Title</h1><p>Short article of a few words.</p></article><div class="comments">{reader}</div>') == "Title\nShort article of a few words."
+    long = "word " * 200_000
+    rows = [(1, "u", f"<article><p>{long}</p></article>", "x"), (2, None, None, "x"), (None, "v", "<p>a b c</p>", "x"), (2, None, None, "x")]
+    got = html_text.texts(spark.createDataFrame(rows, "page_id bigint, url string, html string, text string")).collect()
+    assert sorted((-1 if r["page_id"] is None else r["page_id"], r["n_chars"]) for r in got) == [(-1, 5), (1, 999_999), (2, 0), (2, 0)]
