@@ -5,7 +5,7 @@ from __future__ import annotations
 import tempfile
 import uuid
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: ASCII white space, as the contracts name it.
@@ -18,13 +18,16 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The shared checkpoint folder of the session; one of our own only where none is set."""
+    """The shared checkpoint folder of the session; one of our own only where none is set and every task runs on this machine."""
     known = spark.conf.get("spark.checkpoint.dir", None)
     if known:
         return known
     jvm_dir = spark.sparkContext._jsc.sc().getCheckpointDir()
     if jvm_dir.isDefined():
         return jvm_dir.get()
+    master = spark.sparkContext.master
+    if master != "local" and not master.startswith("local["):
+        raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
     made = "file://" + tempfile.mkdtemp(prefix="listrank-")
     spark.sparkContext.setCheckpointDir(made)
     return made
@@ -74,9 +77,17 @@ def crc_mod(column: str, mod: int):
     return F.crc32(F.coalesce(F.col(column).cast("string"), F.lit("")).cast("binary")) % mod
 
 
-def prefixed(df: DataFrame, names: tuple[str, ...]) -> str:
-    """A column prefix that no column of ``df`` starts with, for helper columns."""
-    stem = "_k"
-    while any(c.lower().startswith(stem) for c in (*df.columns, *names)):
-        stem = "_" + stem
-    return stem
+#: Pieces that the rows of one key are dealt over.
+SALTS = 1_024
+
+
+def attach(rows: DataFrame, key: list[str], first: dict[str, Column], then: dict[str, Column], salts: int = SALTS) -> DataFrame:
+    """``rows`` with aggregates over their key (columns that are never null), without a task that holds all rows of a key.
+
+    ``first`` aggregates the rows of a piece of a key, ``then`` these aggregates. A key has at most ``salts``
+    pieces, so its facts meet its pieces, and each piece's rows meet the piece's facts. ``rows`` should be stored.
+    """
+    dealt = rows.withColumn("_salt", F.pmod(F.xxhash64(*rows.columns), F.lit(salts)))
+    pieces = dealt.groupBy(*key, "_salt").agg(*[c.alias(n) for n, c in first.items()])
+    facts = pieces.groupBy(*key).agg(*[c.alias(n) for n, c in then.items()])
+    return dealt.join(pieces.select(*key, "_salt").join(facts, key), [*key, "_salt"]).drop("_salt")

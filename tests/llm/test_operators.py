@@ -64,6 +64,25 @@ def test_polynomial_composes():
     a, b = bytes(range(256)) * 3, b"tail" * 50
     assert (poly.join(poly.of(a), poly.of(b), len(b)) == poly.of(a + b)).all()
     assert all(0 <= x < exact_dedup.PRIME for x in poly.of(a))
+    long = a * 300
+    assert (poly.of(long) == poly.join(poly.of(long[:70_001]), poly.of(long[70_001:]), len(long) - 70_001)).all()
+    raw = b" a \t\n b  c \n" * 5
+    for at in range(len(raw) + 1):
+        assert exact_dedup.normalise(raw[:at]) + exact_dedup.normalise(raw[at:], raw[at - 1] if at else None) == exact_dedup.normalise(raw)
+
+
+def test_long_texts_are_hashed_slice_by_slice(spark, monkeypatch):
+    """Slices of 7 bytes that cut white space and characters: the same marks as in one piece, and groups as brute force has them."""
+    texts = [None, "", "a  b\n\n c é ü   d  " * 9, "a b\tc é ü d " * 9, "a  b c é ü   d  " * 9 + "x", "   " * 9, " ", "short", "  \n a long one that ends in blanks \t  ", " a long one that ends in blanks "]
+    docs = spark.createDataFrame([(k % 8, t, "z") for k, t in enumerate(texts)], "doc_id bigint, text string, h string")
+    columns = ["id", "raw_hash", "fp_a", "fp_b", "n_bytes", "text_sha256"]
+    whole = Counter(tuple(r) for r in exact_dedup.fingerprints(docs).select(columns).collect())
+    monkeypatch.setattr(exact_dedup, "SLICE", 7)
+    cut = exact_dedup.fingerprints(docs)
+    assert Counter(tuple(r) for r in cut.select(columns).collect()) == whole and cut.select("row_no").distinct().count() == len(texts)
+    flat = Counter(re.sub(r"[\x20\x09-\x0D]+", " ", t or "") for t in texts)
+    assert sorted(r["group_size"] for r in exact_dedup.verdicts(docs).collect()) == sorted(n for n in flat.values() for _ in range(n))
+    assert exact_dedup.keep_first(docs).count() == len(flat)
 
 
 @pytest.mark.parametrize("prime,bases", [(exact_dedup.PRIME, exact_dedup.BASES), (3, (2, 2, 2, 2))])
