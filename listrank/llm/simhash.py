@@ -7,9 +7,13 @@ fingerprint asks for its own segment and for those with one set bit cleared. Eve
 verified by its complete distance.
 
 Families of near copies share segments. A first pass therefore compares each member of a bucket only
-with the bucket's least fingerprint and merges what links; the second pass compares, bucket by
-bucket, only members that the first has left in different classes. No link is lost: a pair that is
-not compared is in one class already.
+with the bucket's least fingerprint and merges what links. Where a bucket still holds several classes,
+the other segment is indexed in turn: of its four bytes at least one is equal in a pair that differs
+in three bits at most, so members meet within (bucket, byte) cells only, first each with its cell's
+least fingerprint, then, in cells that still hold several classes, one with another. No link is lost: a
+pair that is not compared is in one class already, or too far apart. No pass puts a bucket or a cell
+that holds many rows into one task: facts of a key meet its rows in pieces, and pairs of a large cell
+are dealt over as many tasks as it has pieces.
 
 Defined results: null or blank texts have fingerprint zero and link like any other; texts of fewer
 than three words are hashed as a whole; repeated rows share class and fingerprint; rows with a null
@@ -25,12 +29,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import keep_least, materialise
+from .common import attach, keep_least, materialise
 from .components import components
 
 WORDS, SEED, RADIUS = 3, 42, 3
 #: Shingles whose bits are counted at once.
 BLOCK = 1 << 16
+#: Rows of a cell that one task compares with the whole cell.
+TOGETHER = 2_000
 
 
 def fingerprint(text: bytes, words: int = WORDS, seed: int = SEED) -> int:
@@ -91,22 +97,33 @@ def link_classes(marks: DataFrame, radius: int = RADIUS) -> DataFrame:
     ball = own.select(
         "fp", "seg", F.explode(F.concat(F.array("key"), F.transform(bits, lambda b: F.col("key") - F.call_function("shiftleft", F.lit(1).cast("bigint"), b)))).alias("ask"), "key"
     ).select("fp", "seg", F.col("ask").alias("key"), (F.col("ask") == F.col("key")).alias("own"))
-    hubs = own.groupBy("seg", "key").agg(F.min("fp").alias("hub"))
-    hits = materialise(ball.join(hubs, ["seg", "key"]).where("not (own and fp = hub)"))
+    hub = F.min(F.when(F.col("own"), F.col("fp")))
+    led = attach(materialise(ball), ["seg", "key"], {"least": hub}, {"hub": F.min("least")})
+    hits = materialise(led.where("hub is not null and not (own and fp = hub)"))
     first = materialise(components(hits.where(near("fp", "hub", radius)).select(F.col("fp").alias("a"), F.col("hub").alias("b"))))
-    known = lambda name: first.select(F.col("node").alias(name), F.col("root").alias(f"{name}_root"))
     # the hub belongs to its bucket as well
     members = hits.select("seg", "key", "fp", "own").union(hits.select("seg", "key", F.col("hub").alias("fp"), F.lit(True)).distinct())
-    members = members.join(known("fp"), "fp", "left").withColumn("root", F.coalesce("fp_root", "fp")).drop("fp_root")
-    mixed = members.groupBy("seg", "key").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi").select("seg", "key")
-    open_ = materialise(members.join(mixed, ["seg", "key"]))
-    pairs = (
-        open_.where("own").select("seg", "key", F.col("fp").alias("x"), F.col("root").alias("x_root"))
-        .join(open_.select("seg", "key", F.col("fp").alias("y"), F.col("root").alias("y_root")), ["seg", "key"])
-        .where((F.col("x_root") != F.col("y_root")) & near("x", "y", radius))
-        .select(F.col("x_root").alias("a"), F.col("y_root").alias("b"))
-    )
-    return components(pairs.union(first.select(F.col("node").alias("a"), F.col("root").alias("b")))).select(F.col("node").alias("fp"), "root")
+    other = F.when(F.col("seg") == 0, F.shiftrightunsigned("fp", 32)).otherwise(F.col("fp"))
+    parts = F.array(*[F.struct(F.lit(n).alias("part"), F.shiftright(other, 8 * n).bitwiseAND(F.lit(255)).cast("int").alias("byte")) for n in range(4)])
+    cell = ["seg", "key", "part", "byte"]
+
+    def mixed(rows: DataFrame, key: list[str], known: DataFrame) -> DataFrame:
+        """Rows of keys with several classes, with their class and the key's size."""
+        placed = rows.join(known.select(F.col("node").alias("fp"), F.col("root").alias("of")), "fp", "left").withColumn("root", F.coalesce("of", "fp")).drop("of")
+        facts = attach(materialise(placed), key, {"a": F.min("root"), "b": F.max("root"), "c": F.count(F.lit(1)), "d": hub}, {"lo": F.min("a"), "hi": F.max("b"), "n": F.sum("c"), "hub": F.min("d")})
+        return materialise(facts.where("lo <> hi").drop("lo", "hi"))
+
+    def merged(known: DataFrame, links: DataFrame) -> DataFrame:
+        return materialise(components(known.select(F.col("node").alias("a"), F.col("root").alias("b")).union(links)))
+
+    open_ = mixed(members, ["seg", "key"], first).select("seg", "key", "fp", "own", F.explode(parts).alias("p")).select("seg", "key", "p.part", "p.byte", "fp", "own")
+    cells = mixed(open_, cell, first)
+    second = merged(first, cells.where("hub is not null").where(near("fp", "hub", radius)).select(F.col("fp").alias("a"), F.col("hub").alias("b")))
+    left = mixed(cells.select(*cell, "fp", "own"), cell, second).withColumn("pieces", F.floor((F.col("n") - 1) / TOGETHER).cast("int") + 1)
+    x = left.where("own").select(*cell, F.col("fp").alias("x"), F.col("root").alias("x_root"), F.pmod(F.xxhash64("fp"), F.col("pieces")).cast("int").alias("piece"))
+    y = left.select(*cell, F.col("fp").alias("y"), F.col("root").alias("y_root"), F.explode(F.sequence(F.lit(0), F.col("pieces") - 1)).alias("piece"))
+    pairs = x.join(y, [*cell, "piece"]).where((F.col("x_root") != F.col("y_root")) & near("x", "y", radius)).select(F.col("x_root").alias("a"), F.col("y_root").alias("b"))
+    return merged(second, pairs.distinct()).select(F.col("node").alias("fp"), "root")
 
 
 def _classes(docs: DataFrame, id_col: str, text_col: str, radius: int) -> DataFrame:

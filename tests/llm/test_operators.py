@@ -502,3 +502,20 @@ def test_class_names_are_no_veto(spark):
     rows = [(1, "u", f"<article><p>{long}</p></article>", "x"), (2, None, None, "x"), (None, "v", "<p>a b c</p>", "x"), (2, None, None, "x")]
     got = html_text.texts(spark.createDataFrame(rows, "page_id bigint, url string, html string, text string")).collect()
     assert sorted((-1 if r["page_id"] is None else r["page_id"], r["n_chars"]) for r in got) == [(-1, 5), (1, 999_999), (2, 0), (2, 0)]
+
+
+def test_links_within_one_hot_bucket(spark, monkeypatch):
+    """All fingerprints share a segment; pairs of a large cell are compared in pieces."""
+    monkeypatch.setattr(simhash, "TOGETHER", 3)
+    rng = np.random.default_rng(8)
+    high = rng.integers(0, 2**31, 300)
+    high = np.unique(np.concatenate([high, high[:150] ^ 5, high[:100] ^ 0x10101, high[:60] ^ 0x1111]))
+    label = list(range(len(high)))
+    for a in range(len(high)):
+        for b in np.nonzero(np.bitwise_count(high[:a] ^ high[a]) <= 3)[0]:
+            if label[a] != label[b]:
+                label = [label[b] if x == label[a] else x for x in label]
+    marks = [int(x) << 32 | 77 for x in high]
+    got = {r["fp"]: r["root"] for r in simhash.link_classes(spark.createDataFrame([(m,) for m in marks], "fp bigint")).collect()}
+    mine = [got.get(m, m) for m in marks]
+    assert len(set(zip(mine, label, strict=True))) == len(set(mine)) == len(set(label))
