@@ -519,3 +519,70 @@ def test_links_within_one_hot_bucket(spark, monkeypatch):
     got = {r["fp"]: r["root"] for r in simhash.link_classes(spark.createDataFrame([(m,) for m in marks], "fp bigint")).collect()}
     mine = [got.get(m, m) for m in marks]
     assert len(set(zip(mine, label, strict=True))) == len(set(mine)) == len(set(label))
+
+
+def naive_ln_p(m, ids, lengths, end):
+    """One position after another: the softmax over what a window shows, classes normalised in full."""
+    out, at = [], 0
+    for n in lengths:
+        text = [end, *ids[at : at + n]]
+        for t in range(n):
+            begin = max(0, (t // 16) * 16 - 16)
+            row = m.row[text[t]]
+            seen = range(begin, t + 1)
+            w = np.array([float(m.ask[row] @ m.key[m.row[text[j]]]) + float(m.near[t - j]) for j in seen])
+            w = np.exp(w - w.max())
+            context = sum(x * m.value[m.row[text[j]]] for x, j in zip(w / w.sum(), seen, strict=True))
+            z = context @ m.out + m.last[row]
+            target = text[t + 1]
+            out.append(float(z[m.kind[target]] - np.log(np.exp(z).sum()) + m.within[target]))
+        at += n
+    return np.array(out)
+
+
+def test_scores_equal_a_plain_forward_pass():
+    rng = np.random.default_rng(4)
+    lengths = np.array([1, 16, 17, 50])
+    ids = rng.integers(0, 40, lengths.sum())
+    m = language_model.fit([rng.integers(0, 40, 300).tolist() for _ in range(4)], np.bincount(rng.integers(0, 40, 1200), minlength=60).astype(float), 59, steps=15)
+    for w in m.weights():
+        w += rng.normal(size=w.shape).astype(np.float32) * 0.3
+    assert np.allclose(language_model.id_scores(m, ids, lengths, 59), naive_ln_p(m, ids, lengths, 59), atol=1e-3)
+    # all classes and ids together have probability one
+    assert abs(np.exp(m.within).sum() - len(np.unique(m.kind))) < 1e-2
+
+
+def test_score_is_the_mixture_of_attention_and_word_share(spark, monkeypatch):
+    """Frequent words are mixed in Python, rare ones where their count is joined: one formula for both, and for unknown words."""
+    rows = [(k, t) for k, t in enumerate(["red fish blue fish", "one fish two fish red", "old new unseen words here", "", None, "fish " * 200] * 6)]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string")
+    held = lambda i: zlib.crc32(str(i).encode()) % 7 == 2
+    seen = Counter(w for i, t in rows if not held(i) for w in [*(t or "").encode().split(), b"\n"])
+    n = sum(seen.values())
+    made = []
+    real = language_model.train
+    monkeypatch.setattr(language_model, "train", lambda *a, **k: made.append(real(*a, **k)) or made[-1])
+    monkeypatch.setattr(language_model, "FREQUENT", 30)
+    got = {r["doc_id"]: r["score"] for r in language_model.score(docs, steps=3, rounds=1).collect()}
+    own = language_model.subwords(bpe.default_vocabulary())
+    for i, t in rows:
+        words = [*(t or "").encode().split(), b"\n"]
+        ids = [own.ids(w) for w in words]
+        flat = [x for part in ids for x in part]
+        p = language_model.id_scores(made[0], np.array(flat), np.array([len(flat)]), own.end)
+        each = np.add.reduceat(p, np.cumsum([0, *map(len, ids)])[:-1])
+        want = sum(math.log10(language_model.MIX * math.exp(a) + (1 - language_model.MIX) * seen[w] / n) for a, w in zip(each, words, strict=True))
+        assert abs(got[i] - want) < 1e-3 * max(1, abs(want)), t
+    nobody = language_model.score(docs.where("crc32(cast(cast(doc_id as string) as binary)) % 7 = 2"), steps=2, rounds=1).collect()
+    assert nobody and all(r["train_tokens"] == 0 and r["base_score"] == 0 and r["n_known"] == 0 and r["score"] < 0 for r in nobody)
+
+
+def test_what_the_fit_gathers_grows_with_the_corpus(spark):
+    docs = common.table(spark, SMALL, "documents").select("text")
+    vocabulary = bpe.default_vocabulary()
+    row = np.zeros(language_model.subwords(vocabulary).size, np.int64)
+    row[:500] = np.arange(500)
+    row[500:] = 500
+    count = lambda df, rate: df.transform(lambda x: language_model.gathered(x, row, rate, vocabulary)).agg(F.count("window").alias("w"), F.sum("n").alias("n")).first()
+    one, two, all_ = count(docs, 0.25), count(docs.union(docs), 0.25), count(docs, 1.0)
+    assert two["w"] == 2 * one["w"] and two["n"] == 2 * one["n"] and 0.2 < one["w"] / all_["w"] < 0.3
