@@ -5,9 +5,10 @@ pair that starts there, an inner node the least rank below it, so the leftmost l
 by one descent and each merge costs two or three point updates on the live neighbours: O(n log n)
 for a pre-token of n bytes, whatever its length.
 
-The pre-token rule never joins what stands on both sides of a lone blank between two non-blank
+The contract's pre-token rule never joins what stands on both sides of a lone blank between two non-blank
 characters, so a text falls apart there into chunks whose ids do not depend on the rest. Chunks
-repeat, and a two-generation cache of bounded size keeps their ids.
+repeat, and a two-generation cache of bounded size keeps their ids. Under any other rule the text is
+matched as a whole.
 
 Defined results: null text counts as empty (no ids); repeated rows and ties get equal ids; empty
 tables give empty results; other columns are not read and may have any name.
@@ -124,11 +125,15 @@ class Tokenizer:
 
         self.ranks = load_ranks(raw)
         self.longest = max(map(len, self.ranks), default=1)
-        self.find = regex.compile(pattern).findall
+        self.rule = regex.compile(pattern)
+        self.in_chunks = pattern == default_pattern()
         self.token = {i: t for t, i in self.ranks.items()}
         self.pieces = _Chunks(self._piece, cache_entries)
         self.chunks = _Chunks(self._chunk, cache_entries)
 
+    def find(self, text: str) -> list[str]:
+        return [m[0] for m in self.rule.finditer(text)]
+
     def _piece(self, text: str) -> tuple[int, ...]:
         raw = text.encode("utf-8", "replace")
         known = self.ranks.get(raw)
@@ -144,6 +149,8 @@ class Tokenizer:
     def encode(self, text: str) -> list[int]:
         if not text:
             return []
+        if not self.in_chunks:
+            return list(chain.from_iterable(map(self.pieces.__getitem__, self.find(text))))
         parts = text.split(" ")
         if "" in parts or list(map(str.strip, parts)) != parts:  # some blank is not a lone one
             parts = _LONE_BLANK.split(text)
@@ -165,6 +172,12 @@ def tokenizer(raw: bytes, pattern: str) -> Tokenizer:
     return _loaded[key]
 
 
+def default_pattern() -> str:
+    from listrank import _tokenizer_assets
+
+    return _tokenizer_assets.PATTERN
+
+
 def default_vocabulary() -> tuple[bytes, str]:
     """The public multilingual vocabulary of the contract and its pre-token pattern."""
     from listrank import _tokenizer_assets

@@ -81,18 +81,19 @@ def drawn_copies(rate: Column, seed: int, key: Column) -> Column:
 def mix(docs: DataFrame, id_col: str = "doc_id", source_col: str = "source", text_col: str = "text", weights: dict[str, float] | None = None, total: float | None = None, by: str = "chars", smoothing: float = SMOOTHING, seed: int = SEED) -> DataFrame:
     """``docs`` with each row as often as its draw says, plus copy_no, n_copies and shuffle_key, in global random order.
 
-    Helper columns replace columns of the same name.
+    These three replace columns of the same name; all others stay, whatever their names.
     """
     table = materialise(rates(docs, source_col, text_col, weights, total, by, smoothing))
     n_sources = table.count()
-    right = table.select(F.col("source").alias("_mix_source"), F.col("rate").alias("_mix_rate"))
+    right = table.select("source", "rate")
     right = F.broadcast(right) if n_sources <= FEW_SOURCES else right
-    base = docs.drop("copy_no", "n_copies", "shuffle_key", "_mix_source", "_mix_rate")
-    drawn = base.join(right, F.col(source_col).eqNullSafe(F.col("_mix_source")))
-    counted = drawn.withColumn("n_copies", drawn_copies(F.col("_mix_rate"), seed, F.col(id_col))).drop("_mix_source", "_mix_rate").where("n_copies > 0")
+    row = F.struct(*[F.col(f"`{c}`") for c in docs.columns if c not in ("copy_no", "n_copies", "shuffle_key")]).alias("row")
+    base = docs.select(row, F.col(id_col).alias("key"), F.col(source_col).alias("own"))
+    drawn = base.join(right, F.col("own").eqNullSafe(F.col("source")))
+    counted = drawn.select("row", "key", drawn_copies(F.col("rate"), seed, F.col("key")).alias("n_copies")).where("n_copies > 0")
     out = counted.withColumn("copy_no", F.explode(F.sequence(F.lit(1), F.col("n_copies"))))
-    key = F.md5(F.concat_ws(":", F.lit(f"{seed}/order"), F.coalesce(F.col(id_col).cast("string"), F.lit("null")), F.col("copy_no").cast("string")))
-    return out.withColumn("shuffle_key", key).repartition("shuffle_key").sortWithinPartitions("shuffle_key")
+    order = F.md5(F.concat_ws(":", F.lit(f"{seed}/order"), F.coalesce(F.col("key").cast("string"), F.lit("null")), F.col("copy_no").cast("string")))
+    return out.select("row.*", "n_copies", "copy_no", order.alias("shuffle_key")).repartition("shuffle_key").sortWithinPartitions("shuffle_key")
 
 
 def oracle(smoothing: float = SMOOTHING, seed: int = SEED) -> str:

@@ -19,8 +19,10 @@ import re
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-#: Rules up to this number are broadcast.
-FEW_RULES = 50_000
+from .common import materialise
+
+#: Rules that are broadcast at once; more are taken in so many shards, one after another.
+SHARD = 50_000
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 SPLIT = "[^a-z0-9]+"
 
@@ -80,18 +82,23 @@ def index_rules(subjects: DataFrame, rules: DataFrame) -> DataFrame:
 def judge(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", rules: list[tuple[str, str, str, int, list[str]]] | None = None) -> DataFrame:
     """(id, url, host, path, rule, verdict, words) for every row of ``pages``."""
     rules = default_rules() if rules is None else rules
-    if len(rules) > FEW_RULES:
-        raise ValueError(f"more than {FEW_RULES} rules; file them in shards")
     if any(not r[4] for r in rules):
         raise ValueError("a rule needs a literal token")
     host, path = split_url(F.col(url_col))
     subjects = pages.select(F.col(id_col).alias("id"), F.col(url_col).alias("url"), host.alias("host"), path.alias("path")).withColumn("subject", F.concat("host", "path"))
     subjects = subjects.withColumn("low", lower_ascii(F.col("subject"))).withColumn("tokens", F.array_distinct(F.filter(F.split("low", SPLIT), lambda t: t != "")))
-    index = index_rules(subjects, _frame(pages.sparkSession, rules))
-    asked = subjects.withColumn("row_no", F.monotonically_increasing_id()).withColumn("token", F.explode_outer("tokens"))
+    subjects = subjects.withColumn("row_no", F.monotonically_increasing_id())
+    if len(rules) > SHARD:
+        subjects = materialise(subjects)  # every shard reads it, by row_no
     # host rules compare the path as it stands, word rules in lower case
     fits = F.when(F.col("weight") > 0, F.expr("rlike(subject, pattern)")).otherwise(F.expr("rlike(low, pattern)"))
-    found = asked.join(F.broadcast(index), "token", "left").withColumn("fits", F.coalesce(fits, F.lit(False)))
+    found = None
+    for at in range(0, max(1, len(rules)), SHARD):
+        index = index_rules(subjects, _frame(pages.sparkSession, rules[at : at + SHARD]))
+        # the first shard keeps rows that fetch nothing
+        met = subjects.withColumn("token", F.explode_outer("tokens")).join(F.broadcast(index), "token", "inner" if at else "left").withColumn("fits", F.coalesce(fits, F.lit(False)))
+        met = met.where("fits") if at else met
+        found = met if found is None else found.unionByName(met)
     judged = found.groupBy("row_no").agg(
         F.first("id").alias("id"), F.first("url").alias("url"), F.first("host").alias("host"), F.first("path").alias("path"),
         F.max(F.when(F.col("fits") & (F.col("weight") > 0), F.struct("weight", "rule", "verdict"))).alias("best"),

@@ -586,3 +586,32 @@ def test_what_the_fit_gathers_grows_with_the_corpus(spark):
     count = lambda df, rate: df.transform(lambda x: language_model.gathered(x, row, rate, vocabulary)).agg(F.count("window").alias("w"), F.sum("n").alias("n")).first()
     one, two, all_ = count(docs, 0.25), count(docs.union(docs), 0.25), count(docs, 1.0)
     assert two["w"] == 2 * one["w"] and two["n"] == 2 * one["n"] and 0.2 < one["w"] / all_["w"] < 0.3
+
+
+def test_any_pre_token_rule_gives_the_ids_of_tiktoken():
+    import tiktoken
+
+    raw, _ = bpe.default_vocabulary()
+    for pattern in (r"[\p{L}\p{N}]+ ?|[^\p{L}\p{N}]", r"(?:\w+|\s+|[^\w\s]+)", r"[\s\S]{1,7}"):
+        theirs = tiktoken.Encoding("own", pat_str=pattern, mergeable_ranks=bpe.load_ranks(raw), special_tokens={})
+        own = bpe.Tokenizer(raw, pattern)
+        for t in ("a b c, d.", "one two  three\n four 12 é", "", " x", "word " * 50):
+            assert own.encode(t) == theirs.encode_ordinary(t), (pattern, t)
+
+
+def test_rules_beyond_one_shard(spark, monkeypatch):
+    """Rules in shards judge as one index does; odd rows, repeats and clashing names beside them."""
+    monkeypatch.setattr(url_filter, "SHARD", 3)
+    rules = url_filter.default_rules() + [url_filter.host_rule("block", f"h{k}.example.org/p{k}/") for k in range(40)]
+    urls = [None, "", "no url", "http://casino.org/poker", "http://a.example.net/en/x", *[f"https://h{k}.example.org/p{k}/x" for k in range(40)], "https://h3.example.org/p4/", "http://x.net/" + "long/" * 50_000]
+    rows = [(None if k == 1 else k, u, "x", "y", 1) for k, u in enumerate(urls)] * 2
+    pages = spark.createDataFrame(rows, "page_id int, url string, host string, token string, row_no int")
+    got = Counter((r["url"], r["rule"], r["verdict"]) for r in url_filter.judge(pages, rules=rules).collect())
+    monkeypatch.setattr(url_filter, "SHARD", 50_000)
+    assert got == Counter((r["url"], r["rule"], r["verdict"]) for r in url_filter.judge(pages, rules=rules).collect())
+    assert got["https://h7.example.org/p7/x", "h7.example.org/p7/", "block"] == 2 and got["https://h3.example.org/p4/", None, "allow"] == 2 and sum(got.values()) == len(rows)
+
+
+def test_mixing_keeps_columns_of_any_name(spark):
+    docs = spark.createDataFrame([(k, "s", "text", 1, 2.0, "o") for k in range(50)], "doc_id int, source string, text string, `own` int, rate double, `row` string")
+    assert mixing.mix(docs).columns == [*docs.columns, "n_copies", "copy_no", "shuffle_key"]
