@@ -37,6 +37,8 @@ WORDS, SEED, RADIUS = 3, 42, 3
 BLOCK = 1 << 16
 #: Rows of a cell that one task compares with the whole cell.
 TOGETHER = 2_000
+#: Fingerprints whose balls one task writes out (some 35 rows each).
+IN_TASK = 20_000
 
 
 def fingerprint(text: bytes, words: int = WORDS, seed: int = SEED) -> int:
@@ -92,7 +94,8 @@ def link_classes(marks: DataFrame, radius: int = RADIUS) -> DataFrame:
     """(fp, root) for the distinct fingerprints of ``marks`` (column fp) that have a link; ``radius`` up to 3."""
     if not 0 <= radius <= 3:
         raise ValueError("balls of radius one in two segments cover distances up to 3")
-    own = marks.select("fp").distinct().select("fp", F.explode(_segments()).alias("s")).select("fp", "s.seg", F.col("s.bits").alias("key"))
+    fps = materialise(marks.select("fp").distinct())
+    own = fps.repartition(1 + fps.count() // IN_TASK, "fp").select("fp", F.explode(_segments()).alias("s")).select("fp", "s.seg", F.col("s.bits").alias("key"))
     bits = F.filter(F.sequence(F.lit(0), F.lit(31)), lambda b: F.getbit("key", b) == 1)
     ball = own.select(
         "fp", "seg", F.explode(F.concat(F.array("key"), F.transform(bits, lambda b: F.col("key") - F.call_function("shiftleft", F.lit(1).cast("bigint"), b)))).alias("ask"), "key"
