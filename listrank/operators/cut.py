@@ -6,6 +6,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..plans.config import UNITS, Config
+from ..sources.indexes import ListIndex, slot_of
 
 
 def cuts(terms: DataFrame, limits: DataFrame, cfg: Config, n_buckets: int) -> DataFrame:
@@ -20,11 +21,20 @@ def above(strict: bool = True) -> Column:
     return product > F.col("t_hat") if strict else product >= F.col("t_hat")
 
 
-def scan(postings: DataFrame, limits: DataFrame, n_buckets: int) -> DataFrame:
+def named(index: ListIndex, wanted: DataFrame, more: list[str] = []) -> DataFrame:
+    """Postings of the lists that ``wanted`` (a broadcast frame with list_id) names, further join columns in ``more``.
+
+    The slot of a list is a folder: an equality on it prunes folders while the query runs, as one on the
+    bucket does. ``wanted`` holds a row for each list of a query, or for each of a list's buckets.
+    """
+    slotted = wanted.withColumn("slot", slot_of(F.col("list_id"), index.slots)).where("slot >= 0")
+    return index.postings.join(F.broadcast(slotted), ["slot", "list_id", *more]).drop("slot")
+
+
+def scan(index: ListIndex, limits: DataFrame) -> DataFrame:
     """Entries from each list's cut bucket upwards.
 
-    The join is on (list_id, bucket) with the wanted buckets written out, at most n rows for a list: an
-    equality on the partition column, which prunes folders while the query runs.
+    The join is on (slot, list_id, bucket) with the wanted buckets written out, at most n rows for a list.
     """
-    wanted = limits.withColumn("bucket", F.explode(F.sequence(F.col("cut_bucket"), F.lit(n_buckets - 1)))).where("bucket >= 0")
-    return postings.join(F.broadcast(wanted), ["list_id", "bucket"])
+    wanted = limits.withColumn("bucket", F.explode(F.sequence(F.col("cut_bucket"), F.lit(index.n_buckets - 1)))).where("bucket >= 0")
+    return named(index, wanted, ["bucket"])

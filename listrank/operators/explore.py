@@ -6,6 +6,8 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..plans.config import Config
+from ..sources.indexes import ListIndex
+from .cut import named
 from .sketch import average, probe
 
 
@@ -28,15 +30,26 @@ def combined(cfg: Config, score: str = "score_u") -> Column:
     return F.when(F.count(F.lit(1)) == F.max("m"), F.min(score)).otherwise(0).cast("bigint")
 
 
-def rank_totals(totals: DataFrame) -> DataFrame:
-    """(qid, rank, item_id, total_u): the k best totals of each query, ties by item."""
+def rank_totals(totals: DataFrame, most: int) -> DataFrame:
+    """(qid, rank, item_id, total_u): the k best totals of each query, ties by item.
+
+    ``most`` is the batch's largest k. As a literal bound it lets every task keep its own ``most`` best rows
+    of a query before any are shuffled (up to ``spark.sql.optimizer.windowGroupLimitThreshold``).
+    """
     order = Window.partitionBy("qid").orderBy(F.col("total_u").desc(), "item_id")
-    return totals.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= F.col("k")).where("total_u > 0").select("qid", "rank", "item_id", "total_u")
+    best = totals.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= most)
+    return best.where(F.col("rank") <= F.col("k")).where("total_u > 0").select("qid", "rank", "item_id", "total_u")
+
 
+def top_entries(index: ListIndex, sketch: DataFrame, terms: DataFrame, most: int) -> DataFrame:
+    """(qid, list_id, item_id, score_u, ...) of each list's k best entries.
 
-def top_entries(postings: DataFrame, terms: DataFrame, most: int) -> DataFrame:
-    """(qid, list_id, item_id, score_u, ...) of each list's k best entries; ``most`` is the largest k, pushed to the scan."""
-    return postings.where(F.col("rnk") <= most).join(F.broadcast(terms), "list_id").where(F.col("rnk") <= F.col("k")).select("qid", "k", "list_id", "weight", "m", "total_weight", "item_id", "score_u", "bucket", "rnk")
+    They lie in the buckets that fewer than ``most`` entries stand above; these alone are read.
+    """
+    above = Window.partitionBy("list_id").orderBy(F.col("bucket").desc()).rowsBetween(Window.unboundedPreceding, -1)
+    upper = sketch.join(F.broadcast(terms.select("list_id").distinct()), "list_id").withColumn("over", F.coalesce(F.sum("freq").over(above), F.lit(0))).where(F.col("over") < most)
+    wanted = terms.join(upper.select("list_id", "bucket"), "list_id")
+    return named(index, wanted, ["bucket"]).where((F.col("rnk") <= most) & (F.col("rnk") <= F.col("k"))).select("qid", "k", "list_id", "weight", "m", "total_weight", "item_id", "score_u", "bucket", "rnk")
 
 
 def low_value(sketch: DataFrame, cfg: Config) -> DataFrame:
@@ -65,11 +78,11 @@ def impute(sketch: DataFrame, filters: DataFrame, terms: DataFrame, known: DataF
     return full.select("qid", "list_id", "item_id", score.alias("score_u"), F.col("hit_u").isNull().alias("is_low"))
 
 
-def estimates(terms: DataFrame, known: DataFrame, imputed: DataFrame, cfg: Config) -> DataFrame:
+def estimates(terms: DataFrame, known: DataFrame, imputed: DataFrame, cfg: Config, most: int) -> DataFrame:
     """(qid, rank, item_id, total_u): the estimated top k."""
     both = known.select("qid", "list_id", "item_id", "score_u").union(imputed.select("qid", "list_id", "item_id", "score_u"))
     totals = both.join(F.broadcast(terms), ["qid", "list_id"]).groupBy("qid", "k", "item_id").agg(combined(cfg).alias("total_u"))
-    return rank_totals(totals)
+    return rank_totals(totals, most)
 
 
 def threshold(terms: DataFrame, estimate: DataFrame) -> DataFrame:

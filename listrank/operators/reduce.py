@@ -7,15 +7,16 @@ from pyspark.sql import functions as F
 
 from ..functions.hashing import family_hash
 from ..plans.config import Config
-from .cut import above, scan
+from ..sources.indexes import ListIndex
+from .cut import above, named, scan
 
 #: Which hash function of the family places candidates (filters use the first ones).
 PLACE = 9
 
 
-def candidates(postings: DataFrame, limits: DataFrame, cfg: Config, n_buckets: int) -> DataFrame:
+def candidates(index: ListIndex, limits: DataFrame, cfg: Config) -> DataFrame:
     """Entries that enter the maps: unsent ones from the cut's bucket upwards, or all above the cut."""
-    rows = scan(postings, limits, n_buckets)
+    rows = scan(index, limits)
     return rows.where("rnk > k") if cfg.candidate_scope == "unsent" else rows.where(above())
 
 
@@ -85,7 +86,7 @@ def refined(found: DataFrame, lengths: DataFrame, interesting: DataFrame, cfg: C
     return place(found, lengths, cfg).join(interesting, ["qid", "pos"], "left_semi")
 
 
-def true_scores(postings: DataFrame, limits: DataFrame, estimate: DataFrame) -> DataFrame:
+def true_scores(index: ListIndex, limits: DataFrame, estimate: DataFrame) -> DataFrame:
     """(qid, list_id, item_id, score_u) of the estimated top k in every list of its query: at most k m look-ups."""
     wanted = estimate.select("qid", "item_id").join(limits.select("qid", "list_id"), "qid")
-    return postings.select("list_id", "item_id", "score_u").join(F.broadcast(wanted), ["list_id", "item_id"]).select("qid", "list_id", "item_id", "score_u")
+    return named(index, wanted, ["item_id"]).select("qid", "list_id", "item_id", "score_u")

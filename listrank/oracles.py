@@ -20,8 +20,8 @@ from .sources.generators import DRAW, ORDER
 
 
 def _words(table: str, ident: str, text: str) -> str:
-    return f"""tok AS (SELECT {ident} AS item_id, unnest(string_split(regexp_replace(lower({text}), '[^a-z]+', ' ', 'g'), ' ')) AS term FROM {table}),
-tf AS (SELECT item_id, term, count(*) AS n FROM tok WHERE length(term) >= 4 GROUP BY 1, 2),
+    return f"""tok AS (SELECT {ident} AS item_id, unnest(string_split(regexp_replace(lower({text}), '[^\\p{{L}}]+', ' ', 'g'), ' ')) AS term FROM {table}),
+tf AS (SELECT item_id, term, count(*) AS n FROM tok WHERE length(term) >= 1 GROUP BY 1, 2),
 df AS (SELECT term, count(*) AS df, sum(n) AS cf FROM tf GROUP BY 1),
 top AS (SELECT item_id, max(n) AS top, sum(n) AS size FROM tf GROUP BY 1)"""
 
@@ -78,7 +78,8 @@ entries AS (SELECT 'overlap:' || l AS list_id, item_id, greatest(1, floor(pow(rn
 ENTRIES = {
     "text": lambda: _text("documents", "doc_id", "text"),
     "text_lm": lambda: _text("documents", "doc_id", "text", "lm"),
-    "pages": lambda: _text("(SELECT page_id, regexp_replace(html, '<[^>]*>', ' ', 'g') AS body FROM pages)", "page_id", "body"),
+    "pages": lambda: _text(f"(SELECT page_id, regexp_replace(html, '{w.PAGE_MARKUP}', ' ', 'g') AS body FROM pages)", "page_id", "body"),
+    "turns": lambda: _text("(SELECT conv_id * 1000 + turn AS turn_id, text FROM conversations)", "turn_id", "text"),
     "parts": _parts,
     "years": lambda: _measure("SELECT year(l_shipdate)::VARCHAR AS list_id, l_partkey AS item_id, round(l_extendedprice * 100)::BIGINT AS a FROM lineitem"),
     "events": lambda: _measure("SELECT event_type AS list_id, user_id AS item_id, round(abs(value) * 10000)::BIGINT AS a FROM events"),

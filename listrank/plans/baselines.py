@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..operators import explore
-from ..operators.cut import above, cuts, scan
+from ..operators.cut import above, cuts, named, scan
 from ..operators.explore import bind, combined, rank_totals
 from ..operators.retrieve import final
 from ..functions.hashing import family_hash
@@ -19,7 +19,7 @@ def ship_all(index: TopKIndex, queries: DataFrame, cfg: Config | None = None) ->
     """All lists go to the coordinator: one round, the exact answer."""
     cfg = cfg or index.cfg
     terms = bind(queries, index.sketch)
-    rows = index.lists.postings.join(F.broadcast(terms), "list_id")
+    rows = named(index.lists, terms)
     size = cfg.sizes
 
     def trace() -> DataFrame:
@@ -31,7 +31,7 @@ def ship_all(index: TopKIndex, queries: DataFrame, cfg: Config | None = None) ->
         )
 
     totals = rows.groupBy("qid", "k", "item_id").agg(combined(cfg).alias("total_u"))
-    return TopKRun("ship_all", rank_totals(totals).withColumn("total", F.col("total_u") / UNITS), trace, {"terms": terms})
+    return TopKRun("ship_all", rank_totals(totals, max_k(queries)).withColumn("total", F.col("total_u") / UNITS), trace, {"terms": terms})
 
 
 def uniform3(index: TopKIndex, queries: DataFrame, cfg: Config | None = None, last: bool = True, compress: bool = False) -> TopKRun:
@@ -45,13 +45,14 @@ def uniform3(index: TopKIndex, queries: DataFrame, cfg: Config | None = None, la
         raise ValueError("the uniform cut is defined for sums")
     method = ("uniform3_hash" if compress else "uniform3") if last else "uniform2"
     n, size = index.lists.n_buckets, cfg.sizes
+    most = max_k(queries)
     terms = stored(bind(queries, index.sketch))
-    known = stored(explore.top_entries(index.lists.postings, terms, max_k(queries)))
-    partial = rank_totals(known.groupBy("qid", "k", "item_id").agg(F.sum("score_u").alias("total_u")))
+    known = stored(explore.top_entries(index.lists, index.sketch, terms, most))
+    partial = rank_totals(partial_of(known), most)
     limits = stored(cuts(terms, explore.threshold(terms, partial), cfg, n))
     # from the cut's bucket; at a bucket's edge an equal score lies one bucket lower
     wide = limits.withColumn("cut_bucket", F.greatest(F.lit(0), F.col("cut_bucket") - 1))
-    found = scan(index.lists.postings, wide, n).where(above(strict=False))
+    found = scan(index.lists, wide).where(above(strict=False))
     pairs = stored(known.select("qid", "list_id", "item_id", "score_u").union(found.select("qid", "list_id", "item_id", "score_u")).distinct())
     keyed, key = pairs, "item_id"
     if compress:
@@ -60,14 +61,16 @@ def uniform3(index: TopKIndex, queries: DataFrame, cfg: Config | None = None, la
         keyed, key = placed.groupBy("qid", "list_id", "pos").agg(F.max("score_u").alias("score_u")), "pos"
     sums = keyed.join(F.broadcast(terms.select("qid", "list_id", "k", "m")), ["qid", "list_id"]).groupBy("qid", "k", "m", key).agg(F.sum("score_u").alias("total_u"), F.count(F.lit(1)).alias("there"))
     item_sums = sums if not compress else pairs.join(F.broadcast(terms.select("qid", "list_id", "k", "m")), ["qid", "list_id"]).groupBy("qid", "k", "m", "item_id").agg(F.sum("score_u").alias("total_u"), F.count(F.lit(1)).alias("there"))
-    second = explore.threshold(terms, rank_totals(item_sums if not compress else partial_of(known)))
+    second = explore.threshold(terms, rank_totals(item_sums if not compress else partial_of(known), most))
     bounded = sums.join(F.broadcast(second.select("qid", F.col("t_hat").alias("t2"))), "qid").join(F.broadcast(limits.select("qid", F.col("t_hat").alias("t1")).distinct()), "qid")
     survivors = bounded.where((F.col("total_u") - F.col("t2")) * F.col("m") + (F.col("m") - F.col("there")) * F.col("t1") >= 0)
     names = pairs.select("qid", "item_id").distinct()
     items = survivors.select("qid", "item_id") if not compress else placed.select("qid", "item_id", "pos").distinct().join(survivors.select("qid", "pos"), ["qid", "pos"], "left_semi").select("qid", "item_id")
-    asked = items.join(terms.select("qid", "list_id"), "qid").join(pairs, ["qid", "list_id", "item_id"], "left_anti")
-    fetched = index.lists.postings.select("list_id", "item_id", "score_u").join(asked, ["list_id", "item_id"]).select("qid", "list_id", "item_id", "score_u")
-    result = final(terms, [pairs, fetched], cfg) if last else final(terms, [pairs], cfg)
+    asked = items.join(F.broadcast(terms.select("qid", "list_id")), "qid").join(pairs, ["qid", "list_id", "item_id"], "left_anti")
+    # what the cut has not sent stands at or below the cut's bucket: look-ups read those buckets of the lists only
+    lower = limits.withColumn("bucket", F.explode(F.sequence(F.lit(0), F.col("cut_bucket")))).select("list_id", "bucket").distinct()
+    fetched = named(index.lists, lower, ["bucket"]).select("list_id", "item_id", "score_u").join(asked, ["list_id", "item_id"]).select("qid", "list_id", "item_id", "score_u")
+    result = final(terms, [pairs, fetched] if last else [pairs], cfg, most)
 
     def accounting() -> DataFrame:
         deeper = counted(found.where("rnk > k"), terms)
@@ -100,18 +103,28 @@ def uniform2(index: TopKIndex, queries: DataFrame, cfg: Config | None = None) ->
     return uniform3(index, queries, cfg, last=False)
 
 
-def stop_rounds(rows: DataFrame, terms: DataFrame, batch: str) -> tuple[DataFrame, DataFrame]:
-    """(items, stops): totals and first rounds of all items, and per query the round at which the threshold test succeeds.
+def stop_rounds(rows: DataFrame, terms: DataFrame, batch: str, most: int) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """(items, stops, rows): totals and first rounds of all items, per query the round at which the threshold test succeeds, and the entries that can matter to it.
 
     The threshold of round r sums the scores at depth r * batch (0 past a list's end). The k-th best total
     seen by then reaches it as soon as k items have total >= threshold; thresholds only fall, so each item
     counts from one round on, and the stop is the k-th smallest such round: no loop over rounds.
+
+    Two bounds keep this off windows over all items. An item whose total is below the k-th counts no earlier
+    than those above it, so only totals from the k-th on are ordered. And one entry past the last whose
+    score times m exceeds the k-th total the threshold is at most that total, so no list is read deeper than
+    that, in whole rounds, and one round more.
     """
     at = F.ceil(F.col("rnk") / F.expr(batch)).cast("int")
     items = rows.withColumn("r", at).groupBy("qid", "k", "item_id").agg(F.sum("score_u").alias("total_u"), F.min("r").alias("r0"), F.count(F.lit(1)).alias("there"))
-    # a list's contribution to the threshold changes at the rounds its entries close
-    closing = rows.withColumn("r", F.when(F.col("rnk") % F.expr(batch) == 0, (F.col("rnk") / F.expr(batch)).cast("int"))).where("r is not null").select("qid", "list_id", "r", "score_u")
+    items = stored(items)
+    kth = explore.threshold(terms, rank_totals(items, most)).select("qid", F.col("t_hat").alias("kth"))
+    bound = rows.join(F.broadcast(kth), "qid").groupBy("qid", "k").agg(F.max(F.when(F.col("score_u") * F.col("m") > F.col("kth"), F.col("rnk")).otherwise(0)).alias("deep"))
+    last = bound.select("qid", ((F.ceil((F.col("deep") + 1) / F.expr(batch)) + 1) * F.expr(batch)).cast("int").alias("last_rnk"))
     ends = rows.groupBy("qid", "list_id", "k").agg(F.max("rnk").alias("n")).select("qid", "list_id", (F.floor((F.col("n") - 1) / F.expr(batch)) + 1).cast("int").alias("r"), F.lit(0).cast("bigint").alias("score_u"))
+    read = rows.join(F.broadcast(last), "qid").where("rnk <= last_rnk").drop("last_rnk")
+    # a list's contribution to the threshold changes at the rounds its entries close
+    closing = read.withColumn("r", F.when(F.col("rnk") % F.expr(batch) == 0, (F.col("rnk") / F.expr(batch)).cast("int"))).where("r is not null").select("qid", "list_id", "r", "score_u")
     # at a list's end the test sees nothing more below it
     each = closing.union(ends).groupBy("qid", "list_id", "r").agg(F.min("score_u").alias("score_u"))
     before = Window.partitionBy("qid", "list_id").orderBy("r")
@@ -121,31 +134,37 @@ def stop_rounds(rows: DataFrame, terms: DataFrame, batch: str) -> tuple[DataFram
     steps = firsts.union(later).groupBy("qid", "r").agg(F.sum("score_u").alias("d"), F.sum("opened").alias("o"))
     running = Window.partitionBy("qid").orderBy("r")
     thresholds = steps.select("qid", "r", F.sum("d").over(running).alias("t"), F.sum("o").over(running).alias("o")).join(F.broadcast(terms.select("qid", "m").distinct()), "qid").where("o = m").select("qid", "r", "t")
-    merged = items.select("qid", F.col("total_u").alias("v"), F.lit(None).cast("int").alias("r"), "item_id", "r0", "k").union(thresholds.select("qid", F.col("t").alias("v"), "r", F.lit(None).cast("bigint"), F.lit(None).cast("int"), F.lit(None).cast("int")))
+    rivals = items.join(F.broadcast(kth), "qid").where(F.col("total_u") >= F.col("kth"))
+    merged = rivals.select("qid", F.col("total_u").alias("v"), F.lit(None).cast("int").alias("r"), "item_id", "r0", "k").union(thresholds.select("qid", F.col("t").alias("v"), "r", F.lit(None).cast("bigint"), F.lit(None).cast("int"), F.lit(None).cast("int")))
     upto = Window.partitionBy("qid").orderBy("v").rangeBetween(Window.unboundedPreceding, Window.currentRow)
     counts_from = merged.withColumn("from", F.min("r").over(upto)).where("item_id is not null").withColumn("e", F.greatest("from", "r0"))
     nth = Window.partitionBy("qid").orderBy("e")
-    kth = counts_from.where("e is not null").withColumn("nth", F.row_number().over(nth)).where("nth = k").select("qid", F.col("e").alias("stop"))
-    whole = thresholds.groupBy("qid").agg(F.max("r").alias("last"))
-    return items, whole.join(kth, "qid", "left").select("qid", F.least(F.coalesce("stop", "last"), "last").alias("stop"))
+    stop = counts_from.where("e is not null").withColumn("nth", F.row_number().over(nth)).where("nth = k").select("qid", F.col("e").alias("stop"))
+    whole = ends.groupBy("qid").agg(F.max("r").alias("last"))
+    return items, whole.join(stop, "qid", "left").select("qid", F.least(F.coalesce("stop", "last"), "last").alias("stop")), read
 
 
-def batched_ta(index: TopKIndex, queries: DataFrame, cfg: Config | None = None, batch: str = "k", method: str = "batched_ta") -> TopKRun:
+def batched_ta(index: TopKIndex, queries: DataFrame, cfg: Config | None = None, batch: str = "k", method: str = "batched_ta", probe: str = "random") -> TopKRun:
     """The threshold algorithm fed by batches of entries; a new item is looked up in every list that has not shown it. Exact.
 
-    ``batch`` is an expression over k ('k', '1', '100').
+    ``batch`` is an expression over k ('k', '1', '100'). ``probe`` 'none' looks nothing up: it stops when all
+    that has not been collected can be pruned, and reports the totals collected by then (the same items).
     """
     cfg = cfg or index.cfg
+    if probe == "none":
+        return nra_search(index, queries, cfg, 0.0, f"{method}_no_probe", batch)
     if cfg.agg != "sum":
         raise ValueError("the stop test is written for sums")
     terms = bind(queries, index.sketch)
-    rows = index.lists.postings.join(F.broadcast(terms), "list_id").select("qid", "k", "list_id", "item_id", "score_u", "rnk", "m")
-    items, stops = stop_rounds(rows, terms, batch)
+    most = max_k(queries)
+    rows = named(index.lists, terms).select("qid", "k", "list_id", "item_id", "score_u", "rnk", "m")
+    items, stops, reach = stop_rounds(rows, terms, batch, most)
+    stops = stored(stops)
     seen = items.join(F.broadcast(stops), "qid").where("r0 <= stop")
-    result = rank_totals(seen.select("qid", "k", "item_id", "total_u")).withColumn("total", F.col("total_u") / UNITS)
+    result = rank_totals(seen.select("qid", "k", "item_id", "total_u"), most).withColumn("total", F.col("total_u") / UNITS)
 
     def trace() -> DataFrame:
-        read = rows.join(F.broadcast(stops), "qid").where(F.col("rnk") <= F.expr(batch) * F.col("stop"))
+        read = reach.join(F.broadcast(stops), "qid").where(F.col("rnk") <= F.expr(batch) * F.col("stop"))
         depth = read.withColumn("r", F.ceil(F.col("rnk") / F.expr(batch)).cast("int"))
         size = cfg.sizes
         by_round = depth.groupBy("qid", "list_id", "r").agg(F.count(F.lit(1)).alias("n"))
@@ -179,7 +198,7 @@ def unread(seen: DataFrame, last: DataFrame, sketch: DataFrame) -> DataFrame:
     return read.join(F.broadcast(whole), "qid", "left").select("qid", "item_id", (F.coalesce("all_mean", F.lit(0.0)) - F.col("mean")).alias("mean"), F.greatest(F.lit(1.0), F.coalesce("all_var", F.lit(0.0)) - F.col("var")).alias("var"))
 
 
-def nra_state(rows: DataFrame, terms: DataFrame, depths: DataFrame, delta: float = 0.0, sketch: DataFrame | None = None) -> DataFrame:
+def nra_state(rows: DataFrame, terms: DataFrame, depths: DataFrame, most: int, delta: float = 0.0, sketch: DataFrame | None = None) -> DataFrame:
     """(qid, depth, done): whether the k best worst-case totals at a query's depth beat every other best case.
 
     With ``delta``, a seen item whose chance of passing the k-th is below it is no rival; what no list has shown still is.
@@ -189,14 +208,15 @@ def nra_state(rows: DataFrame, terms: DataFrame, depths: DataFrame, delta: float
     floor = last.groupBy("qid").agg(F.sum("s").alias("t"))
     seen = at.where("rnk <= depth").join(last.select("qid", "list_id", F.col("s").alias("own_last")), ["qid", "list_id"])
     sums = seen.groupBy("qid", "k", "item_id").agg(F.sum("score_u").alias("worst"), F.sum("own_last").alias("covered")).join(F.broadcast(floor), "qid").withColumn("best", F.col("worst") + F.col("t") - F.col("covered"))
-    order = Window.partitionBy("qid").orderBy(F.col("worst").desc(), "item_id")
-    ranked = sums.withColumn("nth", F.row_number().over(order))
+    # the k best are few rows; every other item meets the k-th alone, and no window spans all items
+    best = rank_totals(sums.select("qid", "k", "item_id", F.col("worst").alias("total_u")), most)
+    kth = explore.threshold(terms, best).select("qid", F.col("t_hat").alias("kth"))
+    others = sums.join(F.broadcast(best.select("qid", "item_id")), ["qid", "item_id"], "left_anti").join(F.broadcast(kth), "qid")
     if delta > 0:
-        kth = ranked.where("nth = k").select("qid", F.col("worst").alias("kth"))
         chance = 1 / (1 + F.exp(1.702 * (F.col("kth") - F.col("worst") - F.col("mean")) / F.sqrt("var")))
-        likely = (F.col("nth") <= F.col("k")) | F.coalesce(chance >= delta, F.lit(True))
-        ranked = ranked.join(F.broadcast(kth), "qid", "left").join(unread(seen, last, sketch), ["qid", "item_id"]).where(likely).drop("kth")
-    test = ranked.groupBy("qid").agg(F.max(F.when(F.col("nth") == F.col("k"), F.col("worst"))).alias("kth"), F.max(F.when(F.col("nth") > F.col("k"), F.col("best"))).alias("rival"), F.max("t").alias("t"))
+        others = others.join(unread(seen, last, sketch), ["qid", "item_id"]).where(F.coalesce(chance >= delta, F.lit(True)))
+    rival = others.groupBy("qid").agg(F.max("best").alias("rival"))
+    test = kth.where("kth > 0").join(floor, "qid").join(rival, "qid", "left")
     return depths.join(test, "qid", "left").select("qid", "depth", F.coalesce((F.col("kth") >= F.coalesce("rival", F.lit(0))) & (F.col("kth") >= F.col("t")), F.lit(False)).alias("done"))
 
 
@@ -209,24 +229,34 @@ def nra_local(index: TopKIndex, queries: DataFrame, cfg: Config | None = None) -
     return nra_search(index, queries, cfg, 0.0, "nra_local")
 
 
-def nra_search(index: TopKIndex, queries: DataFrame, cfg: Config | None, delta: float, method: str) -> TopKRun:
-    """The depth search of ``nra_local`` and ``nra_pruned``."""
+def nra_search(index: TopKIndex, queries: DataFrame, cfg: Config | None, delta: float, method: str, batch: str = "1") -> TopKRun:
+    """The depth search of ``nra_local``, ``nra_pruned`` and ``batched_ta`` without look-ups, which stops after whole batches."""
     cfg = cfg or index.cfg
-    terms = bind(queries, index.sketch)
-    rows = stored(index.lists.postings.join(F.broadcast(terms), "list_id").select("qid", "k", "list_id", "item_id", "score_u", "rnk", "m"))  # probed by every halving
+    most = max_k(queries)
+    terms = stored(bind(queries, index.sketch))
+    rows = stored(named(index.lists, terms).select("qid", "k", "list_id", "item_id", "score_u", "rnk", "m"))  # probed by every halving
     spark = rows.sparkSession
-    longest = {r["qid"]: r["n"] for r in rows.groupBy("qid").agg(F.max("rnk").alias("n")).collect()}
-    low, high = dict.fromkeys(longest, 0), dict(longest)
+    longest = {r["qid"]: (r["n"], r["b"]) for r in rows.groupBy("qid").agg(F.max("rnk").alias("n"), F.max(F.expr(batch)).cast("int").alias("b")).collect()}
+    low, high = dict.fromkeys(longest, 0), {q: -(-n // b) for q, (n, b) in longest.items()}
     while any(high[q] - low[q] > 1 for q in high):
         middle = {q: (low[q] + high[q]) // 2 for q in high if high[q] - low[q] > 1}
-        depths = spark.createDataFrame(list(middle.items()), "qid int, depth int")
-        for r in nra_state(rows, terms, depths, delta, index.sketch).collect():
+        depths = spark.createDataFrame([(q, r * longest[q][1]) for q, r in middle.items()], "qid int, depth int")
+        for r in nra_state(rows, terms, depths, most, delta, index.sketch).collect():
             (high if r["done"] else low)[r["qid"]] = middle[r["qid"]]
-    depths = spark.createDataFrame(list(high.items()), "qid int, depth int")
+    depths = spark.createDataFrame([(q, min(r * longest[q][1], longest[q][0]), r) for q, r in high.items()], "qid int, depth int, rounds int")
     read = rows.join(F.broadcast(depths), "qid").where("rnk <= depth")
     totals = read.groupBy("qid", "k", "item_id").agg(F.sum("score_u").alias("total_u"))
-    trace = lambda: messages(counted(read, terms), method, 1, "up", "batch", F.col("n"), F.lit(0), F.col("n"))
-    return TopKRun(method, rank_totals(totals).withColumn("total", F.col("total_u") / UNITS), trace, {"depths": depths})
+    result = rank_totals(totals, most).withColumn("total", F.col("total_u") / UNITS)
+
+    def local() -> DataFrame:
+        return messages(counted(read, terms), method, 1, "up", "batch", F.col("n"), F.lit(0), F.col("n"))
+
+    def remote() -> DataFrame:
+        by_round = read.groupBy("qid", "list_id", F.ceil(F.col("rnk") / F.expr(batch)).cast("int").alias("round")).agg(F.count(F.lit(1)).alias("n"))
+        sent = by_round.select(F.lit(method).alias("method"), "qid", "round", "list_id", F.lit("up").alias("direction"), F.lit("batch").alias("msg_kind"), F.col("n").alias("n_units"), (F.col("n") * cfg.sizes.pair).cast("double").alias("bytes"), F.col("n").alias("sorted_acc"), F.lit(0).cast("bigint").alias("random_acc"))
+        return union([messages(terms, method, 1, "down", "start", F.lit(1), F.lit(cfg.sizes.term + cfg.sizes.number)), sent])
+
+    return TopKRun(method, result, local if batch == "1" else remote, {"depths": depths})
 
 
 def nra_pruned(index: TopKIndex, queries: DataFrame, delta: float = 0.05, cfg: Config | None = None) -> TopKRun:

@@ -99,9 +99,9 @@ def first_round(index: TopKIndex, queries: DataFrame, cfg: Config) -> Explored:
     terms = explore.bind(queries, index.sketch)
     # what later steps read again is a few rows for each query; written, it also keeps later plans short
     terms = stored(terms)
-    known = stored(explore.top_entries(index.lists.postings, terms, most))
+    known = stored(explore.top_entries(index.lists, index.sketch, terms, most))
     imputed = stored(explore.impute(index.sketch, index.filters, terms, known, cfg))
-    estimate = stored(explore.estimates(terms, known, imputed, cfg))
+    estimate = stored(explore.estimates(terms, known, imputed, cfg, most))
     limits = stored(cuts(terms, explore.threshold(terms, estimate), cfg, index.lists.n_buckets))
     return Explored(terms, known, imputed, estimate, limits, most)
 
@@ -121,8 +121,8 @@ def first_round_trace(index: TopKIndex, e: Explored, cfg: Config, method: str) -
 
 
 def two_rounds(index: TopKIndex, e: Explored, cfg: Config, method: str) -> TopKRun:
-    found = scan(index.lists.postings, e.limits, index.lists.n_buckets).where(above())
-    result = final(e.terms, [e.known, found], cfg) if cfg.final_fill == "received" else final(e.terms, [e.known, found, _filled(e, found)], cfg)
+    found = scan(index.lists, e.limits).where(above())
+    result = final(e.terms, [e.known, found], cfg, e.most) if cfg.final_fill == "received" else final(e.terms, [e.known, found, _filled(e, found)], cfg, e.most)
 
     def trace() -> DataFrame:
         sent, deeper = counted(found, e.terms), counted(found.where("rnk > k"), e.terms)
@@ -143,13 +143,13 @@ def _filled(e: Explored, found: DataFrame) -> DataFrame:
 
 
 def three_rounds(index: TopKIndex, e: Explored, cfg: Config, method: str) -> TopKRun:
-    postings, n = index.lists.postings, index.lists.n_buckets
+    n = index.lists.n_buckets
     # one scan of the upper buckets; maps and what is sent both read its result
-    found = stored(reduce.candidates(postings, e.limits, cfg, n))
-    scores = reduce.true_scores(postings, e.limits, e.estimate)
+    found = stored(reduce.candidates(index.lists, e.limits, cfg))
+    scores = reduce.true_scores(index.lists, e.limits, e.estimate)
     limits = e.limits
     if cfg.refine_estimate:  # the true scores replace imputed ones; sites keep the cut they were told
-        better = explore.threshold(e.terms, explore.rank_totals(union([e.known.select("qid", "list_id", "item_id", "score_u"), scores]).distinct().join(F.broadcast(e.terms), ["qid", "list_id"]).groupBy("qid", "k", "item_id").agg(explore.combined(cfg).alias("total_u"))))
+        better = explore.threshold(e.terms, explore.rank_totals(union([e.known.select("qid", "list_id", "item_id", "score_u"), scores]).distinct().join(F.broadcast(e.terms), ["qid", "list_id"]).groupBy("qid", "k", "item_id").agg(explore.combined(cfg).alias("total_u")), e.most))
         limits = cuts(e.terms, better, cfg, n)
     lengths = stored(reduce.map_lengths(e.limits, index.sketch, e.known, found, cfg))
     marks = reduce.maps(found, lengths, cfg)
@@ -159,7 +159,7 @@ def three_rounds(index: TopKIndex, e: Explored, cfg: Config, method: str) -> Top
     interesting = stored(reduce.columns(marks, limits, lengths, index.sketch, known, cfg))
     kept = reduce.refined(found, lengths, interesting, cfg)
     parts = [e.known, scores, kept] + ([_filled(e, kept)] if cfg.final_fill == "sketch" else [])
-    result = final(e.terms, parts, cfg)
+    result = final(e.terms, parts, cfg, e.most)
 
     def trace() -> DataFrame:
         size = cfg.sizes

@@ -50,8 +50,8 @@ def frame(name: str, pick: Callable[[methods.TopKRun], DataFrame], method=method
 
 # -- lists and sketches ---------------------------------------------------------------------------
 
-LISTED = ("text", "text_lm", "parts", "events", "years", "vectors", "priorities", "zipf03", "zipf07", "zipf10", "overlap", "pages")
-NAMES = {"text": "text_index", "text_lm": "lm_index", "parts": "attr_index", "events": "measure_index", "years": "year_index", "vectors": "similarity_index", "priorities": "priority_index", "pages": "page_index"}
+LISTED = ("text", "text_lm", "parts", "events", "years", "vectors", "priorities", "zipf03", "zipf07", "zipf10", "overlap", "pages", "turns")
+NAMES = {"text": "text_index", "text_lm": "lm_index", "parts": "attr_index", "events": "measure_index", "years": "year_index", "vectors": "similarity_index", "priorities": "priority_index", "pages": "page_index", "turns": "turn_index"}
 
 
 def listed(name: str) -> Query:
@@ -214,7 +214,7 @@ add("choose_rounds", choosing, f"{CASE},\n{CHOICE} {ROUNDED}")
 
 # -- methods and baselines on every collection ----------------------------------------------------------
 
-for _name in ("text", "parts", "years", "events", "vectors", "priorities", "overlap", "zipf07", "pages"):
+for _name in ("text", "parts", "years", "events", "vectors", "priorities", "overlap", "zipf07", "pages", "turns"):
     _tag = "" if _name == "text" else f"_{_name}"
     _case, _bare = o.case(_name), o.case(_name, filters=False)
     add(f"sketch2{_tag}", lambda s, d, n=_name: ranking(of(n, methods.sketch2)(s, d)), f"{_case},\n{o.two(BASE)} {RESULT} result")
@@ -239,7 +239,7 @@ tested AS (SELECT qid, depth, max(CASE WHEN nth = k THEN worst END) AS kth, max(
 stop AS (SELECT qid, coalesce(min(CASE WHEN kth >= coalesce(rival, 0) AND kth >= t THEN depth END), max(depth)) AS depth FROM tested GROUP BY 1),
 got AS (SELECT qid, k, item_id, sum(score_u) AS total_u FROM mine JOIN stop USING (qid) WHERE rnk <= depth GROUP BY 1, 2, 3)"""
 add("nra_local", lambda s, d: ranking(of("text", baselines.nra_local)(s, d)), f"{NRA} {o.ranked('got').replace('rank, item_id, total_u FROM', 'rank::INT AS rank, item_id, total_u::BIGINT AS total_u FROM', 1)}")
-add("nra_depth", lambda s, d: of("text", baselines.nra_local)(s, d).frames["depths"], f"{NRA} SELECT qid, depth::INT AS depth FROM stop")
+add("nra_depth", lambda s, d: of("text", baselines.nra_local)(s, d).frames["depths"].select("qid", "depth"), f"{NRA} SELECT qid, depth::INT AS depth FROM stop")
 add("nra_pruned", lambda s, d: ranking(of("text", baselines.nra_pruned)(s, d)))
 for _tag, _batch in (("k", "k"), ("1", "1"), ("100", "100")):
     add(f"stop_round_{_tag}", lambda s, d, b=_batch: of("text", baselines.batched_ta, batch=b)(s, d).frames["stops"], f"{o.case('text', filters=False)},\n{o.threshold_test(_batch)} SELECT qid, stop::INT AS stop FROM stops")
@@ -437,8 +437,8 @@ def restricted(s: SparkSession, d: str) -> DataFrame:
     """Exact top k among documents that are labelled good: a semi join below the totals."""
     index = w.indexed(s, d, "text")
     good = w.table(s, d, "labels").where("quality = 1").select(F.col("doc_id").alias("item_id")).distinct()
-    lists = index.lists.postings.join(good, "item_id", "left_semi").select("list_id", "item_id", "score", "score_u", "rnk", "bucket")
-    narrowed = methods.TopKIndex(type(index.lists)(lists, index.lists.n_buckets), index.sketch, index.filters, BASE)
+    lists = index.lists.postings.join(good, "item_id", "left_semi").select("list_id", "item_id", "score", "score_u", "rnk", "bucket", "slot")
+    narrowed = methods.TopKIndex(type(index.lists)(lists, index.lists.n_buckets, index.lists.slots), index.sketch, index.filters, BASE)
     return ranking(baselines.ship_all(narrowed, w.queries_of(s, "text")))
 
 

@@ -2,33 +2,51 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+import math
+
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.hashing import family_hash
-from .indexes import ListIndex, finish, units
+from ..plans.config import UNITS
+from .indexes import ListIndex, bucket_of, finish, positions, units
 
 #: Hash functions of the family used as draws.
 DRAW, ORDER = 7, 8
 
 
+def zipf_units(rank: Column, theta: float) -> Column:
+    return units(F.pow(rank.cast("double"), F.lit(-float(theta))))
+
+
+def placed_index(ranked: DataFrame, n_buckets: int) -> ListIndex:
+    """An index of entries (list_id, item_id, score_u, rnk) whose ranks are known."""
+    return ListIndex(ranked.select("list_id", "item_id", (F.col("score_u") / UNITS).alias("score"), "score_u", "rnk", bucket_of(F.col("score_u"), n_buckets).alias("bucket"), F.lit(0).alias("slot")), n_buckets)
+
+
 def zipf_rescore(index: ListIndex, theta: float) -> ListIndex:
-    """Ids and ranks as they are, scores rank ** -theta."""
-    scored = index.postings.select("list_id", "item_id", units(F.pow(F.col("rnk").cast("double"), F.lit(-float(theta)))).alias("score_u"), "rnk")
-    # ranks stay: the new scores only fall with them
-    full = scored.withColumn("score", F.col("score_u") / 1_000_000).withColumn("bucket", F.floor((F.col("score_u") * index.n_buckets - 1) / F.lit(1_000_000)).cast("int"))
-    return ListIndex(full.select("list_id", "item_id", "score", "score_u", "rnk", "bucket"), index.n_buckets)
+    """Ids and ranks as they are, scores rank ** -theta: the ranks stay, as the new scores only fall with them."""
+    return placed_index(index.postings.select("list_id", "item_id", zipf_units(F.col("rnk"), theta).alias("score_u"), "rnk"), index.n_buckets)
+
+
+def zipf_mass(n: float, theta: float) -> float:
+    """Mass of the first n Zipf scores: the first thousand summed, the rest by the integral with its first corrections."""
+    exact = min(int(n), 1_000)
+    total = math.fsum(i**-theta for i in range(1, exact + 1))
+    if n > exact:
+        f = lambda x: math.log(x) if theta == 1 else x ** (1 - theta) / (1 - theta)
+        slope = lambda x: -theta * x ** (-theta - 1)
+        total += f(n) - f(exact) + (n**-theta - exact**-theta) / 2 + (slope(n) - slope(exact)) / 12
+    return total
 
 
 def mass_position(n: int, theta: float, share: float) -> int:
-    """Smallest position whose prefix holds a share of the mass of n Zipf scores."""
-    total = sum(i**-theta for i in range(1, n + 1))
-    run = 0.0
-    for i in range(1, n + 1):
-        run += i**-theta
-        if run >= share * total:
-            return i
-    return n
+    """Smallest position whose prefix holds a share of the mass of n Zipf scores, by halving."""
+    goal, low, high = share * zipf_mass(n, theta), 0, n
+    while high - low > 1:
+        middle = (low + high) // 2
+        low, high = (low, middle) if zipf_mass(middle, theta) >= goal - 1e-9 else (middle, high)
+    return high
 
 
 def overlap_lists(ids: DataFrame, id_col: str, lists: int = 10, k: int = 20, omega: int = 600, theta: float = 0.7, n_buckets: int = 100) -> ListIndex:
@@ -39,17 +57,17 @@ def overlap_lists(ids: DataFrame, id_col: str, lists: int = 10, k: int = 20, ome
     """
     draw = lambda i, size: family_hash(F.col("item_id") * 31 + F.col("l"), i, size)
     base = ids.select(F.col(id_col).cast("bigint").alias("item_id")).distinct()
-    first = base.withColumn("l", F.lit(1).cast("bigint")).withColumn("h", draw(ORDER, 1 << 30)).withColumn("base", F.row_number().over(Window.partitionBy("l").orderBy("h", "item_id"))).select("item_id", "base")
+    one = base.withColumn("l", F.lit(1).cast("bigint")).withColumn("h", draw(ORDER, 1 << 30))
+    first = positions(one, "l", [F.col("h"), F.col("item_id")], "base").select("item_id", "base")
     others = first.withColumn("l", F.explode(F.sequence(F.lit(2).cast("bigint"), F.lit(lists).cast("bigint"))))
     placed = others.where(F.col("base") <= k).withColumn("v", F.lit(k + 1) + draw(DRAW, omega - k))
-    by_draw = Window.partitionBy("l").orderBy("v", "base")
+    by_draw = Window.partitionBy("l").orderBy("v", "base")  # k rows a list
     placed = placed.withColumn("i", F.row_number().over(by_draw)).withColumn("rnk", (F.col("i") + F.max(F.col("v") - F.col("i")).over(by_draw)).cast("int"))
-    fillers = others.where(F.col("base") > k).withColumn("h", draw(ORDER, 1 << 30)).withColumn("f", F.row_number().over(Window.partitionBy("l").orderBy("h", "item_id")))
+    fillers = positions(others.where(F.col("base") > k).withColumn("h", draw(ORDER, 1 << 30)), "l", [F.col("h"), F.col("item_id")], "f")
     before = F.broadcast(placed.select("l", F.array((F.col("rnk") - F.col("i")).cast("int")).alias("gap")).groupBy("l").agg(F.flatten(F.collect_list("gap")).alias("gaps")))  # k numbers a list
     filled = fillers.join(before, "l").withColumn("rnk", (F.col("f") + F.size(F.filter("gaps", lambda g: g < F.col("f")))).cast("int"))
     every = first.select(F.lit(1).cast("bigint").alias("l"), "item_id", F.col("base").alias("rnk")).union(placed.select("l", "item_id", "rnk")).union(filled.select("l", "item_id", "rnk"))
-    scored = every.select(F.concat(F.lit("overlap:"), F.col("l").cast("string")).alias("list_id"), "item_id", units(F.pow(F.col("rnk").cast("double"), F.lit(-float(theta)))).alias("score_u"), "rnk")
-    return ListIndex(scored.select("list_id", "item_id", (F.col("score_u") / 1_000_000).alias("score"), "score_u", "rnk", F.floor((F.col("score_u") * n_buckets - 1) / F.lit(1_000_000)).cast("int").alias("bucket")), n_buckets)
+    return placed_index(every.select(F.concat(F.lit("overlap:"), F.col("l").cast("string")).alias("list_id"), "item_id", zipf_units(F.col("rnk"), theta).alias("score_u"), "rnk"), n_buckets)
 
 
 def expand_queries(index: ListIndex, queries: DataFrame, extra: int = 4, least_df: int = 20) -> DataFrame:

@@ -1,7 +1,8 @@
 """Posting lists from tables: text, attribute values, measures, similarity.
 
 A list entry is (list_id, item_id, score_u): the score in millionths, an integer from 1 to 1,000,000,
-so that sums neither depend on their order nor on the engine. ``finish`` adds rank and bucket.
+so that sums neither depend on their order nor on the engine. ``finish`` adds rank, bucket and slot: lists
+are dealt over ``slots`` by a hash of their name, and stored folders are (slot, bucket).
 """
 
 from __future__ import annotations
@@ -12,16 +13,20 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..plans.config import UNITS
+from .files import stored
 
-MIN_WORD = 4
+MIN_WORD = 1
+#: Entries for which a stored index gets one more slot, and slots at most.
+SLOT_ENTRIES, MOST_SLOTS = 5_000_000, 256
 
 
 @dataclass
 class ListIndex:
-    """Postings (list_id, item_id, score, score_u, rnk, bucket) and the bucket count they were made with."""
+    """Postings (list_id, item_id, score, score_u, rnk, bucket, slot), and the counts of buckets and slots they were made with."""
 
     postings: DataFrame
     n_buckets: int
+    slots: int = 1
 
 
 def units(score: Column) -> Column:
@@ -34,18 +39,39 @@ def bucket_of(score_u: Column, n: int) -> Column:
     return F.floor((score_u * n - 1) / F.lit(UNITS)).cast("int")
 
 
+def slot_of(list_id: Column, slots: int) -> Column:
+    return F.pmod(F.xxhash64(list_id), F.lit(slots)).cast("int")
+
+
+def positions(rows: DataFrame, group: str, order: list[Column], name: str = "rnk") -> DataFrame:
+    """``rows`` with the place of each in its group (from 1) under an order without ties.
+
+    A sort by ranges over all tasks and not a window, which would need one task for a whole group: a row's
+    place is its number within its task, less that of its group's first row there, plus the group's rows
+    in the tasks before. What these offsets are made of is one row for each group and task it lies in.
+    """
+    laid = rows.repartitionByRange(F.col(group), *order).sortWithinPartitions(F.col(group), *order)
+    laid = stored(laid.withColumn("_at", F.monotonically_increasing_id()))
+    task = F.shiftright("_at", 33)
+    spans = laid.groupBy(group, task.alias("_task")).agg(F.min("_at").alias("_from"), F.count(F.lit(1)).alias("_n"))
+    before = Window.partitionBy(group).orderBy("_task").rowsBetween(Window.unboundedPreceding, -1)
+    spans = spans.select(group, "_task", "_from", F.coalesce(F.sum("_n").over(before), F.lit(0)).alias("_before"))
+    placed = laid.withColumn("_task", task).join(spans, [group, "_task"])
+    return placed.withColumn(name, (F.col("_at") - F.col("_from") + F.col("_before") + 1).cast("int")).select(*rows.columns, name)
+
+
 def finish(entries: DataFrame, n_buckets: int = 100) -> ListIndex:
-    """Rank (score descending, then item) and bucket of every entry."""
+    """Rank (score descending, then item), bucket and slot of every entry."""
     if UNITS % n_buckets:
         raise ValueError("the bucket count must divide 1,000,000")
-    order = Window.partitionBy("list_id").orderBy(F.col("score_u").desc(), "item_id")
-    full = entries.select("list_id", F.col("item_id").cast("bigint").alias("item_id"), (F.col("score_u") / UNITS).alias("score"), "score_u").withColumn("rnk", F.row_number().over(order))
-    return ListIndex(full.withColumn("bucket", bucket_of(F.col("score_u"), n_buckets)), n_buckets)
+    plain = entries.select("list_id", F.col("item_id").cast("bigint").alias("item_id"), (F.col("score_u") / UNITS).alias("score"), "score_u")
+    full = positions(plain, "list_id", [F.col("score_u").desc(), F.col("item_id")])
+    return ListIndex(full.withColumn("bucket", bucket_of(F.col("score_u"), n_buckets)).withColumn("slot", F.lit(0)), n_buckets)
 
 
 def words(docs: DataFrame, id_col: str, text_col: str, min_len: int = MIN_WORD) -> DataFrame:
-    """(item_id, term, n): lower-case runs of a-z of at least ``min_len`` letters."""
-    plain = F.regexp_replace(F.lower(F.col(text_col)), "[^a-z]+", " ")
+    """(item_id, term, n): lower-case runs of letters of any script, of at least ``min_len``."""
+    plain = F.regexp_replace(F.lower(F.col(text_col)), r"[^\p{L}]+", " ")
     each = docs.select(F.col(id_col).alias("item_id"), F.explode(F.split(plain, " ")).alias("term"))
     return each.where(F.length("term") >= min_len).groupBy("item_id", "term").agg(F.count(F.lit(1)).alias("n"))
 

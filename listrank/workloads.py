@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import random
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -14,19 +15,44 @@ from .sources.indexes import ListIndex, build_attribute_index, build_measure_ind
 from .sources.store import stored, stored_index
 
 K = 20
-TEXT = {
-    1: ("that", "with", "this"),
-    2: ("thon", "eren"),
-    3: ("ther", "thon", "thth", "than", "thre"),
-    4: ("that", "with", "this", "tion", "from", "ther", "thon", "thth"),
-}
-PARTS = {1: ("name:ring", "name:red", "type:ECONOMY", "supp:16"), 2: ("name:ring", "brand:Brand#11"), 3: ("type:ECONOMY", "brand:Brand#11", "supp:1", "supp:2", "supp:3")}
-YEARS = {1: tuple(str(y) for y in range(1995, 2002))}
-EVENTS = {1: ("view", "click", "error", "signup", "purchase")}
-PRIORITIES = {1: ("1-URGENT", "2-HIGH", "3-MEDIUM"), 2: ("4-NOT SPECIFIED", "5-LOW")}
-OVERLAP = {t: tuple(f"overlap:{i}" for i in range(1, t + 1)) for t in (2, 3, 5, 8, 10)}
-DIMS = 6
-VECTORS = {1: tuple(f"dim:{d}" for d in range(DIMS))}
+#: What is no text of a page.
+PAGE_MARKUP = r"(?is)<script.*?</script>|<style.*?</style>|<[^>]*>"
+#: Words of the four languages by how many documents hold them: many, some, few.
+HEAD = tuple("in the and to en of that is a as on was er it be for this re with an".split())
+MID = tuple("th by es are at ou nd from ha st ti ly ed nt or wh ble he thre tion ea thth ing sh than thon ther thor thou thha des de la".split())
+TAIL = tuple("oner erha onin ering onhe anan onha onou thanea eriner oning onon erou erti aned anin onen onnt onst onti onat reou anti aner anha antion anre rere der onea onor die reen zu und au den ê ü ä ß éou".split())
+
+
+def drawn(n: int, sizes: tuple[int, ...], pools: tuple[tuple[str, ...], ...], seed: int = 42) -> dict[int, tuple[str, ...]]:
+    """``n`` seeded queries whose numbers of terms go through ``sizes``; each term comes from a pool drawn for it."""
+    rng = random.Random(seed)
+    out = {}
+    for q in range(1, n + 1):
+        terms: list[str] = []
+        while len(terms) < sizes[(q - 1) % len(sizes)]:
+            terms += [t for t in (rng.choice(rng.choice(pools)),) if t not in terms]
+        out[q] = tuple(terms)
+    return out
+
+
+def subsets(names: tuple[str, ...], n: int, least: int = 2, seed: int = 42) -> dict[int, tuple[str, ...]]:
+    """All of ``names`` as the first query, then seeded subsets."""
+    rng = random.Random(seed)
+    return {1: names} | {q: tuple(sorted(rng.sample(names, rng.randint(least, len(names) - 1)))) for q in range(2, n + 1)}
+
+
+TEXT = drawn(50, (2, 3, 4, 5), (HEAD, MID, TAIL))
+PARTS = drawn(
+    20, (2, 3, 4, 5),
+    (tuple(f"name:{w}" for w in "anvil blue bolt cold gear gizmo hot large new old plate red ring rod small widget".split()), tuple(f"type:{w}" for w in "STANDARD LARGE MEDIUM SMALL PROMO ECONOMY".split()), tuple(f"brand:Brand#{i}" for i in range(1, 26)), tuple(f"supp:{i}" for i in range(1, 11))),
+)
+YEARS = subsets(tuple(str(y) for y in range(1995, 2002)), 10)
+EVENTS = subsets(("click", "error", "purchase", "signup", "view"), 10)
+PRIORITIES = subsets(("1-URGENT", "2-HIGH", "3-MEDIUM", "4-NOT SPECIFIED", "5-LOW"), 10)
+#: For each number of lists five random choices among ten.
+OVERLAP = {10 * t + j: tuple(f"overlap:{i}" for i in sorted(random.Random(100 * t + j).sample(range(1, 11), t))) for t in range(2, 11) for j in range(5)}
+DIMS = 64
+VECTORS = {1: tuple(f"dim:{d}" for d in range(DIMS))} | {q: tuple(f"dim:{d}" for d in sorted(random.Random(q).sample(range(DIMS), 8))) for q in range(2, 6)}
 #: Edge cases: a list twice, an unknown list, one list alone.
 EDGES = {1: ("that", "that", "with"), 2: ("that", "no such word"), 3: ("this",)}
 
@@ -50,11 +76,17 @@ def text_lm(spark: SparkSession, sf_dir: str) -> ListIndex:
 
 
 def pages(spark: SparkSession, sf_dir: str) -> ListIndex:
-    """Page text with markup stripped."""
-    bare = table(spark, sf_dir, "pages").withColumn("body", F.regexp_replace("html", "<[^>]*>", " "))
+    """Page text without markup, scripts and styles."""
+    bare = table(spark, sf_dir, "pages").withColumn("body", F.regexp_replace("html", PAGE_MARKUP, " "))
     return build_text_index(bare, "page_id", "body")
 
 
+def turns(spark: SparkSession, sf_dir: str) -> ListIndex:
+    """Turns of conversations."""
+    each = table(spark, sf_dir, "conversations").select((F.col("conv_id") * 1_000 + F.col("turn")).alias("turn_id"), "text")
+    return build_text_index(each, "turn_id")
+
+
 def parts(spark: SparkSession, sf_dir: str) -> ListIndex:
     """Words of the name, type, brand and the set of suppliers of each part; an item's weight is its share of sold quantity."""
     lines = table(spark, sf_dir, "lineitem").groupBy("l_partkey").agg(F.collect_set(F.concat(F.lit("supp:"), F.col("l_suppkey").cast("string"))).alias("supps"), F.sum(F.round(F.col("l_quantity")).cast("bigint")).alias("sold"))
@@ -117,12 +149,13 @@ COLLECTIONS: dict[str, tuple[Callable[[SparkSession, str], ListIndex], dict]] =
     "priorities": (priorities, PRIORITIES),
     "vectors": (vectors, VECTORS),
     "overlap": (overlap, OVERLAP),
+    "turns": (turns, {q: TEXT[q] for q in range(1, 21)}),
     "zipf03": (lambda s, d: zipf_rescore(indexed(s, d, "text").lists, 0.3), TEXT),
     "zipf07": (lambda s, d: zipf_rescore(indexed(s, d, "text").lists, 0.7), TEXT),
     "zipf10": (lambda s, d: zipf_rescore(indexed(s, d, "text").lists, 1.0), TEXT),
 }
 
-COLLECTIONS |= {name: (lambda s, d, t=theta, m=share: overlap_by_mass(s, d, m, t), {5: OVERLAP[5]}) for name, (theta, share) in LONG.items()}
+COLLECTIONS |= {name: (lambda s, d, t=theta, m=share: overlap_by_mass(s, d, m, t), {q: lists for q, lists in OVERLAP.items() if q // 10 == 5}) for name, (theta, share) in LONG.items()}
 
 _INDEXED: dict[tuple, TopKIndex] = {}
 
