@@ -182,7 +182,8 @@ def _differing(rows: DataFrame, docs: DataFrame, id_col: str, text_col: str) ->
     needed = ask.select("id", "raw_hash").union(ask.select("lead_id", "lead_hash")).distinct()
     text = F.coalesce(F.col(text_col).cast("string"), F.lit(""))
     bodies = docs.select(F.col(id_col).alias("t_id"), F.xxhash64(text).alias("t_hash"), text.alias("body"))
-    texts = needed.join(bodies, F.col("id").eqNullSafe(F.col("t_id")) & (F.col("raw_hash") == F.col("t_hash"))).select("id", "raw_hash", "body").dropDuplicates(["id", "raw_hash"])
+    # sorted and merged at every size: what is asked for grows with the corpus and is no side to broadcast
+    texts = needed.hint("merge").join(bodies, F.col("id").eqNullSafe(F.col("t_id")) & (F.col("raw_hash") == F.col("t_hash"))).select("id", "raw_hash", "body").dropDuplicates(["id", "raw_hash"])
     def chunks(flat: Column) -> Column:
         last = F.greatest(F.floor((F.octet_length(flat) - 1) / COMPARED).cast("int"), F.lit(0))
         return F.transform(F.sequence(F.lit(0), last), lambda i: F.substring(flat, i * COMPARED + 1, F.lit(COMPARED)))
