@@ -35,22 +35,37 @@ def prediction(choice: DataFrame, found: DataFrame, kept: DataFrame) -> DataFram
     return rows.select("qid", "direct_pairs", (F.col("p_column") * F.col("d") * F.col("m")).alias("predicted_pairs"), "counted_pairs", (F.col("direct_pairs") - F.col("counted_pairs")).alias("saved"))
 
 
-def response_time(trace: DataFrame, clock: Clock = Clock(), sizes: Sizes = Sizes()) -> DataFrame:
-    """(method, ms): in each round of a query the slowest site counts; rounds and queries add up."""
+def at_sites(trace: DataFrame, site_map: DataFrame | None) -> DataFrame:
+    """``trace`` with site_id: the site that answers for a list under ``site_map`` (list_id, site_id), or a site for each list."""
+    if site_map is None:
+        return trace.withColumn("site_id", F.col("list_id"))
+    return trace.join(F.broadcast(site_map.select("list_id", F.col("site_id").cast("string").alias("site_id"))), "list_id")
+
+
+def response_time(trace: DataFrame, clock: Clock = Clock(), sizes: Sizes = Sizes(), site_map: DataFrame | None = None) -> DataFrame:
+    """(method, ms): in each round of a query the slowest site counts, with network, disk and processor, and the coordinator's own work on what it receives; rounds and queries add up."""
     seeks = F.sum("random_acc") + F.max(F.when(F.col("sorted_acc") > 0, 1).otherwise(0))
-    site = trace.groupBy("method", "qid", "round", "list_id").agg((net_ms(F.sum("bytes"), clock) + io_ms(seeks, F.sum("sorted_acc") * sizes.pair, clock)).alias("ms"))
-    return site.groupBy("method", "qid", "round").agg(F.max("ms").alias("ms")).groupBy("method").agg(F.sum("ms").alias("ms"))
+    work = (F.sum("sorted_acc") + F.sum("random_acc")) * clock.cpu_ms_per_entry
+    up = F.sum(F.when(F.col("direction") == "up", F.col("n_units")).otherwise(0))
+    site = at_sites(trace, site_map).groupBy("method", "qid", "round", "site_id").agg((net_ms(F.sum("bytes"), clock) + io_ms(seeks, F.sum("sorted_acc") * sizes.pair, clock) + work).alias("ms"), up.alias("got"))
+    rounds = site.groupBy("method", "qid", "round").agg((F.max("ms") + F.sum("got") * clock.cpu_ms_per_entry).alias("ms"))
+    return rounds.groupBy("method").agg(F.sum("ms").alias("ms"))
 
 
 def accesses(trace: DataFrame, clock: Clock = Clock()) -> DataFrame:
-    """(method, sorted_acc, random_acc, rounds, local_cost): local cost counts a random access as so many sorted ones."""
-    per_query = trace.groupBy("method", "qid").agg(F.sum("sorted_acc").alias("s"), F.sum("random_acc").alias("r"), F.max("round").alias("rounds"))
-    return per_query.groupBy("method").agg(F.sum("s").alias("sorted_acc"), F.sum("r").alias("random_acc"), F.sum("rounds").alias("rounds"), (F.sum("s") + F.sum("r") * F.lit(clock.random_to_sorted)).alias("local_cost"))
+    """(method, sorted_acc, random_acc, probe_acc, rounds, local_cost): local cost counts a random access as so many sorted ones.
+
+    ``random_acc`` counts every single-item look-up. ``probe_acc`` leaves out those for true scores of the
+    estimate in a sketch method's second round, as the published tables seem to.
+    """
+    told = F.when((F.col("msg_kind") == "true_scores") & (F.col("round") == 2), 0).otherwise(F.col("random_acc"))
+    per_query = trace.groupBy("method", "qid").agg(F.sum("sorted_acc").alias("s"), F.sum("random_acc").alias("r"), F.sum(told).alias("p"), F.max("round").alias("rounds"))
+    return per_query.groupBy("method").agg(F.sum("s").alias("sorted_acc"), F.sum("r").alias("random_acc"), F.sum("p").alias("probe_acc"), F.sum("rounds").alias("rounds"), (F.sum("s") + F.sum("r") * F.lit(clock.random_to_sorted)).alias("local_cost"))
 
 
-def site_load(trace: DataFrame) -> DataFrame:
-    """(method, list_id, bytes, sorted_acc, random_acc), with subtotals of each method (null list)."""
-    return trace.rollup("method", "list_id").agg(F.sum("bytes").alias("bytes"), F.sum("sorted_acc").alias("sorted_acc"), F.sum("random_acc").alias("random_acc")).where("method is not null")
+def site_load(trace: DataFrame, site_map: DataFrame | None = None) -> DataFrame:
+    """(method, site_id, bytes, sorted_acc, random_acc), with subtotals of each method (null site)."""
+    return at_sites(trace, site_map).rollup("method", "site_id").agg(F.sum("bytes").alias("bytes"), F.sum("sorted_acc").alias("sorted_acc"), F.sum("random_acc").alias("random_acc")).where("method is not null")
 
 
 def recall(result: DataFrame, truth: DataFrame) -> DataFrame:

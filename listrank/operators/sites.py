@@ -25,6 +25,11 @@ def pick_replica(site_map: DataFrame, queries: DataFrame, how: str = "first") ->
     return asked.withColumn("one", F.get("holders", nth.cast("int"))).select("qid", "list_id", "one.site_id", "one.replica")
 
 
+def coordinators(queries: DataFrame, sites: int) -> DataFrame:
+    """(qid, site_id): the site that coordinates a query; another for each query, so that no site coordinates all."""
+    return queries.select("qid").distinct().withColumn("site_id", family_hash(F.col("qid").cast("bigint"), ROUTE, F.lit(sites).cast("bigint")))
+
+
 def map_bytes(marks: DataFrame, lengths: DataFrame, cfg: Config, n_buckets: int) -> DataFrame:
     """(qid, list_id, marks, plain, entropy, sparse): bytes of a list's map as it is, at the entropy of its density, as positions.
 

@@ -7,12 +7,13 @@ running sums or halving, the SQL uses sets of bit positions, plain correlated su
 from __future__ import annotations
 
 import math
+import re
 
 from . import workloads as w
 from .functions.bloom import WORD
 from .functions.hashing import family_hash_sql
 from .operators.reduce import PLACE
-from .plans.config import UNITS, Config
+from .plans.config import UNITS, Clock, Config, Sizes
 from .plans.optimizer import cell_bits
 from .sources.generators import DRAW, ORDER
 
@@ -61,12 +62,13 @@ close AS (SELECT item_id, d, 1 - abs(x - a) / (max(x) OVER (PARTITION BY d) - mi
 entries AS (SELECT 'dim:' || (d - 1) AS list_id, item_id, greatest(1, floor(least(1.0, s) * {UNITS} + 0.5))::BIGINT AS score_u FROM close WHERE s > 0)"""
 
 
-def _overlap(k: int = 20, omega: int = 600, theta: float = 0.7) -> str:
+def _overlap(k: int = 20, omega: int | str = 600, theta: float = 0.7, ids: str = "SELECT DISTINCT p_partkey AS item_id FROM part") -> str:
     h = lambda i, size: family_hash_sql("item_id * 31 + l", i, str(size))
-    return f"""ids AS (SELECT DISTINCT p_partkey AS item_id FROM part),
+    size = omega - k if isinstance(omega, int) else f"({omega} - {k})"
+    return f"""ids AS ({ids}),
 first AS (SELECT item_id, row_number() OVER (ORDER BY h, item_id) AS base FROM (SELECT item_id, {h(ORDER, 1 << 30)} AS h FROM (SELECT item_id, 1 AS l FROM ids))),
 many AS (SELECT item_id, base, l FROM first, (SELECT unnest(range(2, 11)) AS l)),
-drawn AS (SELECT item_id, l, base, {k + 1} + {h(DRAW, omega - k)} AS v FROM many WHERE base <= {k}),
+drawn AS (SELECT item_id, l, base, {k + 1} + {h(DRAW, size)} AS v FROM many WHERE base <= {k}),
 nth AS (SELECT *, row_number() OVER (PARTITION BY l ORDER BY v, base) AS i FROM drawn),
 placed AS (SELECT item_id, l, i, i + max(v - i) OVER (PARTITION BY l ORDER BY i) AS rnk FROM nth),
 fill AS (SELECT item_id, l, row_number() OVER (PARTITION BY l ORDER BY h, item_id) AS f FROM (SELECT item_id, l, {h(ORDER, 1 << 30)} AS h FROM many WHERE base > {k})),
@@ -87,6 +89,15 @@ ENTRIES = {
     "vectors": _vectors,
     "overlap": _overlap,
 }
+def _long(theta: float, share: float) -> str:
+    """Overlap lists of the orders' ids; the overlap ends where a prefix holds the share of a list's mass."""
+    masses = f"SELECT i, sum(pow(i, -{theta}::DOUBLE)) OVER (ORDER BY i) AS run FROM (SELECT unnest(range(1, (SELECT count(DISTINCT o_orderkey) FROM orders) + 1)) AS i)"
+    return f"""masses AS MATERIALIZED ({masses}),
+depth AS MATERIALIZED (SELECT greatest({w.K + 1}, min(i)) AS omega FROM masses WHERE run >= {share} * (SELECT max(run) FROM masses) - 1e-9),
+""" + _overlap(w.K, "(SELECT omega FROM depth)", theta, "SELECT DISTINCT o_orderkey AS item_id FROM orders")
+
+
+ENTRIES |= {name: (lambda t=theta, m=share: _long(t, m)) for name, (theta, share) in w.LONG.items()}
 ZIPF = {"zipf03": 0.3, "zipf07": 0.7, "zipf10": 1.0}
 
 
@@ -97,22 +108,23 @@ def postings(name: str, n: int = 100) -> str:
 ranked AS (SELECT list_id, item_id, row_number() OVER (PARTITION BY list_id ORDER BY score_u DESC, item_id) AS rnk FROM entries),
 rescored AS (SELECT list_id, item_id, rnk, greatest(1, floor(pow(rnk, -{ZIPF[name]}::DOUBLE) * {UNITS} + 0.5))::BIGINT AS score_u FROM ranked),
 postings AS MATERIALIZED (SELECT list_id, item_id, score_u, rnk, ((score_u * {n} - 1) // {UNITS})::INT AS bucket FROM rescored)"""
-    rank = "rnk" if name == "overlap" else "row_number() OVER (PARTITION BY list_id ORDER BY score_u DESC, item_id)"
+    rank = "rnk" if name.startswith("overlap") else "row_number() OVER (PARTITION BY list_id ORDER BY score_u DESC, item_id)"
     return ENTRIES[name]() + f""",
 postings AS MATERIALIZED (SELECT list_id, item_id, score_u, {rank} AS rnk, ((score_u * {n} - 1) // {UNITS})::INT AS bucket FROM entries)"""
 
 
 def terms(queries: dict[int, tuple[str, ...]], k: int = w.K, weights: dict[str, int] | None = None, expanded: bool = False) -> str:
-    """asked and terms; ``expanded`` adds the four lists of highest lift to each query."""
+    """asked and terms; ``expanded`` adds the lists of highest lift to each query, about as many as it has, up to 18 in all."""
     rows = ", ".join(f"({q}, {k}, '{t}', {(weights or {}).get(t, 1)})" for q, ts in queries.items() for t in dict.fromkeys(ts))
     asked = f"asked(qid, k, list_id, weight) AS (VALUES {rows})"
     if expanded:
         asked = f"""plain(qid, k, list_id, weight) AS (VALUES {rows}),
+sizes AS (SELECT qid, least({w.MOST_LISTS} - count(*), count(*) * (1 + qid % 4) // 2) AS extra FROM plain GROUP BY qid),
 dfs AS (SELECT list_id, count(*) AS df FROM postings GROUP BY 1 HAVING count(*) >= 20),
 its AS (SELECT DISTINCT qid, item_id FROM postings JOIN plain USING (list_id)),
 met AS (SELECT qid, p.list_id, count(*) AS co FROM its JOIN postings p USING (item_id) WHERE (qid, p.list_id) NOT IN (SELECT (qid, list_id) FROM plain) GROUP BY 1, 2),
 best AS (SELECT qid, list_id, row_number() OVER (PARTITION BY qid ORDER BY co * 1000000 // df DESC, df DESC, list_id) AS nth FROM met JOIN dfs USING (list_id)),
-asked AS MATERIALIZED (SELECT * FROM plain UNION ALL SELECT qid, {k}, list_id, 1 FROM best WHERE nth <= 4)"""
+asked AS MATERIALIZED (SELECT * FROM plain UNION ALL SELECT qid, {k}, list_id, 1 FROM best JOIN sizes USING (qid) WHERE nth <= extra)"""
     return f"""{asked},
 terms AS (SELECT qid, k, list_id, weight, count(*) OVER (PARTITION BY qid) AS m, sum(weight) OVER (PARTITION BY qid) AS total_weight FROM asked WHERE list_id IN (SELECT list_id FROM postings))"""
 
@@ -298,3 +310,91 @@ thr AS MATERIALIZED (SELECT rounds.qid, rounds.r, sum(CASE WHEN rounds.r * ({bat
 items AS MATERIALIZED (SELECT qid, k, item_id, sum(score_u) AS total_u, min(r) AS r0 FROM mine GROUP BY 1, 2, 3),
 early AS (SELECT qid, k, item_id, total_u, greatest(r0, (SELECT min(r) FROM thr WHERE thr.qid = items.qid AND thr.t <= items.total_u)) AS e FROM items),
 stops AS MATERIALIZED (SELECT q.qid, coalesce((SELECT e FROM (SELECT e, row_number() OVER (ORDER BY e) AS nth FROM early x WHERE x.qid = q.qid AND e IS NOT NULL) WHERE nth = q.k), (SELECT max(r) FROM rounds x WHERE x.qid = q.qid)) AS stop FROM (SELECT DISTINCT qid, k FROM terms) q)"""
+
+
+def tagged(sql: str, tag: str) -> str:
+    """``sql`` with the names of its own steps ending in ``tag``, so that several methods' steps stand in one statement."""
+    own = re.findall(r"(?m)^(\w+) AS (?:MATERIALIZED )?\(", sql)
+    return re.sub(rf"\b({'|'.join(own)})\b(?!\()", rf"\1{tag}", sql)
+
+
+def traced(cfg: Config = Config()) -> str:
+    """trace (method, qid, round, list_id, up, kind, units, bytes, sorted_acc, random_acc) of all methods, after ``case``; with result_2, result_3, second_u and truth."""
+    z, bits_ = cfg.sizes, cell_bits(cfg.n_buckets, cfg.map_kind)
+    n = lambda rows, test="true": f"(SELECT count(*) FROM {rows} x WHERE x.qid = t.qid AND x.list_id = t.list_id AND {test})"
+
+    def say(method: str, round_: int, up: bool, kind: str, units: str, size: str, sorted_: str = "0", random_: str = "0", source: str = "shape t") -> str:
+        return f"SELECT '{method}' AS method, t.qid, {round_} AS round, t.list_id, {up} AS up, '{kind}' AS kind, ({units})::BIGINT AS units, ({size})::DOUBLE AS bytes, ({sorted_})::BIGINT AS sorted_acc, ({random_})::BIGINT AS random_acc FROM {source}"
+
+    def first(method: str) -> list[str]:
+        return [
+            say(method, 1, False, "start", "1", str(z.term + z.number)), say(method, 1, True, "topk", n("known"), f"{n('known')} * {z.pair}", n("known")),
+            say(method, 1, True, "high_bucket", "high", f"high * {4 * z.number} + ceil(bits / 8::DOUBLE)"), say(method, 1, True, "low_bucket", "low", f"low * {2 * z.number}"),
+        ]
+
+    with_b = "shape t JOIN lengths_3 USING (qid)"
+    columns_ = "(SELECT count(*) FROM cols_3 x WHERE x.qid = t.qid)"
+    rows = [
+        say("ship_all", 1, False, "start", "1", str(z.term + z.number)), say("ship_all", 1, True, "pairs", "n", f"n * {z.pair}", "n"),
+        *first("sketch2"), say("sketch2", 2, False, "cut", "1", str(z.number)), say("sketch2", 2, True, "pairs", n("found_2"), f"{n('found_2')} * {z.pair}", n("found_2", "x.rnk > x.k")),
+        *first("sketch3"),
+        say("sketch3", 2, False, "estimate", "k", f"(k + 2) * {z.number}"), say("sketch3", 2, True, "bitmap", "b", f"ceil(b * {bits_} / 8::DOUBLE)", n("found_3", "x.rnk > x.k"), source=with_b),
+        say("sketch3", 2, True, "true_scores", n("scores_3"), f"{n('scores_3')} * {z.pair}", "0", n("scores_3")),
+        say("sketch3", 3, False, "columns", columns_, f"least(ceil(b / 8::DOUBLE), {columns_} * {z.column})", source=with_b), say("sketch3", 3, True, "pairs", n("kept_3"), f"{n('kept_3')} * {z.pair}"),
+    ]
+    for method in ("uniform2", "uniform3"):
+        rows += [
+            say(method, 1, False, "start", "1", str(z.term + z.number)), say(method, 1, True, "topk", n("known_u"), f"{n('known_u')} * {z.pair}", n("known_u")),
+            say(method, 2, False, "cut", "1", str(z.number)), say(method, 2, True, "pairs", n("found_u"), f"{n('found_u')} * {z.pair}", n("found_u", "x.rnk > x.k")),
+        ]
+    rows += [say("uniform3", 3, False, "probe", n("looked_u"), f"{n('looked_u')} * {z.number}"), say("uniform3", 3, True, "true_scores", n("looked_u"), f"{n('looked_u')} * {z.number}", "0", n("looked_u"))]
+    rows += [
+        say("batched_ta", 1, False, "start", "1", str(z.term + z.number)),
+        f"SELECT 'batched_ta', qid, r, list_id, true, 'batch', count(*), count(*) * {z.pair}::DOUBLE, count(*), 0 FROM got GROUP BY qid, list_id, r",
+        f"SELECT 'batched_ta', qid, r0, list_id, true, 'probe', count(*), count(*) * {2 * z.number}::DOUBLE, 0, count(*) FROM looked GROUP BY qid, list_id, r0",
+    ]
+    return f"""shape AS MATERIALIZED (SELECT qid, k, m, list_id, sum(is_high::INT) AS high, sum((NOT is_high)::INT) AS low, coalesce(sum(bits), 0) AS bits, sum(freq) AS n FROM terms JOIN sketch USING (list_id) GROUP BY 1, 2, 3, 4),
+{exact(cfg)},
+{tagged(two(cfg), '_2')},
+{tagged(three(cfg), '_3')},
+{tagged(uniform(), '_u')},
+{tagged(threshold_test('k'), '_b')},
+got AS MATERIALIZED (SELECT x.* FROM mine_b x JOIN stops_b USING (qid) WHERE rnk <= k * stop),
+seen AS (SELECT qid, item_id, r0 FROM items_b JOIN stops_b USING (qid) WHERE r0 <= stop),
+looked AS (SELECT s.qid, s.r0, t.list_id FROM seen s JOIN terms t ON s.qid = t.qid LEFT JOIN got g ON g.qid = s.qid AND g.item_id = s.item_id AND g.list_id = t.list_id WHERE g.r IS NULL OR g.r > s.r0),
+trace AS MATERIALIZED ({' UNION ALL '.join(rows)})"""
+
+
+def timed(clock: Clock = Clock(), sizes: Sizes = Sizes(), site: str = "list_id") -> str:
+    """times (method, ms) from trace."""
+    over = f"greatest(0, sum(bytes) - {clock.packet}) * {8 * 1000 / clock.bits_per_s}"
+    return f"""site_times AS (SELECT method, qid, round, {site} AS site, sum(units) FILTER (up) AS got,
+  CASE WHEN sum(bytes) > 0 THEN {clock.round_trip_ms} + {over} ELSE 0 END + (sum(random_acc) + max((sorted_acc > 0)::INT)) * {clock.seek_ms} + sum(sorted_acc) * {sizes.pair} / {clock.disk_bytes_per_s / 1000} + (sum(sorted_acc) + sum(random_acc)) * {clock.cpu_ms_per_entry} AS ms FROM trace GROUP BY 1, 2, 3, 4),
+round_times AS (SELECT method, qid, round, max(ms) + coalesce(sum(got), 0) * {clock.cpu_ms_per_entry} AS ms FROM site_times GROUP BY 1, 2, 3),
+times AS (SELECT method, sum(ms)::DOUBLE AS ms FROM round_times GROUP BY 1)"""
+
+
+ACCESSES = """counted AS (SELECT method, sum(s)::BIGINT AS sorted_acc, sum(r)::BIGINT AS random_acc, sum(p)::BIGINT AS probe_acc, sum(rounds)::BIGINT AS rounds FROM
+  (SELECT method, qid, sum(sorted_acc) AS s, sum(random_acc) AS r, sum(CASE WHEN kind = 'true_scores' AND round = 2 THEN 0 ELSE random_acc END) AS p, max(round) AS rounds FROM trace GROUP BY 1, 2) GROUP BY 1)"""
+
+
+def judged(k: int = w.K) -> str:
+    """answers (method, qid, rank, item_id, total_u) and marks (method, recall, score_error, footrule), means over queries."""
+    gone = k + 1
+    return f"""answers AS (SELECT 'sketch2' AS method, * FROM result_2 UNION ALL SELECT 'sketch3', * FROM result_3 UNION ALL SELECT 'uniform2', * FROM second_u UNION ALL SELECT 'uniform3', * FROM truth UNION ALL SELECT 'batched_ta', * FROM truth),
+wanted AS (SELECT method, truth.* FROM truth, (SELECT DISTINCT method FROM answers)),
+caught AS (SELECT t.method, t.qid, count(r.item_id) / count(*)::DOUBLE AS recall FROM wanted t LEFT JOIN answers r ON r.method = t.method AND r.qid = t.qid AND r.item_id = t.item_id GROUP BY 1, 2),
+errors AS (SELECT t.method, t.qid, sum(abs(t.total_u - coalesce(r.total_u, 0))) / count(*) / min(t.total_u)::DOUBLE AS score_error FROM wanted t LEFT JOIN answers r ON r.method = t.method AND r.qid = t.qid AND r.rank = t.rank GROUP BY 1, 2),
+moved AS (SELECT coalesce(t.method, r.method) AS method, coalesce(t.qid, r.qid) AS qid, sum(abs(coalesce(t.rank, {gone}) - coalesce(r.rank, {gone}))) / {k}::DOUBLE AS footrule FROM wanted t FULL JOIN answers r ON r.method = t.method AND r.qid = t.qid AND r.item_id = t.item_id GROUP BY 1, 2),
+marks AS (SELECT method, avg(recall) AS recall, avg(score_error) AS score_error, avg(footrule) AS footrule FROM caught JOIN errors USING (method, qid) JOIN moved USING (method, qid) GROUP BY 1)"""
+
+
+def report(name: str, cfg: Config = Config(), expanded: bool = False) -> str:
+    return f"""{case(name, cfg, expanded=expanded)},
+{traced(cfg)},
+{timed(cfg.clock, cfg.sizes)},
+{ACCESSES},
+{judged()},
+costs AS (SELECT method, sum(bytes) AS bytes FROM trace GROUP BY 1)
+SELECT '{name}{"_expanded" if expanded else ""}' AS workload, method, bytes, round(ms, 3) AS ms, round(recall, 6) AS recall, round(score_error, 6) AS score_error, round(footrule, 6) AS footrule, sorted_acc, random_acc, probe_acc
+FROM costs JOIN times USING (method) JOIN counted USING (method) JOIN marks USING (method)"""

@@ -21,7 +21,7 @@ class Sizes:
 
 @dataclass(frozen=True)
 class Clock:
-    """Disk and network model; times in milliseconds."""
+    """Disk, network and processor model; times in milliseconds. The processor's share is a constant for each entry, so that it repeats."""
 
     seek_ms: float = 9.0
     disk_bytes_per_s: float = 8_000_000
@@ -29,6 +29,7 @@ class Clock:
     round_trip_ms: float = 150.0
     bits_per_s: float = 800_000
     random_to_sorted: float = 20.0
+    cpu_ms_per_entry: float = 0.001
 
 
 @dataclass(frozen=True)

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -77,8 +78,7 @@ POLICIES = {
     "sketch_n50": BASE.but(n_buckets=50),
 }
 for _name, _cfg in POLICIES.items():
-    if _cfg.n_buckets == 100:
-        add(_name, sketched(_cfg), f"WITH {o.postings('parts')},\n{o.sketch(_cfg)} {SKETCH}")
+    add(_name, sketched(_cfg), f"WITH {o.postings('parts', _cfg.n_buckets)},\n{o.sketch(_cfg, _cfg.n_buckets)} {SKETCH}")
 
 
 def other_form(form: str) -> Query:
@@ -290,21 +290,32 @@ n AS (SELECT t.qid, t.list_id, kind AS msg_kind, count(rnk) AS n_units, coalesce
 SELECT qid, list_id, msg_kind, n_units, n_units * {Sizes().pair} AS bytes, sorted_acc FROM n""")
 SHIPPED = f"""{o.case('text', filters=False)},
 lens AS (SELECT qid, list_id, count(p.item_id) AS n FROM terms JOIN postings p USING (list_id) GROUP BY 1, 2)"""
+#: One table's trace of all methods.
+ALL_TRACES = f"{CASE},\n{o.traced(BASE)}"
 add("bytes_ship_all", lambda s, d: measures.bytes_total(traced("text", ("ship_all",))(s, d)), f"{SHIPPED} SELECT 'ship_all' AS method, sum(n * {Sizes().pair} + {Sizes().term + Sizes().number})::DOUBLE AS bytes FROM lens")
-add("response_time_ship_all", lambda s, d: measures.response_time(traced("text", ("ship_all",))(s, d)).select("method", F.round("ms", 4).alias("ms")), f"""{SHIPPED},
-site AS (SELECT qid, n * {Sizes().pair} + {Sizes().term + Sizes().number} AS bytes, n FROM lens),
-cost AS (SELECT qid, max({Clock().round_trip_ms} + greatest(0, bytes - {Clock().packet}) * 0.01 + {Clock().seek_ms} + n * {Sizes().pair} / 8000.0) AS ms FROM site GROUP BY 1)
-SELECT 'ship_all' AS method, round(sum(ms)::DOUBLE, 4) AS ms FROM cost""")
-add("bytes", lambda s, d: measures.bytes_total(traced("text")(s, d)))
-add("response_time", lambda s, d: measures.response_time(traced("text")(s, d)))
+add("bytes", lambda s, d: measures.bytes_total(traced("text")(s, d)), f"{ALL_TRACES} SELECT method, sum(bytes) AS bytes FROM trace GROUP BY 1")
+add("response_time", lambda s, d: measures.response_time(traced("text")(s, d)).select("method", F.round("ms", 3).alias("ms")), f"{ALL_TRACES},\n{o.timed()} SELECT method, round(ms, 3) AS ms FROM times")
+SITES = 5
+
+
+def held_by(s: SparkSession, d: str, name: str = "text") -> DataFrame:
+    """(list_id, site_id): several lists at each of five sites."""
+    return w.indexed(s, d, name).sketch.select("list_id").distinct().withColumn("site_id", (F.length("list_id") + F.ascii("list_id")) % SITES)
+
+
+AT_SITE = f"(length(list_id) + ascii(list_id)) % {SITES}"
+SKETCHED = ("sketch2", "sketch3")
+add("response_time_sites", lambda s, d: measures.response_time(traced("text", SKETCHED)(s, d), site_map=held_by(s, d)).select("method", F.round("ms", 3).alias("ms")), f"{ALL_TRACES},\n{o.timed(site=AT_SITE)} SELECT method, round(ms, 3) AS ms FROM times WHERE method IN {SKETCHED}")
+add("site_load_shared", lambda s, d: measures.site_load(traced("text", SKETCHED)(s, d), held_by(s, d)), f"{ALL_TRACES} SELECT method, ({AT_SITE})::VARCHAR AS site_id, sum(bytes) AS bytes, sum(sorted_acc)::BIGINT AS sorted_acc, sum(random_acc)::BIGINT AS random_acc FROM trace WHERE method IN {SKETCHED} GROUP BY ROLLUP (method, 2) HAVING method IS NOT NULL")
+add("coordinators", lambda s, d: sites.coordinators(w.queries_of(s, "text"), SITES), f"WITH {o.postings('text')},\n{o.terms(w.TEXT)} SELECT DISTINCT qid, {o.family_hash_sql('qid', sites.ROUTE, str(SITES))} AS site_id FROM asked")
 add("accesses", lambda s, d: measures.accesses(traced("text", ("batched_ta",))(s, d)).select("method", "sorted_acc", "random_acc"), f"""{o.case('text', filters=False)},
 {o.threshold_test('k')},
 got AS (SELECT mine.* FROM mine JOIN stops USING (qid) WHERE rnk <= k * stop),
 seen AS (SELECT qid, item_id, r0 FROM items JOIN stops USING (qid) WHERE r0 <= stop),
 looked AS (SELECT s.qid, s.item_id, t.list_id FROM seen s JOIN terms t ON s.qid = t.qid LEFT JOIN got g ON g.qid = s.qid AND g.item_id = s.item_id AND g.list_id = t.list_id WHERE g.r IS NULL OR g.r > s.r0)
 SELECT 'batched_ta' AS method, (SELECT count(*) FROM got) AS sorted_acc, (SELECT count(*) FROM looked) AS random_acc""")
-add("access_report", lambda s, d: measures.accesses(traced("text")(s, d)))
-add("site_load", lambda s, d: measures.site_load(traced("text", ("ship_all",))(s, d)).select("method", "list_id", F.col("bytes").cast("bigint").alias("bytes"), "sorted_acc"), f"{SHIPPED} SELECT 'ship_all' AS method, list_id, sum(n * {Sizes().pair} + {Sizes().term + Sizes().number})::BIGINT AS bytes, sum(n)::BIGINT AS sorted_acc FROM lens GROUP BY ROLLUP (list_id)")
+add("access_report", lambda s, d: measures.accesses(traced("text")(s, d)), f"{ALL_TRACES},\n{o.ACCESSES} SELECT *, (sorted_acc + random_acc * {Clock().random_to_sorted})::DOUBLE AS local_cost FROM counted")
+add("site_load", lambda s, d: measures.site_load(traced("text", ("ship_all",))(s, d)).select("method", F.col("site_id").alias("list_id"), F.col("bytes").cast("bigint").alias("bytes"), "sorted_acc"), f"{SHIPPED} SELECT 'ship_all' AS method, list_id, sum(n * {Sizes().pair} + {Sizes().term + Sizes().number})::BIGINT AS bytes, sum(n)::BIGINT AS sorted_acc FROM lens GROUP BY ROLLUP (list_id)")
 
 
 def judged(pick: Callable[[DataFrame, DataFrame], DataFrame], method=methods.sketch2) -> Query:
@@ -317,23 +328,38 @@ add("score_error", judged(lambda r, t: measures.score_error(r, t).select("qid",
 add("footrule", judged(lambda r, t: measures.footrule(r, t, w.K)), f"{TRUTH} SELECT coalesce(t.qid, r.qid) AS qid, sum(abs(coalesce(t.rank, {w.K + 1}) - coalesce(r.rank, {w.K + 1})))::BIGINT AS footrule_sum, sum(abs(coalesce(t.rank, {w.K + 1}) - coalesce(r.rank, {w.K + 1}))) / {w.K}::DOUBLE AS footrule FROM truth t FULL JOIN result r ON r.qid = t.qid AND r.item_id = t.item_id GROUP BY 1")
 
 
-def report(name: str, cfg: Config = BASE) -> Query:
-    """(workload, method, bytes, ms, recall, score_error, footrule, sorted_acc, random_acc): a table of the experiments."""
+def report(name: str, cfg: Config = BASE, expand: bool = False) -> Query:
+    """(workload, method, bytes, ms, recall, score_error, footrule, sorted_acc, random_acc, probe_acc): a table of the experiments."""
 
     def run(s: SparkSession, d: str) -> DataFrame:
-        truth = stored(of(name, baselines.ship_all, cfg)(s, d).result)
-        runs = {m: of(name, f, cfg)(s, d) for m, f in COMPARED.items() if m != "ship_all"}
+        index, asked = w.indexed(s, d, name, cfg), w.queries_of(s, name)
+        if expand:
+            asked = stored(expand_queries(index.lists, asked, w.MOST_LISTS))
+        truth = stored(baselines.ship_all(index, asked, cfg=cfg).result)
+        # both sketch methods share their first round
+        explored = methods.first_round(index, asked, cfg)
+        runs = {"sketch2": methods.two_rounds(index, explored, cfg, "sketch2"), "sketch3": methods.three_rounds(index, explored, cfg, "sketch3")}
+        runs |= {m: f(index, asked, cfg=cfg) for m, f in COMPARED.items() if m not in (*SKETCHED, "ship_all")}
         trace = methods.union([stored(r.trace) for r in runs.values()])
-        cost = measures.bytes_total(trace).join(measures.response_time(trace), "method").join(measures.accesses(trace).select("method", "sorted_acc", "random_acc"), "method")
+        cost = measures.bytes_total(trace).join(measures.response_time(trace, cfg.clock, cfg.sizes), "method").join(measures.accesses(trace).select("method", "sorted_acc", "random_acc", "probe_acc"), "method")
         good = methods.union([measures.scorecard(stored(r.result), truth, cfg.k).withColumn("method", F.lit(m)) for m, r in runs.items()])
-        mean = good.groupBy("method").agg(*[F.avg(c).alias(c) for c in ("recall", "score_error", "footrule")])
-        return cost.join(mean, "method").select(F.lit(name).alias("workload"), "method", "bytes", F.round("ms", 3).alias("ms"), "recall", "score_error", "footrule", "sorted_acc", "random_acc")
+        mean = good.groupBy("method").agg(*[F.round(F.avg(c), 6).alias(c) for c in ("recall", "score_error", "footrule")])
+        label = f"{name}_expanded" if expand else name
+        return cost.join(mean, "method").select(F.lit(label).alias("workload"), "method", "bytes", F.round("ms", 3).alias("ms"), "recall", "score_error", "footrule", "sorted_acc", "random_acc", "probe_acc")
 
     return run
 
 
-for _name in ("overlap", "zipf07", "text", "parts", "years", "events"):
-    add(f"report_{_name}", report(_name))
+for _name in ("overlap", "zipf03", "zipf07", "zipf10", "text", "parts", "years", "events", "priorities", "vectors", "pages", "turns"):
+    add(f"report_{_name}", report(_name), o.report(_name))
+for _share in (0.05, 0.20):
+    for _name in ("text", "zipf07", "overlap"):
+        add(f"report_{_name}_mass{round(_share * 100):02d}", report(_name, BASE.but(high_share=_share)), o.report(_name, BASE.but(high_share=_share)))
+for _name in ("text", "zipf07"):
+    add(f"report_{_name}_expanded", report(_name, expand=True), o.report(_name, expanded=True))
+for _fpp in (0.1, 0.01, 0.001, 0.0001):
+    _cfg = BASE.but(fpp_round1=_fpp, fpp_round2=_fpp, hashes=min(8, BASE.but(fpp_round1=_fpp).h))
+    add(f"report_parts_fpp{round(-math.log10(_fpp))}", report("parts", _cfg), o.report("parts", _cfg))
 
 
 def rollup(s: SparkSession, d: str) -> DataFrame:
@@ -360,9 +386,9 @@ def by_terms(name: str, only: dict = PRICED) -> Query:
 
 for _name in ("text", "parts", "overlap"):
     add(f"bytes_by_terms_{_name}", by_terms(_name), f"{o.case(_name)},\n{o.three(BASE)},\n{o.priced(BASE)} SELECT m, method, sum(bytes) AS bytes FROM priced GROUP BY 1, 2")
-add("study_terms", by_terms("overlap", COMPARED))
+add("study_terms", by_terms("overlap", COMPARED), f"{o.case('overlap')},\n{o.traced(BASE)} SELECT m, method, sum(bytes) AS bytes FROM trace JOIN (SELECT DISTINCT qid, m FROM terms) USING (qid) GROUP BY 1, 2")
 for _name in w.LONG:
-    add(f"report_{_name}", report(_name))
+    add(f"report_{_name}", report(_name), o.report(_name))
 
 
 def predicted(s: SparkSession, d: str) -> DataFrame:

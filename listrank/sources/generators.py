@@ -70,8 +70,8 @@ def overlap_lists(ids: DataFrame, id_col: str, lists: int = 10, k: int = 20, ome
     return placed_index(every.select(F.concat(F.lit("overlap:"), F.col("l").cast("string")).alias("list_id"), "item_id", zipf_units(F.col("rnk"), theta).alias("score_u"), "rnk"), n_buckets)
 
 
-def expand_queries(index: ListIndex, queries: DataFrame, extra: int = 4, least_df: int = 20) -> DataFrame:
-    """``queries`` with the ``extra`` lists of highest lift among the items of each query's lists."""
+def expand_queries(index: ListIndex, queries: DataFrame, most: int = 18, least_df: int = 20) -> DataFrame:
+    """``queries`` with the lists of highest lift among the items of each query's lists: a half to twice as many as it has, up to ``most`` in all."""
     p = index.postings.select("list_id", "item_id")
     df = p.groupBy("list_id").agg(F.count(F.lit(1)).alias("df")).where(F.col("df") >= least_df)
     items = p.join(F.broadcast(queries.select("qid", "list_id")), "list_id").select("qid", "item_id").distinct()
@@ -79,9 +79,11 @@ def expand_queries(index: ListIndex, queries: DataFrame, extra: int = 4, least_d
     fresh = met.join(F.broadcast(queries.select("qid", "list_id")), ["qid", "list_id"], "left_anti").join(df, "list_id")
     lift = F.floor(F.col("co") * 1_000_000 / F.col("df"))
     order = Window.partitionBy("qid").orderBy(lift.desc(), F.col("df").desc(), "list_id")
-    more = fresh.withColumn("nth", F.row_number().over(order)).where(F.col("nth") <= extra)
-    head = queries.groupBy("qid").agg(F.max("k").alias("k"))
-    return queries.unionByName(more.join(F.broadcast(head), "qid").select("qid", "k", "list_id", F.lit(1).alias("weight")))
+    n = F.count(F.lit(1))
+    head = queries.groupBy("qid").agg(F.max("k").alias("k"), F.least(F.lit(most) - n, F.floor(n * (1 + F.col("qid") % 4) / 2)).alias("extra"))
+    # a literal bound first: every task keeps its best
+    more = fresh.withColumn("nth", F.row_number().over(order)).where(F.col("nth") <= most).join(F.broadcast(head), "qid").where(F.col("nth") <= F.col("extra"))
+    return queries.unionByName(more.select("qid", "k", "list_id", F.lit(1).alias("weight")))
 
 
 __all__ = ["expand_queries", "finish", "mass_position", "overlap_lists", "zipf_rescore"]

@@ -69,6 +69,11 @@ def finish(entries: DataFrame, n_buckets: int = 100) -> ListIndex:
     return ListIndex(full.withColumn("bucket", bucket_of(F.col("score_u"), n_buckets)).withColumn("slot", F.lit(0)), n_buckets)
 
 
+def rebucketed(index: ListIndex, n_buckets: int) -> ListIndex:
+    """The same lists under another number of buckets."""
+    return ListIndex(index.postings.withColumn("bucket", bucket_of(F.col("score_u"), n_buckets)), n_buckets, index.slots)
+
+
 def words(docs: DataFrame, id_col: str, text_col: str, min_len: int = MIN_WORD) -> DataFrame:
     """(item_id, term, n): lower-case runs of letters of any script, of at least ``min_len``."""
     plain = F.regexp_replace(F.lower(F.col(text_col)), r"[^\p{L}]+", " ")

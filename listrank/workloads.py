@@ -11,10 +11,12 @@ from pyspark.sql import functions as F
 from .plans.config import Config
 from .plans.methods import TopKIndex, prepare
 from .sources.generators import mass_position, overlap_lists, zipf_rescore
-from .sources.indexes import ListIndex, build_attribute_index, build_measure_index, build_similarity_index, build_text_index
+from .sources.indexes import ListIndex, build_attribute_index, build_measure_index, build_similarity_index, build_text_index, rebucketed
 from .sources.store import stored, stored_index
 
 K = 20
+#: Lists that an expanded query has at most.
+MOST_LISTS = 18
 #: What is no text of a page.
 PAGE_MARKUP = r"(?is)<script.*?</script>|<style.*?</style>|<[^>]*>"
 #: Words of the four languages by how many documents hold them: many, some, few.
@@ -166,7 +168,7 @@ def indexed(spark: SparkSession, sf_dir: str, name: str, cfg: Config = Config())
     if key not in _INDEXED:
         same = (spark.sparkContext.applicationId, sf_dir, name)
         lists = next((i.lists for k, i in _INDEXED.items() if k[:3] == same and i.lists.n_buckets == cfg.n_buckets), None)
-        lists = lists or stored_index(COLLECTIONS[name][0](spark, sf_dir))
+        lists = lists or stored_index(rebucketed(COLLECTIONS[name][0](spark, sf_dir), cfg.n_buckets))
         made = prepare(lists, cfg)
         sketch = stored(made.sketch)
         _INDEXED[key] = TopKIndex(lists, sketch, stored(prepare_filters(lists, sketch, cfg)), cfg)
