@@ -9,9 +9,18 @@ from ..plans.config import UNITS, Config
 from ..sources.indexes import ListIndex, slot_of
 
 
-def cuts(terms: DataFrame, limits: DataFrame, cfg: Config, n_buckets: int) -> DataFrame:
-    """``terms`` with t_hat, divisor (an entry is a candidate if score_u * divisor > t_hat) and the cut's bucket."""
+def cuts(terms: DataFrame, limits: DataFrame, cfg: Config, n_buckets: int, sketch: DataFrame) -> DataFrame:
+    """``terms`` with t_hat, divisor (an entry is a candidate if score_u * divisor > t_hat) and the cut's bucket.
+
+    Equi-width edges follow from the bucket number; under other forms the cut's bucket is the lowest whose
+    upper edge lies above the cut.
+    """
     divisor = F.col("total_weight") if cfg.agg == "wsum" else F.col("m") if cfg.agg == "sum" else F.lit(1).cast("bigint")
+    if cfg.hist_form != "equiwidth":
+        full = terms.join(limits.select("qid", "t_hat"), "qid").withColumn("divisor", divisor.cast("bigint"))
+        edges = sketch.join(F.broadcast(full.select("qid", "list_id", "t_hat", "divisor")), "list_id").where(F.col("ub_u") * F.col("divisor") > F.col("t_hat"))
+        lowest = edges.groupBy("qid", "list_id").agg(F.min("bucket").alias("cut_bucket"))
+        return full.join(lowest, ["qid", "list_id"], "left").fillna(n_buckets - 1, ["cut_bucket"])
     bucket = F.floor((F.col("t_hat") * n_buckets - 1) / (F.col("divisor") * F.lit(UNITS)))
     return terms.join(limits.select("qid", "t_hat"), "qid").withColumn("divisor", divisor.cast("bigint")).withColumn("cut_bucket", F.greatest(F.lit(0), F.least(F.lit(n_buckets - 1), bucket)).cast("int"))
 

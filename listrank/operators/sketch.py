@@ -64,9 +64,9 @@ def choose_high(hist: DataFrame, policy: str = "mass", share: float = 0.10) -> D
     return hist.join(first, "list_id", "left").withColumn("is_high", F.col("bucket") >= F.coalesce("lowest", F.lit(0))).drop("lowest")
 
 
-def build_sketch(index: ListIndex, cfg: Config, form: str = "equiwidth") -> DataFrame:
-    """Histogram, high buckets and their filter sizes (bits; null for low buckets)."""
-    high = choose_high(histogram(index, form), cfg.high_policy, cfg.high_share)
+def build_sketch(index: ListIndex, cfg: Config) -> DataFrame:
+    """Histogram, high buckets and their filter sizes (bits; null for low buckets); the buckets of ``index`` are those of the configured form."""
+    high = choose_high(histogram(index, cfg.hist_form), cfg.high_policy, cfg.high_share)
     return high.withColumn("bits", F.when(F.col("is_high"), bloom_bits_column(F.col("freq"), cfg.fpp_round1, cfg.h)))
 
 

@@ -101,8 +101,14 @@ ENTRIES |= {name: (lambda t=theta, m=share: _long(t, m)) for name, (theta, share
 ZIPF = {"zipf03": 0.3, "zipf07": 0.7, "zipf10": 1.0}
 
 
-def postings(name: str, n: int = 100) -> str:
+FORMS = {"equidepth": "({n} - 1 - ((rnk - 1) * {n}) // count(*) OVER (PARTITION BY list_id))::INT", "log": f"greatest(0, {{n}} - 1 - floor(log2({UNITS}::DOUBLE / score_u) * {{n}} / 20))::INT"}
+
+
+def postings(name: str, n: int = 100, form: str = "equiwidth") -> str:
     """CTEs up to postings (list_id, item_id, score_u, rnk, bucket)."""
+    if form != "equiwidth":
+        plain = re.sub(r"\bpostings AS MATERIALIZED", "wide_postings AS", postings(name, n))
+        return f"{plain},\npostings AS MATERIALIZED (SELECT * REPLACE ({FORMS[form].format(n=n)} AS bucket) FROM wide_postings)"
     if name in ZIPF:
         return ENTRIES["text"]() + f""",
 ranked AS (SELECT list_id, item_id, row_number() OVER (PARTITION BY list_id ORDER BY score_u DESC, item_id) AS rnk FROM entries),
@@ -142,6 +148,11 @@ devs AS (SELECT l.list_id, lowest, n, sum(CASE WHEN h.bucket < lowest THEN h.fre
 starts AS (SELECT list_id, max(lowest) AS lowest FROM devs WHERE dev <= {cfg.high_share * UNITS}::DOUBLE * n GROUP BY 1),
 chosen AS (SELECT h.*, bucket >= coalesce(lowest, 0) AS is_high FROM hist h LEFT JOIN starts USING (list_id))"""
     bits = f"greatest(1, ceil(freq * {-cfg.h / math.log(1 - cfg.fpp_round1 ** (1 / cfg.h))!r}::DOUBLE))::BIGINT"
+    if cfg.hist_form != "equiwidth":
+        return f"""plain_hist AS (SELECT list_id, bucket, count(*) AS freq, sum(score_u)::BIGINT AS sum_u, max(score_u) AS ub_u, ((2 * sum(score_u) + count(*)) // (2 * count(*)))::BIGINT AS avg_u FROM postings GROUP BY 1, 2),
+hist AS (SELECT *, coalesce(lag(ub_u) OVER (PARTITION BY list_id ORDER BY bucket), 0)::BIGINT AS lb_u FROM plain_hist),
+{chosen},
+sketch AS MATERIALIZED (SELECT *, CASE WHEN is_high THEN {bits} END AS bits FROM chosen)"""
     return f"""hist AS (SELECT list_id, bucket, bucket * {width}::BIGINT AS lb_u, (bucket + 1) * {width}::BIGINT AS ub_u, count(*) AS freq, sum(score_u)::BIGINT AS sum_u, ((2 * sum(score_u) + count(*)) // (2 * count(*)))::BIGINT AS avg_u FROM postings GROUP BY 1, 2),
 {chosen},
 sketch AS MATERIALIZED (SELECT *, CASE WHEN is_high THEN {bits} END AS bits FROM chosen)"""
@@ -174,6 +185,9 @@ def explored(cfg: Config, n: int = 100) -> str:
     score = "coalesce(hit_u, low_u, 0)"
     capped = f"least({score}, coalesce(last_u, {score}), CASE WHEN hit_u IS NULL THEN coalesce(floor_u, {score}) ELSE {score} END)" if cfg.cap_imputed else score
     divisor = {"sum": "m", "wsum": "total_weight"}.get(cfg.agg, "1")
+    cut_at = f"greatest(0, least({n - 1}, CASE WHEN t_hat * {n} - 1 < 0 THEN -1 ELSE (t_hat * {n} - 1) // (divisor * {UNITS}) END))"
+    if cfg.hist_form != "equiwidth":
+        cut_at = f"coalesce((SELECT min(s.bucket) FROM sketch s WHERE s.list_id = t.list_id AND s.ub_u * t.divisor > t.t_hat), {n - 1})"
     return f"""known AS MATERIALIZED (SELECT qid, k, list_id, weight, m, total_weight, item_id, score_u, bucket, rnk FROM postings JOIN terms USING (list_id) WHERE rnk <= k),
 missing AS (SELECT s.qid, t.list_id, s.item_id FROM (SELECT DISTINCT qid, item_id FROM known) s JOIN terms t ON s.qid = t.qid WHERE NOT EXISTS (SELECT 1 FROM known x WHERE x.qid = s.qid AND x.list_id = t.list_id AND x.item_id = s.item_id)),
 keys AS (SELECT qid, list_id, bucket, item_id, bits FROM missing JOIN (SELECT list_id, bucket, bits FROM sketch WHERE is_high) USING (list_id)),
@@ -185,8 +199,8 @@ floors AS (SELECT list_id, min(lb_u) AS floor_u FROM sketch WHERE is_high GROUP
 imputed AS MATERIALIZED (SELECT qid, list_id, item_id, ({capped})::BIGINT AS score_u, hit_u IS NULL AS is_low FROM missing LEFT JOIN valued USING (qid, list_id, item_id) LEFT JOIN lowest USING (list_id) LEFT JOIN lasts USING (qid, list_id) LEFT JOIN floors USING (list_id)),
 guessed AS (SELECT qid, k, item_id, {total(cfg)} AS total_u FROM (SELECT qid, list_id, item_id, score_u FROM known UNION ALL SELECT qid, list_id, item_id, score_u FROM imputed) JOIN terms USING (qid, list_id) GROUP BY 1, 2, 3),
 estimate AS MATERIALIZED ({ranked('guessed')}),
-limits AS MATERIALIZED (SELECT *, greatest(0, least({n - 1}, CASE WHEN t_hat * {n} - 1 < 0 THEN -1 ELSE (t_hat * {n} - 1) // (divisor * {UNITS}) END))::INT AS cut_bucket
-  FROM (SELECT t.*, coalesce((SELECT total_u FROM estimate e WHERE e.qid = t.qid AND e.rank = t.k), 0)::BIGINT AS t_hat, {divisor}::BIGINT AS divisor FROM terms t))"""
+limits AS MATERIALIZED (SELECT *, ({cut_at})::INT AS cut_bucket
+  FROM (SELECT t.*, coalesce((SELECT total_u FROM estimate e WHERE e.qid = t.qid AND e.rank = t.k), 0)::BIGINT AS t_hat, {divisor}::BIGINT AS divisor FROM terms t) t)"""
 
 
 def final(cfg: Config, parts: list[str]) -> str:
@@ -208,7 +222,7 @@ FILLS = "fills AS (SELECT qid, list_id, item_id, score_u FROM imputed i WHERE NO
 
 
 def two(cfg: Config) -> str:
-    found = f"found AS MATERIALIZED (SELECT qid, list_id, item_id, score_u, rnk, k FROM postings JOIN limits USING (list_id) WHERE {ABOVE}),\n"
+    found = f"found AS MATERIALIZED (SELECT qid, list_id, item_id, score_u, rnk, k FROM postings JOIN limits USING (list_id) WHERE {ABOVE}{'' if cfg.resend else ' AND rnk > k'}),\n"
     if cfg.final_fill == "sketch":
         return f"{found}{FILLS},\n" + final(cfg, ["known", "found", "fills"])
     return found + final(cfg, ["known", "found"])
@@ -279,7 +293,7 @@ priced AS (SELECT 'ship_all' AS method, qid, m, (n * {size.pair} + lists * {size
 
 def case(name: str, cfg: Config = Config(), k: int = w.K, queries: dict | None = None, weights: dict[str, int] | None = None, filters: bool = True, expanded: bool = False) -> str:
     """Everything before a method's own steps."""
-    steps = [postings(name, cfg.n_buckets), terms(queries or w.COLLECTIONS[name][1], k, weights, expanded), sketch(cfg, cfg.n_buckets)]
+    steps = [postings(name, cfg.n_buckets, cfg.hist_form), terms(queries or w.COLLECTIONS[name][1], k, weights, expanded), sketch(cfg, cfg.n_buckets)]
     if filters:
         # only the lists that a query names are filtered in: others are never probed
         steps.append("own_postings AS (SELECT * FROM postings WHERE list_id IN (SELECT list_id FROM terms))")

@@ -49,7 +49,7 @@ def uniform3(index: TopKIndex, queries: DataFrame, cfg: Config | None = None, la
     terms = stored(bind(queries, index.sketch))
     known = stored(explore.top_entries(index.lists, index.sketch, terms, most))
     partial = rank_totals(partial_of(known), most)
-    limits = stored(cuts(terms, explore.threshold(terms, partial), cfg, n))
+    limits = stored(cuts(terms, explore.threshold(terms, partial), cfg, n, index.sketch))
     # from the cut's bucket; at a bucket's edge an equal score lies one bucket lower
     wide = limits.withColumn("cut_bucket", F.greatest(F.lit(0), F.col("cut_bucket") - 1))
     found = scan(index.lists, wide).where(above(strict=False))

@@ -37,6 +37,7 @@ class Config:
     k: int = 20
     agg: str = "sum"  # sum, wsum, max, min
     n_buckets: int = 100
+    hist_form: str = "equiwidth"  # equiwidth, equidepth, log
     high_policy: str = "mass"  # mass, docs, error
     high_share: float = 0.10
     fpp_round1: float = 0.004
@@ -55,6 +56,7 @@ class Config:
     empty_bound: str = "zero"  # zero, cut
     final_fill: str = "received"  # received, sketch
     refine_estimate: bool = False
+    resend: bool = True  # the two-round form sends again what its first round has sent
     goal: str = "bytes"  # bytes, latency, mix
     mix_weight: float = 0.5
     linear_hash: bool = False

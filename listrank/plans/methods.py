@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 from ..operators import explore, reduce
 from ..operators.cut import above, cuts, scan
 from ..operators.retrieve import final
-from ..operators.sketch import build_filters, build_sketch
+from ..operators.sketch import build_filters, build_sketch, rebucket
 from ..sources.indexes import ListIndex
 from ..sources.store import stored
 from .config import Config
@@ -52,7 +52,9 @@ class TopKRun:
 
 
 def prepare(lists: ListIndex, cfg: Config = Config()) -> TopKIndex:
-    """Sketches and filters of all lists, made once."""
+    """Sketches and filters of all lists, made once; postings are put into the buckets of the configured histogram form."""
+    if cfg.hist_form != "equiwidth":
+        lists = ListIndex(rebucket(lists, cfg.hist_form), lists.n_buckets, lists.slots)
     sketch = build_sketch(lists, cfg)
     return TopKIndex(lists, sketch, build_filters(lists, sketch, cfg), cfg)
 
@@ -102,7 +104,7 @@ def first_round(index: TopKIndex, queries: DataFrame, cfg: Config) -> Explored:
     known = stored(explore.top_entries(index.lists, index.sketch, terms, most))
     imputed = stored(explore.impute(index.sketch, index.filters, terms, known, cfg))
     estimate = stored(explore.estimates(terms, known, imputed, cfg, most))
-    limits = stored(cuts(terms, explore.threshold(terms, estimate), cfg, index.lists.n_buckets))
+    limits = stored(cuts(terms, explore.threshold(terms, estimate), cfg, index.lists.n_buckets, index.sketch))
     return Explored(terms, known, imputed, estimate, limits, most)
 
 
@@ -122,6 +124,8 @@ def first_round_trace(index: TopKIndex, e: Explored, cfg: Config, method: str) -
 
 def two_rounds(index: TopKIndex, e: Explored, cfg: Config, method: str) -> TopKRun:
     found = scan(index.lists, e.limits).where(above())
+    if not cfg.resend:
+        found = found.where("rnk > k")
     result = final(e.terms, [e.known, found], cfg, e.most) if cfg.final_fill == "received" else final(e.terms, [e.known, found, _filled(e, found)], cfg, e.most)
 
     def trace() -> DataFrame:
@@ -150,7 +154,7 @@ def three_rounds(index: TopKIndex, e: Explored, cfg: Config, method: str) -> Top
     limits = e.limits
     if cfg.refine_estimate:  # the true scores replace imputed ones; sites keep the cut they were told
         better = explore.threshold(e.terms, explore.rank_totals(union([e.known.select("qid", "list_id", "item_id", "score_u"), scores]).distinct().join(F.broadcast(e.terms), ["qid", "list_id"]).groupBy("qid", "k", "item_id").agg(explore.combined(cfg).alias("total_u")), e.most))
-        limits = cuts(e.terms, better, cfg, n)
+        limits = cuts(e.terms, better, cfg, n, index.sketch)
     lengths = stored(reduce.map_lengths(e.limits, index.sketch, e.known, found, cfg))
     marks = reduce.maps(found, lengths, cfg)
     known = e.known

@@ -5,10 +5,11 @@ from __future__ import annotations
 import math
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import oracles as o
+from . import sqlapi
 from . import workloads as w
 from .operators import explore, measures, reduce, sites, sketch
 from .plans import baselines, methods, optimizer, tuner
@@ -241,6 +242,9 @@ got AS (SELECT qid, k, item_id, sum(score_u) AS total_u FROM mine JOIN stop USIN
 add("nra_local", lambda s, d: ranking(of("text", baselines.nra_local)(s, d)), f"{NRA} {o.ranked('got').replace('rank, item_id, total_u FROM', 'rank::INT AS rank, item_id, total_u::BIGINT AS total_u FROM', 1)}")
 add("nra_depth", lambda s, d: of("text", baselines.nra_local)(s, d).frames["depths"].select("qid", "depth"), f"{NRA} SELECT qid, depth::INT AS depth FROM stop")
 add("nra_pruned", lambda s, d: ranking(of("text", baselines.nra_pruned)(s, d)))
+BATCHED_NRA = NRA.replace("unnest(range(1, max(n) + 1)) AS depth", "unnest(range(k, (max(n) + k - 1) // k * k + 1, k)) AS depth")
+add("batched_ta_no_probe", lambda s, d: ranking(of("text", baselines.batched_ta, probe="none")(s, d)), f"{BATCHED_NRA} {o.ranked('got').replace('rank, item_id, total_u FROM', 'rank::INT AS rank, item_id, total_u::BIGINT AS total_u FROM', 1)}")
+add("no_probe_depth", lambda s, d: of("text", baselines.batched_ta, probe="none")(s, d).frames["depths"].select("qid", "rounds"), f"{BATCHED_NRA} SELECT qid, (max(depth) // max(k))::INT AS rounds FROM stop JOIN (SELECT DISTINCT qid, k FROM terms) USING (qid) GROUP BY 1")
 for _tag, _batch in (("k", "k"), ("1", "1"), ("100", "100")):
     add(f"stop_round_{_tag}", lambda s, d, b=_batch: of("text", baselines.batched_ta, batch=b)(s, d).frames["stops"], f"{o.case('text', filters=False)},\n{o.threshold_test(_batch)} SELECT qid, stop::INT AS stop FROM stops")
 
@@ -252,6 +256,13 @@ VARIANTS = {
     "sketch3_mass_05": BASE.but(high_share=0.05),
     "sketch3_mass_20": BASE.but(high_share=0.20),
 }
+NO_RESEND = BASE.but(resend=False)
+add("sketch2_no_resend", lambda s, d: ranking(of("text", methods.sketch2, NO_RESEND)(s, d)), ORACLES["sketch2"])
+add("bytes_no_resend", lambda s, d: measures.bytes_total(of("text", methods.sketch2, NO_RESEND)(s, d).trace), f"{o.case('text', NO_RESEND)},\n{o.traced(NO_RESEND)} SELECT method, sum(bytes) AS bytes FROM trace WHERE method = 'sketch2' GROUP BY 1")
+for _form in ("equidepth", "log"):
+    _cfg = BASE.but(hist_form=_form)
+    add(f"sketch2_{_form}", lambda s, d, c=_cfg: ranking(of("text", methods.sketch2, c)(s, d)), f"{o.case('text', _cfg)},\n{o.two(_cfg)} {RESULT} result")
+    add(f"sketch3_{_form}", lambda s, d, c=_cfg: ranking(of("text", methods.sketch3, c)(s, d)), f"{o.case('text', _cfg)},\n{o.three(_cfg)} {RESULT} result")
 for _name, _cfg in VARIANTS.items():
     add(_name, lambda s, d, c=_cfg: ranking(of("text", methods.sketch3, c)(s, d)), f"{o.case('text', _cfg)},\n{o.three(_cfg)} {RESULT} result")
 REFINED, FILLED = BASE.but(refine_estimate=True), BASE.but(final_fill="sketch")
@@ -490,6 +501,45 @@ def monitored(s: SparkSession, d: str) -> DataFrame:
 
 add("streaming_topk", monitored, ORACLES["sketch2_events"])
 
+STAMP = "yyyy-MM-dd HH:mm:ss"
+
+
+def amount() -> Column:
+    return F.round(F.abs("value") * 10_000)
+
+
+def streamed(make: Callable[[DataFrame], DataFrame], mode: str = "complete") -> Query:
+    """The events table through a stream."""
+    return lambda s, d: monitor.drain(make(monitor.event_stream(s, d, "events.parquet", w.table(s, d, "events").schema)), mode)
+
+
+def started(span: str) -> Callable[[DataFrame], DataFrame]:
+    return lambda sums: sums.select(F.date_format(f"{span}.start", STAMP).alias("started"), F.date_format(f"{span}.end", STAMP).alias("ended"), "list_id", "item_id", "a")
+
+
+EVENT_ROWS = "ev AS (SELECT ts, user_id AS item_id, event_type AS list_id, round(abs(value) * 10000)::BIGINT AS v FROM events)"
+STARTED = "strftime(started, '%Y-%m-%d %H:%M:%S') AS started, strftime({end}, '%Y-%m-%d %H:%M:%S') AS ended, list_id, item_id, sum(v)::BIGINT AS a"
+add("stream_tumbling", streamed(lambda e: started("window")(monitor.windowed_sums(e, "user_id", "event_type", amount()))), f"WITH {EVENT_ROWS}, cut AS (SELECT *, date_trunc('hour', ts) AS started FROM ev) SELECT {STARTED.format(end='started + INTERVAL 1 HOUR')} FROM cut GROUP BY started, list_id, item_id")
+add("stream_sliding", streamed(lambda e: started("window")(monitor.windowed_sums(e, "user_id", "event_type", amount(), "2 hours", "1 hour"))), f"WITH {EVENT_ROWS}, cut AS (SELECT *, date_trunc('hour', ts) - INTERVAL 1 HOUR * unnest([0, 1]) AS started FROM ev) SELECT {STARTED.format(end='started + INTERVAL 2 HOUR')} FROM cut GROUP BY started, list_id, item_id")
+add("stream_sessions", streamed(lambda e: started("session_window")(monitor.session_sums(e, "user_id", "event_type", amount(), "6 hours"))), f"""WITH {EVENT_ROWS},
+opened AS (SELECT *, CASE WHEN ts - lag(ts) OVER (PARTITION BY item_id, list_id ORDER BY ts) <= INTERVAL 6 HOUR THEN 0 ELSE 1 END AS fresh FROM ev),
+numbered AS (SELECT *, sum(fresh) OVER (PARTITION BY item_id, list_id ORDER BY ts RANGE BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS nth FROM opened),
+cut AS (SELECT *, min(ts) OVER (PARTITION BY item_id, list_id, nth) AS started, max(ts) OVER (PARTITION BY item_id, list_id, nth) + INTERVAL 6 HOUR AS last FROM numbered)
+SELECT {STARTED.format(end='last')} FROM cut GROUP BY started, last, list_id, item_id""")
+add("stream_interval_join", streamed(lambda e: monitor.interval_join(e.where("event_type = 'view'"), e.where("event_type = 'purchase'"), "user_id", "2 hours").select("l_event", "r_event"), "append"), "SELECT l.event_id AS l_event, r.event_id AS r_event FROM events l JOIN events r ON l.user_id = r.user_id AND r.ts >= l.ts AND r.ts <= l.ts + INTERVAL 2 HOUR WHERE l.event_type = 'view' AND r.event_type = 'purchase'")
+
+
+def by_sql(s: SparkSession, d: str) -> DataFrame:
+    """A top-k answer joined, in SQL, with the lists that hold its items."""
+    index = w.indexed(s, d, "text")
+    sqlapi.register(index, "own_")
+    sqlapi.topk(s, index, "sketch2", ["that", "with"], w.K, view="own_best")
+    return s.sql("SELECT b.rank, b.item_id, b.total_u, count(*) AS lists FROM own_best b JOIN own_postings p ON p.item_id = b.item_id GROUP BY b.rank, b.item_id, b.total_u")
+
+
+SURFACE = {1: ("that", "with")}
+add("sql_surface", by_sql, f"{o.case('text', queries=SURFACE)},\n{o.two(BASE)} SELECT b.rank::INT AS rank, b.item_id, b.total_u::BIGINT AS total_u, count(*) AS lists FROM result b JOIN postings p ON p.item_id = b.item_id GROUP BY 1, 2, 3")
+
 
 def queries() -> dict[str, Query]:
     return dict(QUERIES)

@@ -9,7 +9,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..plans.config import UNITS
@@ -126,3 +126,11 @@ def build_similarity_index(vectors: DataFrame, id_col: str, vector_col: str, anc
     close = 1 - F.abs(F.col("x") - F.element_at(target, F.col("d") + 1)) / F.col("range")
     scored = each.join(F.broadcast(spread), "d").withColumn("s", close).where("s > 0")
     return finish(scored.select(F.concat(F.lit("dim:"), F.col("d").cast("string")).alias("list_id"), "item_id", units(F.least(F.lit(1.0), F.col("s"))).alias("score_u")), n_buckets)
+
+
+def import_lists(spark: SparkSession, path: str, form: str = "parquet", n_buckets: int = 100) -> ListIndex:
+    """Lists from files of (list_id, item_id, score) in any of Spark's forms (parquet, csv, json, orc); scores outside (0, 1] and null ids are left out."""
+    raw = spark.read.schema("list_id string, item_id bigint, score double").format(form).load(path)
+    good = raw.where("list_id is not null and item_id is not null and score > 0 and score <= 1")
+    best = good.groupBy("list_id", "item_id").agg(F.max("score").alias("score"))
+    return finish(best.select("list_id", "item_id", units(F.col("score")).alias("score_u")), n_buckets)

@@ -11,6 +11,7 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..sources.files import shared_dir
 from ..sources.indexes import ListIndex, build_measure_index
 
 
@@ -44,11 +45,20 @@ def interval_join(left: DataFrame, right: DataFrame, key: str, within: str = "15
 
 
 def drain(frame: DataFrame, mode: str = "complete") -> DataFrame:
-    """All that is there now, through the stream into a memory table."""
-    name = f"drained_{uuid.uuid4().hex}"
-    query = frame.writeStream.outputMode(mode).format("memory").queryName(name).trigger(availableNow=True).start()
+    """All that is there now, through the stream into files of the shared folder; nothing comes to the driver."""
+    spark = frame.sparkSession
+    path = f"{shared_dir(spark)}/listrank-streams/{uuid.uuid4().hex}"
+    spark.createDataFrame([], frame.schema).write.parquet(f"{path}/rows")
+    how = "overwrite" if mode == "complete" else "append"
+    query = (
+        frame.writeStream.outputMode(mode)
+        .foreachBatch(lambda rows, _: rows.write.mode(how).parquet(f"{path}/rows"))
+        .option("checkpointLocation", f"{path}/state")
+        .trigger(availableNow=True)
+        .start()
+    )
     query.awaitTermination()
-    return frame.sparkSession.table(name)
+    return spark.read.schema(frame.schema).parquet(f"{path}/rows")
 
 
 def index_of(sums: DataFrame, n_buckets: int = 100) -> ListIndex:

@@ -8,8 +8,9 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from .operators.sketch import build_filters, build_sketch, rebucket
 from .plans.config import Config
-from .plans.methods import TopKIndex, prepare
+from .plans.methods import TopKIndex
 from .sources.generators import mass_position, overlap_lists, zipf_rescore
 from .sources.indexes import ListIndex, build_attribute_index, build_measure_index, build_similarity_index, build_text_index, rebucketed
 from .sources.store import stored, stored_index
@@ -164,23 +165,18 @@ _INDEXED: dict[tuple, TopKIndex] = {}
 
 def indexed(spark: SparkSession, sf_dir: str, name: str, cfg: Config = Config()) -> TopKIndex:
     """The stored index of a collection: built once in a session, then read from files by every query."""
-    key = (spark.sparkContext.applicationId, sf_dir, name, cfg.high_policy, cfg.high_share, cfg.fpp_round1, cfg.h, cfg.linear_hash, cfg.n_buckets)
+    shape = (spark.sparkContext.applicationId, sf_dir, name, cfg.n_buckets, cfg.hist_form)
+    key = (*shape, cfg.high_policy, cfg.high_share, cfg.fpp_round1, cfg.h, cfg.linear_hash)
     if key not in _INDEXED:
-        same = (spark.sparkContext.applicationId, sf_dir, name)
-        lists = next((i.lists for k, i in _INDEXED.items() if k[:3] == same and i.lists.n_buckets == cfg.n_buckets), None)
-        lists = lists or stored_index(rebucketed(COLLECTIONS[name][0](spark, sf_dir), cfg.n_buckets))
-        made = prepare(lists, cfg)
-        sketch = stored(made.sketch)
-        _INDEXED[key] = TopKIndex(lists, sketch, stored(prepare_filters(lists, sketch, cfg)), cfg)
+        lists = next((i.lists for k, i in _INDEXED.items() if k[: len(shape)] == shape), None)
+        if lists is None:
+            lists = rebucketed(COLLECTIONS[name][0](spark, sf_dir), cfg.n_buckets)
+            lists = stored_index(ListIndex(rebucket(lists, cfg.hist_form), lists.n_buckets))
+        sketch = stored(build_sketch(lists, cfg))
+        _INDEXED[key] = TopKIndex(lists, sketch, stored(build_filters(lists, sketch, cfg)), cfg)
     found = _INDEXED[key]
     return TopKIndex(found.lists, found.sketch, found.filters, cfg)
 
 
-def prepare_filters(lists: ListIndex, sketch: DataFrame, cfg: Config) -> DataFrame:
-    from .operators.sketch import build_filters
-
-    return build_filters(lists, sketch, cfg)
-
-
 def queries_of(spark: SparkSession, name: str, k: int = K) -> DataFrame:
     return batch(spark, COLLECTIONS[name][1], k)

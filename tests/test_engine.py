@@ -3,6 +3,7 @@
 import math
 
 import pytest
+from pyspark.sql import Window
 from pyspark.sql import functions as F
 
 from listrank import workloads as w
@@ -11,7 +12,9 @@ from listrank.operators import measures
 from listrank.plans import baselines, methods
 from listrank.plans.config import Clock, Config
 from listrank.plans.optimizer import column_probability, estimate_savings
-from listrank.sources.indexes import finish
+from listrank.sources.generators import mass_position
+from listrank.sources.indexes import finish, import_lists, positions
+from listrank.sources.store import stored_index
 
 LISTS = {
     "A": [(1, 0.95), (2, 0.90), (3, 0.62), (4, 0.55), (5, 0.40), (6, 0.18), (7, 0.10)],
@@ -113,11 +116,81 @@ def test_clock(spark):
     assert [round(r["ms"], 4) for r in rows.collect()] == [0.0, 150.0, 252.4]
 
 
+def plan_of(df):
+    return df._jdf.queryExecution().executedPlan().toString()
+
+
+def scans(df):
+    """The partition filters of every scan of stored postings in a plan."""
+    lines = df._jdf.queryExecution().explainString(df.sparkSession._jvm.org.apache.spark.sql.execution.ExplainMode.fromString("formatted")).splitlines()
+    out = []
+    for k, line in enumerate(lines):
+        if "Scan parquet" in line and line.startswith("("):
+            block = "\n".join(lines[k : k + 9]).split("\n\n")[0]
+            if "postings_100" in block:
+                out.append(block[block.index("PartitionFilters") :].splitlines()[0] if "PartitionFilters" in block else "")
+    return out
+
+
+def test_every_scan_is_pruned_by_slot(spark):
+    """Folders of other lists are not read, whatever the method; cuts and first replies prune buckets besides."""
+    index = w.indexed(spark, "/root/testdata/sf0.001", "text")
+    asked = w.queries_of(spark, "text")
+    for method in (baselines.ship_all, baselines.batched_ta, baselines.uniform3, methods.sketch2, methods.sketch3):
+        found = scans(method(index, asked).result)
+        assert all("dynamicpruning" in f and "slot" in f for f in found), method.__name__
+    assert all("bucket" in f for f in scans(methods.sketch2(index, asked).result))
+    assert scans(baselines.ship_all(index, asked).result)
+
+
+def test_best_totals_are_kept_task_by_task(spark):
+    index = w.indexed(spark, "/root/testdata/sf0.001", "text")
+    asked = w.queries_of(spark, "text")
+    for method in (baselines.ship_all, methods.sketch2, baselines.uniform2):
+        assert "WindowGroupLimit" in plan_of(method(index, asked).result), method.__name__
+
+
+def test_slots_change_no_answer(spark):
+    index = w.indexed(spark, "/root/testdata/sf0.001", "text")
+    asked = w.queries_of(spark, "text")
+    lists = stored_index(index.lists, slots=7)
+    assert lists.slots == 7 and lists.postings.select("slot").distinct().count() == 7
+    dealt = methods.TopKIndex(lists, index.sketch, index.filters, index.cfg)
+    rows = lambda run: sorted(tuple(r) for r in run.result.select("qid", "rank", "item_id", "total_u").collect())
+    for method in (methods.sketch3, baselines.uniform3):
+        assert rows(method(dealt, asked)) == rows(method(index, asked)), method.__name__
+
+
+def test_positions_without_a_window_over_a_list(spark):
+    rows = spark.range(5_000).select((F.col("id") % 3).cast("string").alias("g"), (F.col("id") * 7919 % 101).alias("s"), F.col("id").alias("i"))
+    got = positions(rows, "g", [F.col("s").desc(), F.col("i")])
+    want = rows.withColumn("rnk", F.row_number().over(Window.partitionBy("g").orderBy(F.col("s").desc(), "i")))
+    assert got.exceptAll(want).isEmpty() and got.count() == 5_000
+
+
+def test_mass_positions():
+    for n, theta, share in ((5_000, 0.7, 0.3), (20_000, 1.0, 0.5), (3_000, 0.3, 1.0), (50, 0.7, 0.1)):
+        mass = [i**-theta for i in range(1, n + 1)]
+        run, at = 0.0, 0
+        while run < share * sum(mass) - 1e-9:
+            run += mass[at]
+            at += 1
+        assert abs(mass_position(n, theta, share) - at) <= (share == 1.0)
+
+
+def test_lists_come_from_files_of_any_form(spark, tmp_path):
+    rows = spark.createDataFrame([("a", 1, 0.5), ("a", 2, 1.0), ("b", 1, 0.25), ("b", None, 0.5), ("b", 3, 1.5), ("a", 1, 0.4)], "list_id string, item_id bigint, score double")
+    for form in ("parquet", "csv", "json", "orc"):
+        rows.write.format(form).save(str(tmp_path / form))
+        got = import_lists(spark, str(tmp_path / form), form).postings.select("list_id", "item_id", "score_u", "rnk").collect()
+        assert sorted(map(tuple, got)) == [("a", 1, 500_000, 2), ("a", 2, 1_000_000, 1), ("b", 1, 250_000, 1)], form
+
+
 def test_scan_prunes_buckets(spark):
     """The cut reaches the scan as partition pruning, and nothing leaves the JVM."""
     index = w.indexed(spark, "/root/testdata/sf0.001", "text")
     run = methods.sketch2(index, w.queries_of(spark, "text"))
-    plan = run.result._jdf.queryExecution().executedPlan().toString()
+    plan = plan_of(run.result)
     assert "dynamicpruning" in plan and "Python" not in plan and "CartesianProduct" not in plan
 
 
