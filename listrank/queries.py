@@ -373,6 +373,13 @@ for _fpp in (0.1, 0.01, 0.001, 0.0001):
     add(f"report_parts_fpp{round(-math.log10(_fpp))}", report("parts", _cfg), o.report("parts", _cfg))
 
 
+#: The six published tables: collection, whether its queries are expanded, and the bytes of a pair that the table's figures come to.
+TABLES = {"table1": ("overlap_t07_m30", False, 129), "table2": ("zipf07", False, 42), "table3": ("zipf07", True, 75), "table4": ("text", False, 45), "table5": ("text", True, 82), "table6": ("parts", False, 30)}
+for _name, (_of, _expand, _pair) in TABLES.items():
+    _cfg = BASE.but(sizes=Sizes(pair=_pair))
+    add(_name, report(_of, _cfg, _expand), o.report(_of, _cfg, _expand))
+
+
 def rollup(s: SparkSession, d: str) -> DataFrame:
     """Pairs shipped by number of terms, with subtotals."""
     run = of("text", baselines.ship_all)(s, d)
