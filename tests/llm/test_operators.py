@@ -615,3 +615,32 @@ def test_rules_beyond_one_shard(spark, monkeypatch):
 def test_mixing_keeps_columns_of_any_name(spark):
     docs = spark.createDataFrame([(k, "s", "text", 1, 2.0, "o") for k in range(50)], "doc_id int, source string, text string, `own` int, rate double, `row` string")
     assert mixing.mix(docs).columns == [*docs.columns, "n_copies", "copy_no", "shuffle_key"]
+
+
+def test_audio_digest_row(odd):
+    """The contract's row from plain Python: the payload, its digest and tail, equal values for equal texts."""
+    got = audio.digests(odd.select("doc_id", "text")).collect()
+    want = Counter()
+    for i, t in TEXTS:
+        raw = (t or "").encode()
+        payload = raw + b"\xff" * (max(1, -(-len(raw) // 576)) * 576 - len(raw))
+        want[i, len(raw), len(payload), hashlib.sha256(payload).hexdigest(), zlib.crc32(payload[-32:])] += 1
+    assert Counter((r["doc_id"], r["n_bytes"], r["payload_bytes"], r["payload_sha256"], r["tail_crc32"]) for r in got) == want
+    same = {}
+    for r in got:
+        same.setdefault(r["payload_sha256"], set()).add((r["n_bytes"], r["media_bytes"], r["media_sha256"], r["feature"]))
+    assert all(len({x[1:] for x in v}) == 1 for v in same.values()) and all(r["media_bytes"] >= r["payload_bytes"] for r in got)
+
+
+def test_pipeline_on_an_empty_table_and_on_clashing_names(spark, odd, empty):
+    """Stages on no rows give none; columns with the names of helpers go through all but the last stage."""
+    import corpus_pipeline
+
+    clash = odd.where("doc_id < 5").withColumnsRenamed({"row": "mark", "fp": "raw_hash", "key": "id", "copy_no": "score"})
+    for docs, some in ((empty, False), (clash, True)):
+        names = docs.columns
+        for _, stage in corpus_pipeline.STAGES[:-1]:
+            docs = common.materialise(stage(spark, docs, SMALL))
+            assert docs.columns == names
+        assert some or docs.count() == 0
+        assert corpus_pipeline.STAGES[-1][1](spark, docs, SMALL).count() == docs.count()
