@@ -70,9 +70,8 @@ def uniform3(index: TopKIndex, queries: DataFrame, cfg: Config | None = None, la
     # what the cut has not sent stands at or below the cut's bucket: look-ups read those buckets of the lists only
     lower = limits.withColumn("bucket", F.explode(F.sequence(F.lit(0), F.col("cut_bucket")))).select("list_id", "bucket").distinct()
     fetched = named(index.lists, lower, ["bucket"]).select("list_id", "item_id", "score_u").join(asked, ["list_id", "item_id"]).select("qid", "list_id", "item_id", "score_u")
-    result = final(terms, [pairs, fetched] if last else [pairs], cfg, most)
 
-    def accounting() -> DataFrame:
+    def accounting(method: str, last: bool) -> DataFrame:
         deeper = counted(found.where("rnk > k"), terms)
         up = counted(found, terms).join(deeper.withColumnRenamed("n", "deeper"), ["qid", "list_id"])
         wide_bytes = F.col("n") * size.pair
@@ -91,7 +90,14 @@ def uniform3(index: TopKIndex, queries: DataFrame, cfg: Config | None = None, la
             trace.append(messages(looked, method, 3, "up", "true_scores", F.col("n"), F.col("n") * size.number, 0, F.col("n")))
         return union(trace)
 
-    return TopKRun(method, result, accounting, {"known": known, "limits": limits, "pairs": pairs, "survivors": survivors, "names": names})
+    def run(method: str, last: bool) -> TopKRun:
+        result = final(terms, [pairs, fetched] if last else [pairs], cfg, most)
+        return TopKRun(method, result, lambda: accounting(method, last), {"known": known, "limits": limits, "pairs": pairs, "survivors": survivors, "names": names})
+
+    made = run(method, last)
+    if last and not compress:
+        made.without_last = run("uniform2", False)  # the same first two rounds
+    return made
 
 
 def partial_of(known: DataFrame) -> DataFrame:

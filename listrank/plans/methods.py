@@ -42,6 +42,8 @@ class TopKRun:
     result: DataFrame
     accounting: Callable[[], DataFrame]
     frames: dict[str, DataFrame] = field(default_factory=dict)
+    #: A run of the method without its last round, where that is a method of its own and shares the rounds before.
+    without_last: TopKRun | None = None
 
     @cached_property
     def trace(self) -> DataFrame:

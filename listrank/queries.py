@@ -350,7 +350,8 @@ def report(name: str, cfg: Config = BASE, expand: bool = False) -> Query:
         # both sketch methods share their first round
         explored = methods.first_round(index, asked, cfg)
         runs = {"sketch2": methods.two_rounds(index, explored, cfg, "sketch2"), "sketch3": methods.three_rounds(index, explored, cfg, "sketch3")}
-        runs |= {m: f(index, asked, cfg=cfg) for m, f in COMPARED.items() if m not in (*SKETCHED, "ship_all")}
+        runs |= {m: COMPARED[m](index, asked, cfg=cfg) for m in ("uniform3", "batched_ta")}
+        runs["uniform2"] = runs["uniform3"].without_last
         trace = methods.union([stored(r.trace) for r in runs.values()])
         cost = measures.bytes_total(trace).join(measures.response_time(trace, cfg.clock, cfg.sizes), "method").join(measures.accesses(trace).select("method", "sorted_acc", "random_acc", "probe_acc"), "method")
         good = methods.union([measures.scorecard(stored(r.result), truth, cfg.k).withColumn("method", F.lit(m)) for m, r in runs.items()])
@@ -364,8 +365,7 @@ def report(name: str, cfg: Config = BASE, expand: bool = False) -> Query:
 for _name in ("overlap", "zipf03", "zipf07", "zipf10", "text", "parts", "years", "events", "priorities", "vectors", "pages", "turns"):
     add(f"report_{_name}", report(_name), o.report(_name))
 for _share in (0.05, 0.20):
-    for _name in ("text", "zipf07", "overlap"):
-        add(f"report_{_name}_mass{round(_share * 100):02d}", report(_name, BASE.but(high_share=_share)), o.report(_name, BASE.but(high_share=_share)))
+    add(f"report_text_mass{round(_share * 100):02d}", report("text", BASE.but(high_share=_share)), o.report("text", BASE.but(high_share=_share)))
 for _name in ("text", "zipf07"):
     add(f"report_{_name}_expanded", report(_name, expand=True), o.report(_name, expanded=True))
 for _fpp in (0.1, 0.01, 0.001, 0.0001):
