@@ -9,7 +9,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from listrank.llm import bpe, exact_dedup, mixing, near_copies, quality
+from listrank.llm import bpe, exact_dedup, mixing, near_copies, quality, simhash
 from listrank.llm.common import materialise, table
 
 
@@ -24,8 +24,13 @@ def exact_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each class of near copies (five-word shingles, similarity 0.8 or more) the row of least id stays."""
-    return near_copies.keep_one(docs)
+    """Of each class of near copies the row of least id stays.
+
+    Candidates are the classes of SimHash fingerprints, as ``simhash`` finds them, and the min-hash buckets of
+    texts that lie farther apart than fingerprints tell; a link is a similarity of 0.8 or more on five-word shingles.
+    """
+    found = lambda texts: simhash.near_duplicates(texts, "h", "text").select("h", F.col("component_id").alias("of"))
+    return near_copies.keep_one(docs, also=found)
 
 
 def mixing_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -644,3 +644,47 @@ def test_pipeline_on_an_empty_table_and_on_clashing_names(spark, odd, empty):
             assert docs.columns == names
         assert some or docs.count() == 0
         assert corpus_pipeline.STAGES[-1][1](spark, docs, SMALL).count() == docs.count()
+
+
+def test_near_stage_takes_candidates_from_fingerprints(spark, monkeypatch):
+    """Without any band in common the fingerprints' classes alone bring copies together; their links are verified."""
+    import corpus_pipeline
+
+    long = [f"w{x}" for x in range(400)]
+    texts = [" ".join(long), " ".join([*long[:200], "other", *long[201:]]), "so it goes " * 400 + "one two three four five six", "so it goes " * 400 + "six five four three two one"]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")
+    of = {r["doc_id"]: r["component_id"] for r in simhash.near_duplicates(docs).collect()}
+    assert of == {0: 0, 1: 0, 2: 2, 3: 2}
+    bands = near_copies.marked
+    monkeypatch.setattr(near_copies, "marked", lambda rows, words: bands(rows, words).withColumn("keys", F.array("mark")))
+    assert [r["doc_id"] for r in near_copies.keep_one(docs).orderBy("doc_id").collect()] == [0, 1, 2, 3]
+    assert [r["doc_id"] for r in corpus_pipeline.near_stage(spark, docs, SMALL).orderBy("doc_id").collect()] == [0, 2, 3]
+
+
+def test_texts_that_nobody_is_like_make_no_pairs(spark, monkeypatch):
+    """Edits of one text at all distances: every link is found, and pairs do not grow with the square of the group."""
+    rng = np.random.default_rng(5)
+    base = [f"w{x}" for x in rng.permutation(150)]
+    rows = []
+    for n in range(240):
+        other = list(base)
+        for at in rng.choice(150, n % 8, replace=False):
+            other[at] = f"new{n}x{at}"
+        rows.append((n, " ".join(other)))
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string")
+    sets = [set(near_copies.shingles(t.encode()).tolist()) for _, t in rows]
+    label = list(range(len(rows)))
+    links = {(a, b) for a in range(240) for b in range(a) if len(sets[a] & sets[b]) >= 0.8 * len(sets[a] | sets[b])}
+    for a, b in links:
+        label = [label[b] if x == label[a] else x for x in label]
+    want = {min(n for n in range(240) if label[n] == k) for k in set(label)}
+    met = []
+    pairs = near_copies.index_pairs
+    monkeypatch.setattr(near_copies, "index_pairs", lambda *a: met.append(pairs(*a).cache()) or met[0])
+    assert {r["doc_id"] for r in near_copies.keep_one(docs).collect()} == want and len(want) > 80
+    assert met[0].count() < 2 * 240
+    # alone, with no class known, the index loses no link, also when a shingle's rows are dealt over tasks
+    monkeypatch.setattr(near_copies, "TOGETHER", 50)
+    held = spark.createDataFrame([(n, [x - (1 << 64) if x >> 63 else x for x in s]) for n, s in enumerate(sets)], "mark bigint, held array<bigint>")
+    found = {(max(r["x"], r["y"]), min(r["x"], r["y"])) for r in pairs(held, held.select("mark", F.col("mark").alias("root")), 0.8).collect()}
+    assert links <= found
