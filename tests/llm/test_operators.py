@@ -688,3 +688,18 @@ def test_texts_that_nobody_is_like_make_no_pairs(spark, monkeypatch):
     held = spark.createDataFrame([(n, [x - (1 << 64) if x >> 63 else x for x in s]) for n, s in enumerate(sets)], "mark bigint, held array<bigint>")
     found = {(max(r["x"], r["y"]), min(r["x"], r["y"])) for r in pairs(held, held.select("mark", F.col("mark").alias("root")), 0.8).collect()}
     assert links <= found
+
+
+def test_short_pre_tokens_are_merged_by_a_plain_list():
+    """Both ways of merging give tiktoken's ids; the tree is for long pre-tokens only."""
+    import tiktoken
+
+    raw, pattern = bpe.default_vocabulary()
+    ranks = bpe.load_ranks(raw)
+    theirs = tiktoken.Encoding("own", pat_str=pattern, mergeable_ranks=ranks, special_tokens={})
+    rng = np.random.default_rng(1)
+    longest = max(map(len, ranks))
+    for n in [1, 2, 3, bpe.SHORT - 1, bpe.SHORT, *rng.integers(1, bpe.SHORT, 300).tolist()]:
+        piece = "".join(rng.choice(list("thenoraiéß"), n))
+        want = theirs.encode_ordinary(piece)
+        assert bpe.merge_short(piece.encode(), ranks) == bpe.merge(piece.encode(), ranks, longest) == want
