@@ -703,3 +703,19 @@ def test_short_pre_tokens_are_merged_by_a_plain_list():
         piece = "".join(rng.choice(list("thenoraiéß"), n))
         want = theirs.encode_ordinary(piece)
         assert bpe.merge_short(piece.encode(), ranks) == bpe.merge(piece.encode(), ranks, longest) == want
+
+
+def test_the_fit_takes_every_window_of_every_training_text(spark, monkeypatch):
+    """As many windows as there are, each once over all rounds; one row of weights comes to the driver."""
+    docs = common.table(spark, SMALL, "documents").select("text")
+    vocabulary = bpe.default_vocabulary()
+    row = np.zeros(language_model.subwords(vocabulary).size, np.int64)
+    there = language_model.gathered(docs, row, 1.0, vocabulary).agg(F.count("window")).first()[0]
+    seen = []
+    mean = language_model.averaged
+    monkeypatch.setattr(language_model, "averaged", lambda made: seen.append(common.materialise(made)) or mean(seen[-1]))
+    language_model.train(docs, common.materialise(language_model.word_counts(docs)), vocabulary, rounds=3, steps=1)
+    assert len(seen) == 3 and sum(r["n"] for made in seen for r in made.select("n").collect()) == there
+    rows = [(1, np.array([1.0, 3.0], np.float32).tobytes()), (3, np.array([5.0, 7.0], np.float32).tobytes())]
+    assert mean(spark.createDataFrame(rows, "n bigint, weights binary").repartition(2)).tolist() == [4.0, 6.0]
+    assert mean(spark.createDataFrame([], "n bigint, weights binary")) is None
