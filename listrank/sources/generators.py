@@ -3,16 +3,21 @@
 from __future__ import annotations
 
 import math
+from functools import reduce
 
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.hashing import family_hash
+from ..operators.cut import named
 from ..plans.config import UNITS
+from .files import stored
 from .indexes import ListIndex, bucket_of, finish, positions, units
 
 #: Hash functions of the family used as draws.
 DRAW, ORDER = 7, 8
+#: Queries whose items are marked in one word.
+MASKED = 60
 
 
 def zipf_units(rank: Column, theta: float) -> Column:
@@ -70,12 +75,34 @@ def overlap_lists(ids: DataFrame, id_col: str, lists: int = 10, k: int = 20, ome
     return placed_index(every.select(F.concat(F.lit("overlap:"), F.col("l").cast("string")).alias("list_id"), "item_id", zipf_units(F.col("rnk"), theta).alias("score_u"), "rnk"), n_buckets)
 
 
+def common_items(index: ListIndex, entries: DataFrame, queries: DataFrame) -> DataFrame:
+    """(qid, list_id, co): how many entries (list_id, item_id) of a list are items of each query's lists, where any is.
+
+    Each item carries one bit for each of up to ``MASKED`` queries, so an entry is read and joined once and is
+    never multiplied by the queries that hold its item: in common words' lists nearly all of them do.
+    """
+    qids = sorted(r["qid"] for r in queries.select("qid").distinct().collect())
+    parts = []
+    for at in range(0, len(qids), MASKED):
+        own = qids[at : at + MASKED]
+        places = F.create_map(*[F.lit(x) for i, q in enumerate(own) for x in (q, i)])
+        asked = queries.where(F.col("qid").isin(own)).groupBy("list_id").agg(F.bit_or(F.call_function("shiftleft", F.lit(1).cast("bigint"), places[F.col("qid")])).alias("held"))
+        masks = stored(named(index, asked).groupBy("item_id").agg(F.bit_or("held").alias("held")))
+        counts = entries.join(masks, "item_id").groupBy("list_id").agg(*[F.sum(F.getbit("held", F.lit(i)).cast("bigint")).alias(f"co{i}") for i in range(len(own))])
+        each = F.explode(F.array(*[F.struct(F.lit(q).alias("qid"), F.col(f"co{i}").alias("co")) for i, q in enumerate(own)])).alias("e")
+        parts.append(counts.select("list_id", each).where("e.co > 0").select(F.col("e.qid").cast("int").alias("qid"), "list_id", F.col("e.co").alias("co")))
+    if not parts:
+        return queries.select("qid", "list_id", F.lit(0).cast("bigint").alias("co"))
+    return stored(reduce(DataFrame.union, parts))
+
+
 def expand_queries(index: ListIndex, queries: DataFrame, most: int = 18, least_df: int = 20) -> DataFrame:
     """``queries`` with the lists of highest lift among the items of each query's lists: a half to twice as many as it has, up to ``most`` in all."""
+    queries = stored(queries)
     p = index.postings.select("list_id", "item_id")
-    df = p.groupBy("list_id").agg(F.count(F.lit(1)).alias("df")).where(F.col("df") >= least_df)
-    items = p.join(F.broadcast(queries.select("qid", "list_id")), "list_id").select("qid", "item_id").distinct()
-    met = p.join(df.select("list_id"), "list_id", "left_semi").join(items, "item_id").groupBy("qid", "list_id").agg(F.count(F.lit(1)).alias("co"))
+    df = stored(p.groupBy("list_id").agg(F.count(F.lit(1)).alias("df")).where(F.col("df") >= least_df))
+    common = p.join(df.select("list_id"), "list_id", "left_semi")
+    met = common_items(index, common, queries)
     fresh = met.join(F.broadcast(queries.select("qid", "list_id")), ["qid", "list_id"], "left_anti").join(df, "list_id")
     lift = F.floor(F.col("co") * 1_000_000 / F.col("df"))
     order = Window.partitionBy("qid").orderBy(lift.desc(), F.col("df").desc(), "list_id")
