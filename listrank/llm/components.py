@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import forget, materialise
+from .common import forget, materialise, released
 
 
 def components(links: DataFrame) -> DataFrame:
@@ -29,7 +29,8 @@ def components(links: DataFrame) -> DataFrame:
         below = wide.join(floor, "hi")
         narrow = below.select(F.col("lo").alias("hi"), F.col("m").alias("lo")).where("hi <> lo").union(floor.select("hi", F.col("m").alias("lo")))
         step = materialise(narrow.distinct())
-        now = step.agg(F.count(F.lit(1)), F.sum(F.xxhash64("hi", "lo").cast("decimal(38,0)"))).first()
+        with released(links.sparkSession):
+            now = step.agg(F.count(F.lit(1)), F.sum(F.xxhash64("hi", "lo").cast("decimal(38,0)"))).first()
         forget(edges)
         edges = step
         if now == state:

@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import attach, keep_least, materialise
+from .common import attach, forget, keep_least, materialise
 from .components import components
 
 WORDS, SIMILARITY, SEED = 5, 0.8, 42
@@ -159,7 +159,11 @@ def link_classes(marks: DataFrame, rows: DataFrame, words: int = WORDS, similari
             led = now.join(shared, "mark").groupBy("key").agg(F.max_by(F.struct("mark", "size", "root"), F.struct("shared", "mark")).alias("leader"))
         pairs = materialise(now.join(led, "key").where((F.col("root") != F.col("leader.root")) & fits(F.col("size"), F.col("leader.size"))).select(F.col("mark").alias("x"), F.col("leader.mark").alias("y")).distinct())
         wanted = pairs.select(F.col("x").alias("mark")).union(pairs.select("y")).distinct()
-        roots = merge(verified(pairs, materialise(sets_of(rows, nodes, wanted, words)), similarity))
+        sets = materialise(sets_of(rows, nodes, wanted, words))
+        linked = merge(verified(pairs, sets, similarity))
+        for done in (now, pairs, sets, roots):
+            forget(done)
+        roots = linked
     open_ = materialise(mixed(placed()).select("mark", "root").distinct())
     sets = materialise(sets_of(rows, nodes, open_, words))
     return merge(verified(materialise(index_pairs(sets, open_, similarity)), sets, similarity)).select(F.col("node").alias("mark"), "root")
