@@ -16,14 +16,19 @@ OFFSETS = (11, 104729, 1299709, 15485863, 32452843, 49979687, 67867967, 86028121
 SECOND = 1_043_618_065
 
 
-def family_hash(x: Column, i: int, size: Column | int, linear: bool = False) -> Column:
-    """Position of ``x`` under the i-th hash among ``size`` positions."""
+def family_value(x: Column, i: int, linear: bool = False) -> Column:
+    """``x`` under the i-th hash, below P."""
     low, high = F.pmod(x, F.lit(PRIME)), F.pmod(F.floor(x / F.lit(PRIME)), F.lit(PRIME)).cast("bigint")
     y = (low * F.lit(FACTORS[i]).cast("bigint") + high * F.lit(SECOND).cast("bigint") + F.lit(OFFSETS[i])) % PRIME
     if not linear:
         y2 = y * y % PRIME
         y = y2 * y2 % PRIME * y % PRIME
-    return y % size
+    return y
+
+
+def family_hash(x: Column, i: int, size: Column | int, linear: bool = False) -> Column:
+    """Position of ``x`` under the i-th hash among ``size`` positions."""
+    return family_value(x, i, linear) % size
 
 
 def family_hash_sql(x: str, i: int, size: str) -> str:

@@ -6,10 +6,13 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.bloom import WORD, bloom_bits_column
-from ..functions.hashing import family_hash
+from ..functions.hashing import family_hash, family_value
 from ..plans.config import UNITS, Config
 from ..sources.indexes import ListIndex
 
+#: Words of filters that are broadcast as arrays.
+HELD_WORDS = 1 << 20
+
 
 def average(total, count):
     """Mean in whole units, halves rounded up: integers keep estimates alike on every engine."""
@@ -86,3 +89,24 @@ def probe(filters: DataFrame, keys: DataFrame, cfg: Config) -> DataFrame:
     asked = asked.withColumn("word_ix", F.floor(F.col("at") / WORD))
     hit = asked.join(filters, ["list_id", "bucket", "word_ix"]).where(F.getbit("word", F.pmod("at", F.lit(WORD)).cast("int")) == 1)
     return hit.groupBy(*own).agg(F.count(F.lit(1)).alias("set")).where(F.col("set") == cfg.h).drop("set")
+
+
+def probe_all(filters: DataFrame, items: DataFrame, buckets: DataFrame, cfg: Config) -> DataFrame:
+    """(list_id, bucket, item_id): ``probe`` of every item (item_id) against every one of a few high buckets (list_id, bucket, bits).
+
+    Up to ``HELD_WORDS`` the filters are broadcast as one array of words for each bucket. An item is then hashed once
+    and not for each bucket, tested where it is, and no row is made or shuffled for an item, bucket and hash.
+    """
+    last = F.floor((F.col("bits") - 1) / WORD)
+    if (buckets.agg(F.sum(last + 1)).first()[0] or 0) > HELD_WORDS:
+        return probe(filters, items.join(F.broadcast(buckets), F.lit(True)), cfg).select("list_id", "bucket", "item_id")
+    places = buckets.withColumn("word_ix", F.explode(F.sequence(F.lit(0).cast("bigint"), last))).join(filters, ["list_id", "bucket", "word_ix"], "left")
+    entry = F.struct("word_ix", F.coalesce("word", F.lit(0).cast("bigint")).alias("word"))
+    arrays = places.groupBy("list_id", "bucket", "bits").agg(F.transform(F.array_sort(F.collect_list(entry)), lambda e: e["word"]).alias("words"))
+    # a small file is few tasks, and each row meets every bucket
+    hashed = items.select("item_id").repartition("item_id").select("item_id", *[family_value(F.col("item_id"), i, cfg.linear_hash).alias(f"_y{i}") for i in range(cfg.h)])
+    marked = F.lit(True)
+    for i in range(cfg.h):
+        at = F.col(f"_y{i}") % F.col("bits")
+        marked = marked & (F.getbit(F.col("words")[F.floor(at / WORD).cast("int")], (at % WORD).cast("int")) == 1)
+    return hashed.join(F.broadcast(arrays), marked).select("list_id", "bucket", "item_id")

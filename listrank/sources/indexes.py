@@ -101,9 +101,11 @@ def build_text_index(docs: DataFrame, id_col: str = "doc_id", text_col: str = "t
     return finish(raw.select(F.concat(F.lit(prefix), "term").alias("list_id"), "item_id", units(F.col("s")).alias("score_u")), n_buckets)
 
 
-def build_attribute_index(items: DataFrame, id_col: str, values: Column, weight: Column, min_items: int = 5, n_buckets: int = 100) -> ListIndex:
-    """Lists of attribute values ('attr:value' strings in an array column); values of fewer than ``min_items`` items are left out."""
+def build_attribute_index(items: DataFrame, id_col: str, values: Column, weight: Column, min_items: int = 5, n_buckets: int = 100, only: tuple[str, ...] = ()) -> ListIndex:
+    """Lists of attribute values ('attr:value' strings in an array column); values of fewer than ``min_items`` items are left out, and all but those in ``only`` where it is given."""
     each = items.select(F.col(id_col).alias("item_id"), F.explode(F.array_distinct(values)).alias("list_id"), units(weight).alias("score_u"))
+    if only:
+        each = each.where(F.col("list_id").isin(*only))
     common = each.groupBy("list_id").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") >= min_items)
     return finish(each.join(common, "list_id", "left_semi"), n_buckets)
 

@@ -90,17 +90,22 @@ def turns(spark: SparkSession, sf_dir: str) -> ListIndex:
     return build_text_index(each, "turn_id")
 
 
-def parts(spark: SparkSession, sf_dir: str) -> ListIndex:
-    """Words of the name, type, brand and the set of suppliers of each part; an item's weight is its share of sold quantity."""
-    lines = table(spark, sf_dir, "lineitem").groupBy("l_partkey").agg(F.collect_set(F.concat(F.lit("supp:"), F.col("l_suppkey").cast("string"))).alias("supps"), F.sum(F.round(F.col("l_quantity")).cast("bigint")).alias("sold"))
-    items = table(spark, sf_dir, "part").join(lines, F.col("p_partkey") == F.col("l_partkey"))
+def parts(spark: SparkSession, sf_dir: str, only: tuple[str, ...] = ()) -> ListIndex:
+    """Words of the name, type, brand and the set of suppliers of each part; an item's weight is its share of sold quantity.
+
+    ``only`` makes these lists alone: weights still come from all lines, sets of suppliers only where one is named.
+    """
+    supps = [F.collect_set("l_suppkey").alias("supps")] if not only or any(n.startswith("supp:") for n in only) else []
+    lines = table(spark, sf_dir, "lineitem").groupBy("l_partkey").agg(F.sum(F.round(F.col("l_quantity")).cast("bigint")).alias("sold"), *supps)
+    # written once: the largest weight, the lists' sizes, the sample of the sort and the sort itself all read it
+    items = stored(table(spark, sf_dir, "part").join(lines, F.col("p_partkey") == F.col("l_partkey")).select("p_partkey", "p_name", "p_type", "p_brand", "sold", *(["supps"] if supps else [])))
     most = items.agg(F.max("sold")).first()[0] or 1
     values = F.concat(
         F.transform(F.split(F.lower("p_name"), " "), lambda w: F.concat(F.lit("name:"), w)),
         F.array(F.concat(F.lit("type:"), F.split("p_type", " ")[0]), F.concat(F.lit("brand:"), F.col("p_brand"))),
-        F.col("supps"),
+        *([F.transform("supps", lambda x: F.concat(F.lit("supp:"), x.cast("string")))] if supps else []),
     )
-    return build_attribute_index(items, "p_partkey", values, F.col("sold") / F.lit(float(most)))
+    return build_attribute_index(items, "p_partkey", values, F.col("sold") / F.lit(float(most)), only=only)
 
 
 def years(spark: SparkSession, sf_dir: str) -> ListIndex:
@@ -163,14 +168,22 @@ COLLECTIONS |= {name: (lambda s, d, t=theta, m=share: overlap_by_mass(s, d, m, t
 _INDEXED: dict[tuple, TopKIndex] = {}
 
 
-def indexed(spark: SparkSession, sf_dir: str, name: str, cfg: Config = Config()) -> TopKIndex:
-    """The stored index of a collection: built once in a session, then read from files by every query."""
+def indexed(spark: SparkSession, sf_dir: str, name: str, cfg: Config = Config(), only: tuple[str, ...] = ()) -> TopKIndex:
+    """The stored index of a collection: built once in a session, then read from files by every query.
+
+    ``only`` names the lists that a query of ``parts`` needs; these alone are built where no index of all is there yet.
+    """
     shape = (spark.sparkContext.applicationId, sf_dir, name, cfg.n_buckets, cfg.hist_form)
+    if only and not any(k[: len(shape) + 1] == (*shape, ()) for k in _INDEXED):
+        shape = (*shape, only)
+    else:
+        shape = (*shape, ())
     key = (*shape, cfg.high_policy, cfg.high_share, cfg.fpp_round1, cfg.h, cfg.linear_hash)
     if key not in _INDEXED:
         lists = next((i.lists for k, i in _INDEXED.items() if k[: len(shape)] == shape), None)
         if lists is None:
-            lists = rebucketed(COLLECTIONS[name][0](spark, sf_dir), cfg.n_buckets)
+            make = COLLECTIONS[name][0]
+            lists = rebucketed(make(spark, sf_dir, shape[-1]) if shape[-1] else make(spark, sf_dir), cfg.n_buckets)
             lists = stored_index(ListIndex(rebucket(lists, cfg.hist_form), lists.n_buckets))
         sketch = stored(build_sketch(lists, cfg))
         _INDEXED[key] = TopKIndex(lists, sketch, stored(build_filters(lists, sketch, cfg)), cfg)

@@ -2,6 +2,12 @@
 
 from collections import Counter
 
+import pytest
+from pyspark.sql import functions as F
+
+from listrank import queries as q
+from listrank import workloads as w
+from listrank.operators import sketch
 from listrank.sources.generators import expand_queries
 from listrank.sources.indexes import finish
 
@@ -34,3 +40,31 @@ def test_expansion_counts_common_items_without_a_row_for_each_query(spark):
     assert {q: sorted(names) for q, names in got.items()} == want
     # a row for each query and item of l1 alone were 65 x 300
     assert rows < 65 * 300, rows
+
+
+SMALLEST = "/root/testdata/sf0.001"
+
+
+def test_probing_indexes_one_list_and_makes_no_row_for_each_hash(spark, monkeypatch):
+    monkeypatch.setattr(w, "_INDEXED", {})
+    before = shuffled(spark)
+    got = sorted(map(tuple, q.QUERIES["bloom_probe"](spark, SMALLEST).collect()))
+    alone = shuffled(spark) - before
+    index = w.indexed(spark, SMALLEST, "parts")
+    one = index.sketch.where("is_high and list_id = 'name:ring'").select("list_id", "bucket", "bits")
+    items = w.table(spark, SMALLEST, "part").select(F.col("p_partkey").alias("item_id"))
+    want = sketch.probe(index.filters, items.join(F.broadcast(one), F.lit(True)), q.BASE).select("list_id", "bucket", "item_id")
+    assert got and got == sorted(map(tuple, want.collect()))
+    assert got == sorted(map(tuple, q.QUERIES["bloom_probe"](spark, SMALLEST).collect()))  # from the index of all lists
+    # the suppliers' lists alone have more entries
+    assert alone < index.lists.postings.count(), alone
+
+
+@pytest.mark.parametrize("held", [0, 1 << 20])
+def test_all_items_against_all_buckets(spark, monkeypatch, held):
+    monkeypatch.setattr(sketch, "HELD_WORDS", held)  # 0: too many words to broadcast
+    index = w.indexed(spark, SMALLEST, "parts")
+    buckets = index.sketch.where("is_high and list_id in ('name:ring', 'name:red')").select("list_id", "bucket", "bits")
+    items = spark.range(-50, 400).select(F.col("id").alias("item_id"))
+    want = sketch.probe(index.filters, items.join(F.broadcast(buckets), F.lit(True)), q.BASE).select("list_id", "bucket", "item_id")
+    assert sorted(map(tuple, sketch.probe_all(index.filters, items, buckets, q.BASE).collect())) == sorted(map(tuple, want.collect()))
