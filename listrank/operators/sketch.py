@@ -73,11 +73,22 @@ def build_sketch(index: ListIndex, cfg: Config) -> DataFrame:
     return high.withColumn("bits", F.when(F.col("is_high"), bloom_bits_column(F.col("freq"), cfg.fpp_round1, cfg.h)))
 
 
+def hashed(rows: DataFrame, cfg: Config, own: list[str]) -> DataFrame:
+    """``own`` columns of ``rows`` (item_id, bits, ...) with ``at``, a row for each hash.
+
+    Hashes are columns of their own before they are exploded: a projection computes what they share once and in
+    code that is compiled, the same expressions within one array do neither.
+    """
+    places = [f"_at{i}" for i in range(cfg.h)]
+    wide = rows.select(*own, *[family_hash(F.col("item_id"), i, F.col("bits"), cfg.linear_hash).alias(p) for i, p in enumerate(places)])
+    return wide.select(*own, F.explode(F.array(*places)).alias("at"))
+
+
 def build_filters(index: ListIndex, sketch: DataFrame, cfg: Config) -> DataFrame:
     """(list_id, bucket, word_ix, word): one Bloom filter for each high bucket, as packed words."""
     high = sketch.where("is_high").select("list_id", "bucket", "bits")
     marked = index.postings.select("list_id", "bucket", "item_id").join(high, ["list_id", "bucket"])
-    spots = marked.select("list_id", "bucket", F.explode(F.array(*[family_hash(F.col("item_id"), i, F.col("bits"), cfg.linear_hash) for i in range(cfg.h)])).alias("at"))
+    spots = hashed(marked, cfg, ["list_id", "bucket"])
     word = F.call_function("shiftleft", F.lit(1).cast("bigint"), F.pmod("at", F.lit(WORD)).cast("int"))
     return spots.groupBy("list_id", "bucket", F.floor(F.col("at") / WORD).alias("word_ix")).agg(F.bit_or(word).alias("word"))
 
@@ -85,7 +96,7 @@ def build_filters(index: ListIndex, sketch: DataFrame, cfg: Config) -> DataFrame
 def probe(filters: DataFrame, keys: DataFrame, cfg: Config) -> DataFrame:
     """Those rows of ``keys`` (list_id, bucket, item_id, bits, ...) whose item may be in the bucket; never a false no."""
     own = keys.columns
-    asked = keys.withColumn("at", F.explode(F.array(*[family_hash(F.col("item_id"), i, F.col("bits"), cfg.linear_hash) for i in range(cfg.h)])))
+    asked = hashed(keys, cfg, own)
     asked = asked.withColumn("word_ix", F.floor(F.col("at") / WORD))
     hit = asked.join(filters, ["list_id", "bucket", "word_ix"]).where(F.getbit("word", F.pmod("at", F.lit(WORD)).cast("int")) == 1)
     return hit.groupBy(*own).agg(F.count(F.lit(1)).alias("set")).where(F.col("set") == cfg.h).drop("set")
@@ -104,9 +115,9 @@ def probe_all(filters: DataFrame, items: DataFrame, buckets: DataFrame, cfg: Con
     entry = F.struct("word_ix", F.coalesce("word", F.lit(0).cast("bigint")).alias("word"))
     arrays = places.groupBy("list_id", "bucket", "bits").agg(F.transform(F.array_sort(F.collect_list(entry)), lambda e: e["word"]).alias("words"))
     # a small file is few tasks, and each row meets every bucket
-    hashed = items.select("item_id").repartition("item_id").select("item_id", *[family_value(F.col("item_id"), i, cfg.linear_hash).alias(f"_y{i}") for i in range(cfg.h)])
+    once = items.select("item_id").repartition("item_id").select("item_id", *[family_value(F.col("item_id"), i, cfg.linear_hash).alias(f"_y{i}") for i in range(cfg.h)])
     marked = F.lit(True)
     for i in range(cfg.h):
         at = F.col(f"_y{i}") % F.col("bits")
         marked = marked & (F.getbit(F.col("words")[F.floor(at / WORD).cast("int")], (at % WORD).cast("int")) == 1)
-    return hashed.join(F.broadcast(arrays), marked).select("list_id", "bucket", "item_id")
+    return once.join(F.broadcast(arrays), marked).select("list_id", "bucket", "item_id")
