@@ -40,6 +40,15 @@ def named(index: ListIndex, wanted: DataFrame, more: list[str] = []) -> DataFram
     return index.postings.join(F.broadcast(slotted), ["slot", "list_id", *more]).drop("slot")
 
 
+def by_item(index: ListIndex, terms: DataFrame) -> DataFrame:
+    """Postings of each query's lists, dealt over tasks by item before the join that makes a row for each query.
+
+    What is shuffled is each list once, however many queries name it; totals by query and item then need no further exchange.
+    """
+    once = named(index, terms.select("list_id").distinct()).select("list_id", "item_id", "score_u", "rnk").repartition("item_id")
+    return once.join(F.broadcast(terms), "list_id")
+
+
 def scan(index: ListIndex, limits: DataFrame) -> DataFrame:
     """Entries from each list's cut bucket upwards.
 

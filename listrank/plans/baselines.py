@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..operators import explore
-from ..operators.cut import above, cuts, named, scan
+from ..operators.cut import above, by_item, cuts, named, scan
 from ..operators.explore import bind, combined, rank_totals
 from ..operators.retrieve import final
 from ..functions.hashing import family_hash
@@ -30,7 +30,7 @@ def ship_all(index: TopKIndex, queries: DataFrame, cfg: Config | None = None) ->
             ]
         )
 
-    totals = rows.groupBy("qid", "k", "item_id").agg(combined(cfg).alias("total_u"))
+    totals = by_item(index.lists, terms).groupBy("qid", "k", "item_id").agg(combined(cfg).alias("total_u"))
     return TopKRun("ship_all", rank_totals(totals, max_k(queries)).withColumn("total", F.col("total_u") / UNITS), trace, {"terms": terms})
 
 
@@ -104,13 +104,19 @@ def partial_of(known: DataFrame) -> DataFrame:
     return known.groupBy("qid", "k", "item_id").agg(F.sum("score_u").alias("total_u"))
 
 
+def floors(index: TopKIndex, terms: DataFrame, most: int) -> DataFrame:
+    """(qid, k, m, total_weight, t_hat): the k-th sum of each query's top entries, which the k-th total is not below; 0 where they show fewer than k items."""
+    known = explore.top_entries(index.lists, index.sketch, terms, most)
+    return stored(explore.threshold(terms, rank_totals(partial_of(known), most)))
+
+
 def uniform2(index: TopKIndex, queries: DataFrame, cfg: Config | None = None) -> TopKRun:
     """The first two rounds of ``uniform3``: approximate."""
     return uniform3(index, queries, cfg, last=False)
 
 
-def stop_rounds(rows: DataFrame, terms: DataFrame, batch: str, most: int) -> tuple[DataFrame, DataFrame, DataFrame]:
-    """(items, stops, rows): totals and first rounds of all items, per query the round at which the threshold test succeeds, and the entries that can matter to it.
+def stop_rounds(index: TopKIndex, terms: DataFrame, batch: str, most: int, cfg: Config) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """(items, stops, rows): totals and first rounds of the items that can matter, per query the round at which the threshold test succeeds, and the entries that can matter to it.
 
     The threshold of round r sums the scores at depth r * batch (0 past a list's end). The k-th best total
     seen by then reaches it as soon as k items have total >= threshold; thresholds only fall, so each item
@@ -119,16 +125,28 @@ def stop_rounds(rows: DataFrame, terms: DataFrame, batch: str, most: int) -> tup
     Two bounds keep this off windows over all items. An item whose total is below the k-th counts no earlier
     than those above it, so only totals from the k-th on are ordered. And one entry past the last whose
     score times m exceeds the k-th total the threshold is at most that total, so no list is read deeper than
-    that, in whole rounds, and one round more.
+    that, in whole rounds, and one round more. A lower bound of the k-th total gives a depth that is no
+    smaller: an item that neither reaches the bound nor stands above that depth is added up, but not kept.
     """
+    floor = floors(index, terms, most)
+
+    def reached(limit: DataFrame) -> DataFrame:
+        upper = scan(index.lists, cuts(terms, limit, cfg, index.lists.n_buckets, index.sketch)).where(above())
+        deep = limit.select("qid", "k").join(upper.groupBy("qid").agg(F.max("rnk").alias("deep")), "qid", "left").fillna(0, ["deep"])
+        return stored(deep.select("qid", ((F.ceil((F.col("deep") + 1) / F.expr(batch)) + 1) * F.expr(batch)).cast("int").alias("last_rnk")))
+
+    kept = floor.select("qid", F.col("t_hat").alias("floor")).join(reached(floor), "qid")
     at = F.ceil(F.col("rnk") / F.expr(batch)).cast("int")
-    items = rows.withColumn("r", at).groupBy("qid", "k", "item_id").agg(F.sum("score_u").alias("total_u"), F.min("r").alias("r0"), F.count(F.lit(1)).alias("there"))
-    items = stored(items)
-    kth = explore.threshold(terms, rank_totals(items, most)).select("qid", F.col("t_hat").alias("kth"))
-    bound = rows.join(F.broadcast(kth), "qid").groupBy("qid", "k").agg(F.max(F.when(F.col("score_u") * F.col("m") > F.col("kth"), F.col("rnk")).otherwise(0)).alias("deep"))
-    last = bound.select("qid", ((F.ceil((F.col("deep") + 1) / F.expr(batch)) + 1) * F.expr(batch)).cast("int").alias("last_rnk"))
-    ends = rows.groupBy("qid", "list_id", "k").agg(F.max("rnk").alias("n")).select("qid", "list_id", (F.floor((F.col("n") - 1) / F.expr(batch)) + 1).cast("int").alias("r"), F.lit(0).cast("bigint").alias("score_u"))
-    read = rows.join(F.broadcast(last), "qid").where("rnk <= last_rnk").drop("last_rnk")
+    items = by_item(index.lists, terms).withColumn("r", at).groupBy("qid", "k", "item_id").agg(F.sum("score_u").alias("total_u"), F.min("r").alias("r0"), F.count(F.lit(1)).alias("there"))
+    items = stored(items.join(F.broadcast(kept), "qid").where((F.col("total_u") >= F.col("floor")) | (F.col("r0") * F.expr(batch) <= F.col("last_rnk"))).drop("floor", "last_rnk"))
+    limit = stored(explore.threshold(terms, rank_totals(items, most)))
+    kth = limit.select("qid", F.col("t_hat").alias("kth"))
+    wanted = terms.join(reached(limit), "qid")
+    lengths = named(index.lists, terms.select("list_id").distinct()).groupBy("list_id").agg(F.max("rnk").alias("n"))
+    ends = terms.join(lengths, "list_id").select("qid", "list_id", (F.floor((F.col("n") - 1) / F.expr(batch)) + 1).cast("int").alias("r"), F.lit(0).cast("bigint").alias("score_u"))
+    # each list once, down to its deepest query, before it is read for every query
+    deepest = named(index.lists, wanted.groupBy("list_id").agg(F.max("last_rnk").alias("most_rnk"))).where("rnk <= most_rnk").select("list_id", "item_id", "score_u", "rnk")
+    read = deepest.join(F.broadcast(wanted), "list_id").where("rnk <= last_rnk").select("qid", "k", "list_id", "item_id", "score_u", "rnk", "m")
     # a list's contribution to the threshold changes at the rounds its entries close
     closing = read.withColumn("r", F.when(F.col("rnk") % F.expr(batch) == 0, (F.col("rnk") / F.expr(batch)).cast("int"))).where("r is not null").select("qid", "list_id", "r", "score_u")
     # at a list's end the test sees nothing more below it
@@ -163,8 +181,7 @@ def batched_ta(index: TopKIndex, queries: DataFrame, cfg: Config | None = None,
         raise ValueError("the stop test is written for sums")
     terms = bind(queries, index.sketch)
     most = max_k(queries)
-    rows = named(index.lists, terms).select("qid", "k", "list_id", "item_id", "score_u", "rnk", "m")
-    items, stops, reach = stop_rounds(rows, terms, batch, most)
+    items, stops, reach = stop_rounds(index, terms, batch, most, cfg)
     stops = stored(stops)
     seen = items.join(F.broadcast(stops), "qid").where("r0 <= stop")
     result = rank_totals(seen.select("qid", "k", "item_id", "total_u"), most).withColumn("total", F.col("total_u") / UNITS)

@@ -8,8 +8,10 @@ from pyspark.sql import functions as F
 from listrank import queries as q
 from listrank import workloads as w
 from listrank.operators import sketch
+from listrank.plans import baselines, methods
 from listrank.sources.generators import expand_queries
 from listrank.sources.indexes import finish
+from listrank.sources.store import stored_index
 
 
 def shuffled(spark) -> int:
@@ -68,3 +70,24 @@ def test_all_items_against_all_buckets(spark, monkeypatch, held):
     items = spark.range(-50, 400).select(F.col("id").alias("item_id"))
     want = sketch.probe(index.filters, items.join(F.broadcast(buckets), F.lit(True)), q.BASE).select("list_id", "bucket", "item_id")
     assert sorted(map(tuple, sketch.probe_all(index.filters, items, buckets, q.BASE).collect())) == sorted(map(tuple, want.collect()))
+
+
+@pytest.mark.parametrize("method", [baselines.ship_all, baselines.batched_ta])
+def test_exact_totals_shuffle_each_list_once_for_all_queries(spark, method):
+    lists = {f"l{n}": {i: 1 + (i * 7919 * n) % 1_000_000 for i in range(0, 3_000, n)} for n in range(1, 5)}
+    plain = finish(spark.createDataFrame([(name, i, s) for name, own in lists.items() for i, s in own.items()], "list_id string, item_id long, score_u long"))
+    index = methods.prepare(stored_index(plain))
+    asked = {q: ("l1", f"l{2 + q % 3}") for q in range(1, 31)}
+    queries = w.batch(spark, asked, 5)
+    before = shuffled(spark)
+    got = sorted((r["qid"], r["rank"], r["item_id"], r["total_u"]) for r in method(index, queries).result.collect())
+    rows = shuffled(spark) - before
+    want = []
+    for q, names in asked.items():
+        totals = Counter()
+        for n in names:
+            totals.update(lists[n])
+        want += [(q, r, i, t) for r, (i, t) in enumerate(sorted(totals.items(), key=lambda x: (-x[1], x[0]))[:5], 1)]
+    assert got == want
+    # a row for each query and item were 30 x 3,000
+    assert rows < 30_000, rows
