@@ -7,6 +7,7 @@ import zlib
 from collections import Counter
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -719,3 +720,67 @@ def test_the_fit_takes_every_window_of_every_training_text(spark, monkeypatch):
     rows = [(1, np.array([1.0, 3.0], np.float32).tobytes()), (3, np.array([5.0, 7.0], np.float32).tobytes())]
     assert mean(spark.createDataFrame(rows, "n bigint, weights binary").repartition(2)).tolist() == [4.0, 6.0]
     assert mean(spark.createDataFrame([], "n bigint, weights binary")) is None
+
+
+def test_words_and_ids_of_many_texts_at_once():
+    """Words are encoded together; what no lone blank parts, and every word under another rule, goes one by one."""
+    texts = [b"  The cat's 12ab\x0b!! ", b"", b" \t\r\n", "a\u00a0b \u3000 \u2003x \u0085z d\x1ce \u00dcn\u00ef".encode(), b"\xff\xc3 q\x85 \xa0", "the CAT the end".encode() * 3]
+    raw, pattern = bpe.default_vocabulary()
+    for rule in (pattern, r"(?:\w+|\s+|[^\w\s]+)"):
+        own = language_model.subwords((raw, rule))
+        names, code, per_text, ids, mine, lengths = language_model._tokens(pa.array([b"left out", *texts], pa.binary()).slice(1), own)
+        want = [[*t.lower().split(), b"\n"] for t in texts]
+        assert [names[c] for c in code] == [w for words in want for w in words] and per_text.tolist() == list(map(len, want))
+        assert [own.ids(w) for words in want for w in words] == [part.tolist() for part in np.split(ids, np.cumsum(mine)[:-1])]
+        assert lengths.tolist() == [sum(len(own.ids(w)) for w in words) for words in want]
+        assert own.of_all([])[0].tolist() == [] and own.of_all([b"\n"])[0].tolist() == [own.end]
+
+
+def test_a_step_follows_the_slope_of_the_loss():
+    """The gradients of a step equal differences of the loss by a plain forward pass, for weights of every kind."""
+    rng = np.random.default_rng(8)
+    row = np.minimum(np.arange(60), 30)
+    ids, lengths = rng.integers(0, 60, 90), np.array([1, 16, 33, 40])
+    m = language_model.start(np.bincount(ids, minlength=60).astype(float), row, language_model.followers(row, ids, lengths, 59, 31).reshape(31, 31))
+    inputs, targets, valid, first, _ = language_model.windows(ids, lengths, 59)
+
+    def loss():
+        return -(language_model.target_scores(m, inputs, targets, first) - m.within[targets])[valid].mean(dtype=np.float64)
+
+    fit = language_model.Fit(m, 0.0)
+    fit.flat += rng.normal(size=len(fit.flat)).astype(np.float32) * 0.3
+    fit.on(row[inputs], m.kind[targets], valid, first)
+    got = fit.m1 / 0.1
+    at = 0
+    for w in m.weights():
+        for k in np.argsort(-np.abs(got[at : at + w.size]))[[0, 1, 5]]:
+            i = np.unravel_index(k, w.shape)
+            old, slopes = w[i], []
+            for h in (0.02, -0.02):
+                w[i] = old + h
+                slopes.append(loss())
+            w[i] = old
+            assert abs((slopes[0] - slopes[1]) / 0.04 - got[at + k]) < 1e-3 + 0.02 * abs(got[at + k])
+        at += w.size
+
+
+def test_rounds_read_the_rows_of_every_training_text_once(spark, monkeypatch):
+    """The rounds read rows that were kept when followers were counted, of each text and id once; the kept table goes."""
+    docs = common.table(spark, SMALL, "documents").select("text")
+    vocabulary = bpe.default_vocabulary()
+    counts = common.materialise(language_model.word_counts(docs))
+    made, gone = [], []
+    keep = language_model.materialise
+
+    def stored(df):
+        made.append(keep(df))
+        got = made[-1].where("rows is not null").select("turn", "rows", "lengths").collect()
+        lengths = [np.frombuffer(r["lengths"], np.int64) for r in got]
+        assert {r["turn"] for r in got} == {0, 1, 2} and all(len(r["rows"]) == 2 * n.sum() for r, n in zip(got, lengths, strict=True))
+        assert sum(map(len, lengths)) == docs.count() and sum(n.sum() for n in lengths) == language_model.subword_counts(counts, vocabulary).sum()
+        return made[-1]
+
+    monkeypatch.setattr(language_model, "materialise", stored)
+    monkeypatch.setattr(language_model, "forget", gone.append)
+    language_model.train(docs, counts, vocabulary, rounds=3, steps=1)
+    assert len(made) == 1 and gone == made
